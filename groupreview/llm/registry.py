@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontamination, quality_rules, sharding
+from . import chat, decontamination, minhash, quality_rules, sharding
 from .common import read_table
 
 
@@ -18,6 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_preference_formatting": _over("conversations", chat.preference_query),
         "op4_bounded_ring_sharding": _over("documents", sharding.assign_shards),
+        "op7_hyperminhash_near_dedup": _over("documents", minhash.near_duplicates),
         "op9_benchmark_decontamination": lambda spark, d: decontamination.decontaminate(read_table(spark, d, "documents"), read_table(spark, d, "benchmark")),
         "op10_quality_rules": _over("documents", quality_rules.apply_rules),
     }
@@ -26,6 +27,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return {
         "op2_preference_formatting": chat.ORACLE,
+        "op7_hyperminhash_near_dedup": minhash.ORACLE,
         "op9_benchmark_decontamination": decontamination.ORACLE,
         "op10_quality_rules": quality_rules.ORACLE,
     }
