@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontamination, minhash, pieces, quality_rules, sharding, suffixes
+from . import chat, decontamination, langid, minhash, pieces, quality_rules, sharding, suffixes
 from .common import read_table
 
 
@@ -16,6 +16,7 @@ def _over(table: str, f: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSes
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_byte_birnn_language": _over("documents", langid.identify),
         "op2_preference_formatting": _over("conversations", chat.preference_query),
         "op4_bounded_ring_sharding": _over("documents", sharding.assign_shards),
         "op5_streaming_viterbi_pieces": _over("documents", pieces.encode_documents),
