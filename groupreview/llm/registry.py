@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontamination, langid, minhash, pieces, quality_rules, sharding, suffixes
+from . import chat, decontamination, langid, minhash, pieces, quality_rules, sharding, suffixes, toxicity
 from .common import read_table
 
 
@@ -18,6 +18,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_byte_birnn_language": _over("documents", langid.identify),
         "op2_preference_formatting": _over("conversations", chat.preference_query),
+        "op3_boosted_toxicity": lambda spark, d: toxicity.toxicity(read_table(spark, d, "documents"), read_table(spark, d, "labels")),
         "op4_bounded_ring_sharding": _over("documents", sharding.assign_shards),
         "op5_streaming_viterbi_pieces": _over("documents", pieces.encode_documents),
         "op6_suffix_dedup": _over("documents", suffixes.remove_repeats),
