@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, decontamination, langid, minhash, pieces, quality_rules, sharding, suffixes, toxicity
+from . import chat, decontamination, langid, minhash, pieces, quality_rules, sharding, suffixes, toxicity, warc
 from .common import read_table
 
 
@@ -23,6 +23,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_streaming_viterbi_pieces": _over("documents", pieces.encode_documents),
         "op6_suffix_dedup": _over("documents", suffixes.remove_repeats),
         "op7_hyperminhash_near_dedup": _over("documents", minhash.near_duplicates),
+        "op8_warc_capture_index": _over("pages", warc.round_trip),
         "op9_benchmark_decontamination": lambda spark, d: decontamination.decontaminate(read_table(spark, d, "documents"), read_table(spark, d, "benchmark")),
         "op10_quality_rules": _over("documents", quality_rules.apply_rules),
     }
@@ -32,6 +33,7 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op2_preference_formatting": chat.ORACLE,
         "op7_hyperminhash_near_dedup": minhash.ORACLE,
+        "op8_warc_capture_index": warc.ORACLE,
         "op9_benchmark_decontamination": decontamination.ORACLE,
         "op10_quality_rules": quality_rules.ORACLE,
     }
