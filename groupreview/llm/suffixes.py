@@ -98,31 +98,36 @@ def _chunk_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     part, seq = TaskContext.get().partitionId(), 0
     ids: list[int] = []
     texts: list[bytes] = []
+    others: list[list] = []
     size = 0
 
-    def out() -> pa.RecordBatch:
+    def out(schema: pa.Schema) -> pa.RecordBatch:
+        kept = [pa.array([list(c)], pa.list_(x.type)) for c, x in zip(zip(*others), list(schema)[2:])]
         return pa.RecordBatch.from_arrays(
-            [pa.array([(part << 32) | seq], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(t) for t in texts]], pa.list_(pa.int64())), pa.array([b"".join(texts)], pa.binary())],
-            ["chunk", "ids", "sizes", "body"])
+            [pa.array([(part << 32) | seq], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(t) for t in texts]], pa.list_(pa.int64())), pa.array([b"".join(texts)], pa.binary()), *kept],
+            ["chunk", "ids", "sizes", "body", *schema.names[2:]])
 
     for batch in batches:
-        for i, t in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
+        for i, t, *other in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), *(c.to_pylist() for c in batch.columns[2:])):
             t = t or b""
             if ids and size + len(t) > CHUNK:
-                yield out()
-                ids, texts, size, seq = [], [], 0, seq + 1
+                yield out(batch.schema)
+                ids, texts, others, size, seq = [], [], [], 0, seq + 1
             ids.append(_LAST if i is None else i)
             texts.append(t)
+            others.append(other)
             size += len(t)
     if ids:
-        yield out()
+        yield out(batch.schema)
 
 
-def chunk_table(docs: DataFrame) -> DataFrame:
-    """Documents packed into chunks of about CHUNK bytes, bucketed by chunk."""
+def chunk_table(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Documents packed into chunks of about CHUNK bytes, bucketed by chunk; the columns
+    ``keep`` go along as arrays named keep_<column>."""
     spark = docs.sparkSession
-    chunks = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
-        _chunk_batches, "chunk long, ids array<long>, sizes array<long>, body binary")
+    given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *(F.col(c).alias(f"keep_{c}") for c in keep))
+    more = "".join(f", {x.name} array<{x.dataType.simpleString()}>" for x in given.schema[2:])
+    chunks = given.mapInArrow(_chunk_batches, "chunk long, ids array<long>, sizes array<long>, body binary" + more)
     name = f"groupreview_chunks_{uuid.uuid4().hex}"
     buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     chunks.write.bucketBy(buckets, "chunk").option("path", new_path(spark, "chunks")).format("parquet").saveAsTable(name)
@@ -344,10 +349,10 @@ def _removed(ids: list[int], sizes: list[int], body: bytes, bits: list | None, f
     return np.cumsum(step[:-1]) > 0
 
 
-def _apply(buckets: int, texts: bool) -> Callable:
+def _apply(buckets: int, texts: bool, keep: tuple[str, ...]) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for ids, sizes, body, bits, found in zip(*(batch.column(c).to_pylist() for c in ("ids", "sizes", "body", "bits", "found"))):
+            for k, (ids, sizes, body, bits, found) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("ids", "sizes", "body", "bits", "found")))):
                 gone = _removed(ids, sizes, body, bits, found, buckets)
                 data, at = np.frombuffer(body, np.uint8), 0
                 removed, spans, kept = [], [], []
@@ -359,8 +364,9 @@ def _apply(buckets: int, texts: bool) -> Callable:
                     at += n
                 last = pa.array([x.decode("utf-8", "ignore") for x in kept] if texts else [hashlib.sha256(x).hexdigest() for x in kept], pa.string())
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([None if i == _LAST else i for i in ids], pa.int64()), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), last],
-                    ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_text" if texts else "kept_sha256"])
+                    [pa.array([None if i == _LAST else i for i in ids], pa.int64()), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), last,
+                     *(batch.column(f"keep_{c}")[k].values for c in keep)],
+                    ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_text" if texts else "kept_sha256", *keep])
 
     return f
 
@@ -369,10 +375,10 @@ def _per_chunk(found: DataFrame, name: str) -> DataFrame:
     return found.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "payload")).alias(name))
 
 
-def remove_repeats(docs: DataFrame, texts: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, texts: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
     """Per row: doc_id, n_bytes, n_removed, n_spans and kept_sha256, or with ``texts``
-    kept_text (bytes of a character cut in two are dropped there)."""
-    chunks = chunk_table(docs)
+    kept_text (bytes of a character cut in two are dropped there), and the columns ``keep``."""
+    chunks = chunk_table(docs, keep)
     buckets = 4 * max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     sent = "bucket int, chunk long, payload binary"
     anchors = chunks.select("chunk", "sizes", "body").mapInArrow(_send_anchors(buckets), sent)
@@ -381,5 +387,6 @@ def remove_repeats(docs: DataFrame, texts: bool = False) -> DataFrame:
     windows = flagged.select("chunk", "ids", "sizes", "body", "bits").mapInArrow(_send_windows(buckets), sent)
     owners = materialize(windows.groupBy("bucket").applyInArrow(_find_owners, sent), "owners")
     marked = flagged.join(_per_chunk(owners, "found").hint("shuffle_hash"), "chunk", "left")
-    return marked.select("ids", "sizes", "body", "bits", "found").mapInArrow(
-        _apply(buckets, texts), f"doc_id long, n_bytes long, n_removed long, n_spans long, {'kept_text' if texts else 'kept_sha256'} string")
+    more = "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in keep)
+    return marked.select("ids", "sizes", "body", "bits", "found", *(f"keep_{c}" for c in keep)).mapInArrow(
+        _apply(buckets, texts, keep), f"doc_id long, n_bytes long, n_removed long, n_spans long, {'kept_text' if texts else 'kept_sha256'} string{more}")
