@@ -281,7 +281,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model | Non
 
 
 def score(docs: DataFrame, model: Model | None, keep: tuple[str, ...] = ()) -> DataFrame:
-    """Per row: doc_id, held_out, score, predicted, and the columns ``keep``."""
+    """Per row: doc_id, held_out, score, predicted, and the columns ``keep`` as keep_<column>."""
     given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(F.col("doc_id")).alias("held_out"), "text", *(F.col(c).alias(f"keep_{c}") for c in keep))
 
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

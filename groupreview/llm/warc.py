@@ -21,10 +21,11 @@ from __future__ import annotations
 import base64
 import hashlib
 import json
+import re
 import zlib
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
-from urllib.parse import urlsplit
+from urllib.parse import quote, urlsplit
 
 import pyarrow as pa
 import pyarrow.fs as pafs
@@ -44,16 +45,17 @@ def url_key(url: str | None) -> str:
     """Reversed host, then path and query, in lower case: ``com,example,www)/a?b``."""
     if not url:
         return "-"
+    url = re.sub(r"[\s\x00-\x1f\x7f-\x9f]", lambda m: quote(m[0]), url.strip())  # a key has no blanks
     try:
-        parts = urlsplit(url.strip())
+        parts = urlsplit(url)
         host, port = parts.hostname or "", parts.port
     except ValueError:
-        return url.strip().lower()
+        return url.lower()
     if not host:
-        return url.strip().lower()
+        return url.lower()
     port = f":{port}" if port and port not in (80, 443) else ""
     query = "?" + "&".join(sorted(parts.query.split("&"))) if parts.query else ""
-    return (",".join(reversed(host.split("."))) + port + ")" + (parts.path or "/") + query).lower().replace(" ", "%20").replace("\n", "%0a")
+    return (",".join(reversed(host.split("."))) + port + ")" + (parts.path or "/") + query).lower()
 
 
 def digest(payload: bytes) -> str:
@@ -208,7 +210,7 @@ def build(pages: DataFrame, root: str | None = None) -> tuple[str, DataFrame]:
 
 def read_block(files: _Files, name: str, offset: int, length: int) -> list[tuple[str, dict]]:
     text = zlib.decompress(files.read(name, offset, length), _ZIP).decode()
-    return [(k, json.loads(x)) for k, _, x in (line.partition(" ") for line in text.splitlines())]
+    return [(k, json.loads(x)) for k, _, x in (line.partition(" ") for line in text.split("\n") if line)]
 
 
 def lookup(root: str, directory: list, url: str) -> list[dict]:
