@@ -25,7 +25,7 @@ def _without(docs: DataFrame, gone: DataFrame, tag: str) -> DataFrame:
     gone = materialize(gone.filter("gone_id IS NOT NULL").distinct(), tag)
     if gone.count() <= BROADCAST_IDS:
         gone = F.broadcast(gone)
-    return docs.join(gone, docs["doc_id"] == F.col("gone_id"), "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,7 +42,8 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     others = tuple(c for c in docs.columns if c not in ("doc_id", "text", "n_chars"))
     cut = suffixes.remove_repeats(docs, texts=True, keep=others)
-    return cut.withColumnsRenamed({"kept_text": "text"}).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+    made = {"doc_id": F.col("doc_id"), "text": F.col("kept_text"), "n_chars": F.length("kept_text").cast("long")}
+    return cut.select(*(made.get(c, F.col(f"keep_{c}")).alias(c) for c in docs.columns))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
