@@ -1,7 +1,9 @@
 """Repeated byte strings across documents by distributed suffix sorting.
 
 A byte goes when it is covered by a ``SPAN``-byte string that also starts in a
-document with a smaller doc_id. Three passes over a table of document chunks:
+document with a smaller doc_id. Whole copies of a text with a smaller doc_id go first, by
+digest: all their strings start there too. Three passes over a table of document chunks
+do the rest:
 
 1. Every SPAN-byte string is represented by the smallest of its 24-byte anchors
    (a minimizer: equal strings have equal anchors at equal places). The distinct
@@ -104,8 +106,9 @@ def _chunk_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     def out(schema: pa.Schema) -> pa.RecordBatch:
         kept = [pa.array([list(c)], pa.list_(x.type)) for c, x in zip(zip(*others), list(schema)[2:])]
         return pa.RecordBatch.from_arrays(
-            [pa.array([(part << 32) | seq], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(t) for t in texts]], pa.list_(pa.int64())), pa.array([b"".join(texts)], pa.binary()), *kept],
-            ["chunk", "ids", "sizes", "body", *schema.names[2:]])
+            [pa.array([(part << 32) | seq], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(t) for t in texts]], pa.list_(pa.int64())),
+             pa.array([[hashlib.blake2b(t, digest_size=16).digest() for t in texts]], pa.list_(pa.binary())), pa.array([b"".join(texts)], pa.binary()), *kept],
+            ["chunk", "ids", "sizes", "digests", "body", *schema.names[2:]])
 
     for batch in batches:
         for i, t, *other in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), *(c.to_pylist() for c in batch.columns[2:])):
@@ -127,20 +130,31 @@ def chunk_table(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
     spark = docs.sparkSession
     given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *(F.col(c).alias(f"keep_{c}") for c in keep))
     more = "".join(f", {x.name} array<{x.dataType.simpleString()}>" for x in given.schema[2:])
-    chunks = given.mapInArrow(_chunk_batches, "chunk long, ids array<long>, sizes array<long>, body binary" + more)
+    chunks = given.mapInArrow(_chunk_batches, "chunk long, ids array<long>, sizes array<long>, digests array<binary>, body binary" + more)
     name = f"groupreview_chunks_{uuid.uuid4().hex}"
     buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     chunks.write.bucketBy(buckets, "chunk").option("path", new_path(spark, "chunks")).format("parquet").saveAsTable(name)
     return spark.table(name)
 
 
-def anchor_runs(body: bytes, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(start, stop, anchor hash) of maximal runs of SPAN-byte strings with one anchor."""
+def find_copies(chunks: DataFrame) -> DataFrame:
+    """chunk, copies: places of documents whose whole text is that of a smaller doc_id."""
+    each = chunks.select("chunk", F.posexplode(F.arrays_zip("ids", "sizes", "digests")).alias("at", "d")).filter(F.col("d.sizes") >= SPAN)
+    each = each.select("chunk", "at", F.col("d.ids").alias("id"), F.col("d.digests").alias("digest"))
+    first = each.groupBy("digest").agg(F.min("id").alias("first"), F.max("id").alias("last")).filter("first < last")
+    return each.join(first, "digest").filter("id > first").groupBy("chunk").agg(F.collect_list("at").alias("copies"))
+
+
+def anchor_runs(body: bytes, sizes: np.ndarray, copies: list[int] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(start, stop, anchor hash) of maximal runs of SPAN-byte strings with one anchor,
+    outside the documents at the places ``copies``."""
     data = np.frombuffer(body, np.uint8)
     ends = np.cumsum(sizes)
     valid = np.zeros(len(data) + 1, bool)
     for a, b in zip(ends - sizes, ends - SPAN + 1):
         valid[a : max(a, b)] = True
+    for k in copies or []:
+        valid[ends[k] - sizes[k] : ends[k]] = False
     width = SPAN - ANCHOR + 1
     up, down = powers(BLOCK + 2 * SPAN)
     low = np.uint64((1 << _POSITION) - 1)
@@ -192,8 +206,8 @@ _SENT = ["bucket", "chunk", "payload"]
 def _send_anchors(buckets: int) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for chunk, sizes, body in zip(*(batch.column(c).to_pylist() for c in ("chunk", "sizes", "body"))):
-                u = np.unique(anchor_runs(body, np.array(sizes, np.int64))[2])
+            for chunk, sizes, body, copies in zip(*(batch.column(c).to_pylist() for c in ("chunk", "sizes", "body", "copies"))):
+                u = np.unique(anchor_runs(body, np.array(sizes, np.int64), copies)[2])
                 yield _rows([(b, chunk, u[a:z].tobytes()) for b, a, z in _slices(u, buckets)], _SENT)
 
     return f
@@ -217,9 +231,9 @@ def _find_repeated(table: pa.Table) -> pa.Table:
 class Windows:
     """The distinct windows of a chunk whose anchors repeat, by bucket and anchor."""
 
-    def __init__(self, ids: list[int], sizes: list[int], body: bytes, bits: list | None, buckets: int):
+    def __init__(self, ids: list[int], sizes: list[int], body: bytes, copies: list[int] | None, bits: list | None, buckets: int):
         ids, sizes = np.array(ids, np.int64), np.array(sizes, np.int64)
-        start, stop, anchor = anchor_runs(body, sizes)
+        start, stop, anchor = anchor_runs(body, sizes, copies)
         doc = np.searchsorted(np.cumsum(sizes), start, side="right")
         u, which = np.unique(anchor, return_inverse=True)
         repeated = np.zeros(len(u), bool)
@@ -262,50 +276,56 @@ def _unpack(data: bytes) -> tuple[list[bytes], np.ndarray, np.ndarray]:
 def _send_windows(buckets: int) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for chunk, ids, sizes, body, bits in zip(*(batch.column(c).to_pylist() for c in ("chunk", "ids", "sizes", "body", "bits"))):
-                w = Windows(ids, sizes, body, bits, buckets)
+            for chunk, ids, sizes, body, copies, bits in zip(*(batch.column(c).to_pylist() for c in ("chunk", "ids", "sizes", "body", "copies", "bits"))):
+                w = Windows(ids, sizes, body, copies, bits, buckets)
                 yield _rows([(b, chunk, _pack(w.texts[a:z], w.least[a:z], w.anchor[a:z])) for b, a, z in w.slices], _SENT)
 
     return f
 
 
-def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray) -> list[np.ndarray]:
-    """For each distinct window, the smallest owner of every SPAN-byte string in it."""
-    out: list[np.ndarray] = [np.full(len(t) - SPAN + 1, d, np.int64) for t, d in zip(texts, least.tolist())]
+def _spread(at: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """at[k], at[k] + 1, ... (many[k] of them) for each k."""
+    own = np.cumsum(many) - many
+    return np.arange(int(many.sum())) + np.repeat(at - own, many)
+
+
+def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The smallest owner of every SPAN-byte string of distinct windows, one window after
+    the other; where each window's strings begin, and how many they are."""
+    lengths = np.array([len(t) for t in texts], np.int64)
+    many = lengths - SPAN + 1
+    begin = np.cumsum(many) - many
+    out = np.repeat(least, many)
     order = np.argsort(anchor, kind="stable")
     a = anchor[order]
     cut = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])) if len(a) else np.empty(0, np.int64)
-    block: list[int] = []
+    stop = np.append(cut[1:], len(a))
+    use = stop - cut > 1  # else no other window has this anchor
+    bytes_of = np.concatenate([[0], np.cumsum(lengths[order])])
+    block: list[np.ndarray] = []
     size = 0
 
     def sort() -> None:
-        lengths = np.array([len(texts[k]) for k in block])
-        text = np.frombuffer(b"".join(texts[k] for k in block), np.uint8)
-        at = np.cumsum(lengths) - lengths
-        many = lengths - SPAN + 1
-        own = np.cumsum(many) - many
-        starts = np.arange(many.sum()) - np.repeat(own - at, many)
-        order, fresh = prefix_groups(text, starts)
+        some = np.concatenate(block)
+        text = np.frombuffer(b"".join([texts[k] for k in some.tolist()]), np.uint8)
+        at = np.cumsum(lengths[some]) - lengths[some]
+        starts = _spread(at, many[some])
+        found, fresh = prefix_groups(text, starts)
         owner = np.zeros(len(text), np.int64)
-        owner[starts] = np.repeat(least[block], many)
-        groups = np.cumsum(fresh) - 1
-        owner[order] = np.minimum.reduceat(owner[order], np.flatnonzero(fresh))[groups]
-        for k, p, m in zip(block, at.tolist(), many.tolist()):
-            out[k] = owner[p : p + m]
-
-    for x, z in zip(cut.tolist(), [*cut[1:].tolist(), len(a)]):
-        if z - x < 2:
-            continue  # no other window has this anchor
-        group = order[x:z].tolist()
-        more = sum(len(texts[k]) for k in group)
+        owner[starts] = np.repeat(least[some], many[some])
+        owner[found] = np.minimum.reduceat(owner[found], np.flatnonzero(fresh))[np.cumsum(fresh) - 1]
+        out[_spread(begin[some], many[some])] = owner[starts]
+
+    for x, z in zip(cut[use].tolist(), stop[use].tolist()):
+        more = int(bytes_of[z] - bytes_of[x])
         if block and size + more > SORT:
             sort()
             block, size = [], 0
-        block += group
+        block.append(order[x:z])
         size += more
     if block:
         sort()
-    return out
+    return out, begin, many
 
 
 def _find_owners(table: pa.Table) -> pa.Table:
@@ -317,43 +337,42 @@ def _find_owners(table: pa.Table) -> pa.Table:
     for k, (_, d, h) in zip(named, sent):
         np.minimum.at(least, k, d)
         anchor[k] = h
-    owners = least_owners(list(number), least, anchor)
+    owners, begin, many = least_owners(list(number), least, anchor)
     out = []
     for bucket, chunk, k, (_, d, _) in zip(table["bucket"].to_pylist(), table["chunk"].to_pylist(), named, sent):
-        flags = np.concatenate([owners[i] < x for i, x in zip(k.tolist(), d.tolist())])
+        flags = owners[_spread(begin[k], many[k])] < np.repeat(d, many[k])
         if flags.any():
             out.append((bucket, chunk, np.packbits(flags).tobytes()))
     return pa.Table.from_batches([_rows(out, _SENT)])
 
 
-def _removed(ids: list[int], sizes: list[int], body: bytes, bits: list | None, found: list | None, buckets: int) -> np.ndarray:
+def _removed(ids: list[int], sizes: list[int], body: bytes, copies: list[int] | None, bits: list | None, found: list | None, buckets: int) -> np.ndarray:
     """Which bytes of a chunk go."""
-    w = Windows(ids, sizes, body, bits, buckets)
+    w = Windows(ids, sizes, body, copies, bits, buckets)
     got = {x["bucket"]: x["payload"] for x in found or []}
     many = np.array([len(t) - SPAN + 1 for t in w.texts], np.int64)
     flags = np.zeros(int(many.sum()), bool)
-    at = np.concatenate([[0], np.cumsum(many)])
+    begin = np.concatenate([[0], np.cumsum(many)])
     for b, a, z in w.slices:
         if b in got:
-            flags[at[a] : at[z]] = np.unpackbits(np.frombuffer(got[b], np.uint8), count=int(at[z] - at[a]))
-    step = np.zeros(len(body) + 1, np.int64)
-    later = w.owner > w.least[w.window]
-    np.add.at(step, w.start[later], 1)  # a run that starts at a goes to its last string's end
-    np.add.at(step, w.stop[later] + SPAN - 1, -1)
-    for k in np.flatnonzero(~later).tolist():
-        i = w.window[k]
-        on = np.flatnonzero(flags[at[i] : at[i + 1]])
-        if len(on):
-            np.add.at(step, w.start[k] + on, 1)
-            np.add.at(step, w.start[k] + on + SPAN, -1)
-    return np.cumsum(step[:-1]) > 0
+            flags[begin[a] : begin[z]] = np.unpackbits(np.frombuffer(got[b], np.uint8), count=int(begin[z] - begin[a]))
+    own = many[w.window]
+    start = _spread(w.start, own)  # of every string of every run
+    gone = np.repeat(w.owner > w.least[w.window], own) | flags[_spread(begin[w.window], own)]
+    step = np.bincount(start[gone], minlength=len(body) + SPAN + 1)[: len(body) + 1]
+    step[SPAN:] -= step[:-SPAN].copy() if len(step) > SPAN else 0
+    out = np.cumsum(step[:-1]) > 0
+    ends = np.cumsum(sizes)
+    for k in copies or []:
+        out[ends[k] - sizes[k] : ends[k]] = True
+    return out
 
 
 def _apply(buckets: int, texts: bool, keep: tuple[str, ...]) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for k, (ids, sizes, body, bits, found) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("ids", "sizes", "body", "bits", "found")))):
-                gone = _removed(ids, sizes, body, bits, found, buckets)
+            for k, (ids, sizes, body, copies, bits, found) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("ids", "sizes", "body", "copies", "bits", "found")))):
+                gone = _removed(ids, sizes, body, copies, bits, found, buckets)
                 data, at = np.frombuffer(body, np.uint8), 0
                 removed, spans, kept = [], [], []
                 for n in sizes:
@@ -366,7 +385,7 @@ def _apply(buckets: int, texts: bool, keep: tuple[str, ...]) -> Callable:
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([None if i == _LAST else i for i in ids], pa.int64()), pa.array(sizes, pa.int64()), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), last,
                      *(batch.column(f"keep_{c}")[k].values for c in keep)],
-                    ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_text" if texts else "kept_sha256", *keep])
+                    ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_text" if texts else "kept_sha256", *(f"keep_{c}" for c in keep)])
 
     return f
 
@@ -377,16 +396,18 @@ def _per_chunk(found: DataFrame, name: str) -> DataFrame:
 
 def remove_repeats(docs: DataFrame, texts: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
     """Per row: doc_id, n_bytes, n_removed, n_spans and kept_sha256, or with ``texts``
-    kept_text (bytes of a character cut in two are dropped there), and the columns ``keep``."""
+    kept_text (bytes of a character cut in two are dropped there), and the columns ``keep`` as keep_<column>."""
     chunks = chunk_table(docs, keep)
     buckets = 4 * max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     sent = "bucket int, chunk long, payload binary"
-    anchors = chunks.select("chunk", "sizes", "body").mapInArrow(_send_anchors(buckets), sent)
+    copies = materialize(find_copies(chunks), "copies")
+    single = chunks.join(copies.hint("shuffle_hash"), "chunk", "left")
+    anchors = single.select("chunk", "sizes", "body", "copies").mapInArrow(_send_anchors(buckets), sent)
     repeated = materialize(anchors.groupBy("bucket").applyInArrow(_find_repeated, sent), "anchors")
-    flagged = chunks.join(_per_chunk(repeated, "bits").hint("shuffle_hash"), "chunk", "left")
-    windows = flagged.select("chunk", "ids", "sizes", "body", "bits").mapInArrow(_send_windows(buckets), sent)
+    flagged = single.join(_per_chunk(repeated, "bits").hint("shuffle_hash"), "chunk", "left")
+    windows = flagged.select("chunk", "ids", "sizes", "body", "copies", "bits").mapInArrow(_send_windows(buckets), sent)
     owners = materialize(windows.groupBy("bucket").applyInArrow(_find_owners, sent), "owners")
     marked = flagged.join(_per_chunk(owners, "found").hint("shuffle_hash"), "chunk", "left")
-    more = "".join(f", {c} {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return marked.select("ids", "sizes", "body", "bits", "found", *(f"keep_{c}" for c in keep)).mapInArrow(
+    more = "".join(f", keep_{c} {docs.schema[c].dataType.simpleString()}" for c in keep)
+    return marked.select("ids", "sizes", "body", "copies", "bits", "found", *(f"keep_{c}" for c in keep)).mapInArrow(
         _apply(buckets, texts, keep), f"doc_id long, n_bytes long, n_removed long, n_spans long, {'kept_text' if texts else 'kept_sha256'} string{more}")
