@@ -17,6 +17,7 @@ empty table gives an empty result; other columns of the input are ignored.
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
 from array import array
@@ -234,9 +235,15 @@ class Decoder:
         return self.bytes[at][1:].tobytes()
 
 
+#: Encoders by vocabulary, so that words known from one task serve the worker's next.
+_encoders: dict[str, Encoder] = {}
+
+
 def _encode_batches(vocab: Vocabulary):
+    name = hashlib.sha256(repr(sorted(vocab.costs.items(), key=str)).encode()).hexdigest()
+
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, decoder = Encoder(vocab), Decoder(vocab.spelled)
+        encoder, decoder = _encoders.setdefault(name, Encoder(vocab)), Decoder(vocab.spelled)
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
