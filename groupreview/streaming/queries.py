@@ -137,9 +137,10 @@ def root_key(body: str):
     return F.md5(F.try_element_at(texts, F.lit(-1)).cast("binary"))
 
 
-def thread_state_with_timeout(mail: DataFrame, timeout_ms: int) -> DataFrame:
+def custom_thread_state(mail: DataFrame, timeout_ms: int | None = None) -> DataFrame:
     """(root, thread_id, size) after every batch of a stream (msg_id, root), from a custom
-    state that is dropped when a thread has been still for timeout_ms."""
+    state. With timeout_ms it is dropped when a thread has been still that long; such a
+    stream runs on, as it must look at the clock."""
 
     def f(key, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -150,10 +151,11 @@ def thread_state_with_timeout(mail: DataFrame, timeout_ms: int) -> DataFrame:
             low = int(pdf["msg_id"].min())
             least, size = low if least is None else min(least, low), size + len(pdf)
         state.update((least, size))
-        state.setTimeoutDuration(timeout_ms)
+        if timeout_ms is not None:
+            state.setTimeoutDuration(timeout_ms)
         yield pd.DataFrame({"root": [key[0]], "thread_id": [least], "size": [size]})
 
-    return mail.groupBy("root").applyInPandasWithState(f, "root string, thread_id long, size long", "least long, size long", "update", "ProcessingTimeTimeout")
+    return mail.groupBy("root").applyInPandasWithState(f, "root string, thread_id long, size long", "least long, size long", "update", "NoTimeout" if timeout_ms is None else "ProcessingTimeTimeout")
 
 
 @entry("index_lookup")

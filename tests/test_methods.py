@@ -189,22 +189,25 @@ def test_incremental_cover_equals_batch(spark, sf_dir):
 
 def test_late_rows_are_dropped(spark):
     t = lambda s: f"2024-01-01 {s}"
-    rows = [(t("00:10:00"), 0), (t("00:20:00"), 0), (t("03:00:00"), 1), (t("00:15:00"), 2), (t("06:00:00"), 3), (t("09:00:00"), 4)]
-    df = spark.createDataFrame(rows, "ts string, n int").select(F.to_timestamp("ts").alias("ts"), "n")
-    out = streaming.late_rows(streaming.folder_stream(spark, df, "late", 5, "n"), "30 minutes", "1 hour").collect()
+    path = streaming.new_path(spark, "late")
+    for rows in ([t("00:10:00"), t("00:20:00")], [t("03:00:00")], [t("03:01:00")], [t("00:15:00")], [t("06:00:00")], [t("09:00:00")]):
+        spark.createDataFrame([(x,) for x in rows], "ts string").select(F.to_timestamp("ts").alias("ts")).coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema("ts timestamp").option("maxFilesPerTrigger", 1).parquet(path)
+    out = streaming.late_rows(stream, "30 minutes", "1 hour").collect()
     assert sorted((str(r.start), r.n) for r in out)[0] == ("2024-01-01 00:00:00", 2)
 
 
 def test_custom_state(spark, sf_dir):
     mail = corpus.mail(spark, sf_dir).select("msg_id", "body")
     stream = streaming.folder_stream(spark, mail, "mail", 3, "msg_id").select("msg_id", streaming.root_key("body").alias("root")).filter("root IS NOT NULL")
-    got = streaming.drain_updates(streaming.thread_state_with_timeout(stream, 3_600_000), "root")
+    got = streaming.drain_updates(streaming.custom_thread_state(stream), "root")
     expect = {(r.thread_id, r["size"]) for r in streaming.thread_state(spark, sf_dir).collect()}
     assert {(r.thread_id, r["size"]) for r in got.collect()} == expect
 
 
 def test_plans(spark, sf_dir):
-    explain = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    mode = spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted")
+    explain = lambda df: df._jdf.queryExecution().explainString(mode)
     scan = explain(workloads.ENTRIES["label_counts"][0](spark, sf_dir))
     assert "ReadSchema" in scan
     from groupreview.plans import relational
