@@ -696,10 +696,10 @@ def reviewer_assignment(spark, d):
     return review.assign_groups(exact_groups_query(spark, d), 25).groupBy("reviewer").agg(F.count("*").alias("n_groups"), F.sum("size").alias("n_docs"))
 
 
-@entry("review_effort", f"WITH {_EXACT} SELECT count(*) AS documents, count(DISTINCT leader_id) AS units, round(count(*) / {measures.DOCS_PER_DAY}, 4) AS days_single, round(count(DISTINCT leader_id) / {measures.DOCS_PER_DAY}, 4) AS days_grouped FROM g")
+@entry("review_effort", f"WITH {_EXACT} SELECT count(*) AS documents, count(DISTINCT leader_id) AS units, round(count(*) / {measures.DOCS_PER_DAY}, 2) AS days_single, round(count(DISTINCT leader_id) / {measures.DOCS_PER_DAY}, 2) AS days_grouped FROM g")
 def review_effort_query(spark, d):
     r = measures.review_effort(exact_groups_query(spark, d))
-    return r.select("documents", "units", F.round("days_single", 4).alias("days_single"), F.round("days_grouped", 4).alias("days_grouped"))
+    return r.select("documents", "units", F.round("days_single", 2).alias("days_single"), F.round("days_grouped", 2).alias("days_grouped"))
 
 
 @entry("volume_reduction", "SELECT doc_id FROM documents WHERE lang = 'en' AND lower(text) LIKE '%license%' AND regexp_matches(text, '[A-Z][a-z]+ [a-z]+')")
