@@ -19,7 +19,7 @@ QUERIES = (
     "sig_vectors", "sig_vectors_native64", "near_duplicate_groups_90", "near_duplicate_groups_50", "exact_groups", "documents_census", "cluster_precision_light_j16_50", "regroup_seed", "mail_segments",
     "thread_members", "thread_tree", "thread_prf_near_100", "thread_prf_subject_100", "concepts_consolidated", "naive_bayes_prf", "keyword_candidates", "search_boolean",
 )
-RUNS = int(os.environ.get("BENCH_RUNS", "2"))
+RUNS = int(os.environ.get("BENCH_RUNS", "1"))
 
 
 def main() -> None:
