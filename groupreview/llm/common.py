@@ -2,43 +2,27 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
-#: White space that ends a word, as a Java and RE2 character class body.
-BLANKS = r"\x20\x09-\x0D"
-
+from groupreview.session import materialize, new_path, read_table, shared_dir
 
-def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+__all__ = ["BLANKS", "bound_batches", "materialize", "new_path", "read_table", "shared_dir", "words"]
 
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: ``spark.checkpoint.dir``; a temporary
-    one only where the session names none (tests on one machine)."""
-    at = spark.conf.get("spark.checkpoint.dir", None)
-    if not at:
-        at = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not at:
-        at = "file://" + tempfile.mkdtemp(prefix="groupreview-")
-        spark.conf.set("spark.checkpoint.dir", at)
-    return at.rstrip("/")
+#: White space that ends a word, as a Java and RE2 character class body.
+BLANKS = r"\x20\x09-\x0D"
 
 
-def new_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/groupreview-{uuid.uuid4().hex}/{tag}"
+#: Rows of a batch between Spark and Python; whole texts are long, and an executor holds
+#: a batch of each running task twice outside its heap.
+BATCH_ROWS = 500
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Cut lineage with a Parquet table in the shared folder, so that lost executors
-    cost a reread and no recomputation."""
-    spark = df.sparkSession
-    path = new_path(spark, tag)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def bound_batches(spark: SparkSession) -> None:
+    """Lower the rows of a batch where the session still has the default."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(key) == "10000":
+        spark.conf.set(key, str(BATCH_ROWS))
 
 
 def words(text: Column | str, lower: bool = False) -> Column:

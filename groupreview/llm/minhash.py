@@ -8,10 +8,12 @@ every register of two texts agrees with the probability of their resemblance,
 however short they are. Four registers are 64 bits, one band.
 
 Texts with equal sets are one class. Classes that share a band are candidates:
-every member of a bucket with the bucket's first and last member, later, between
-components that still meet in a bucket, with the first and last member of each
-other component, and at last all pairs across such components. So a bucket inside
-one component costs a row per member. Candidates whose collision-corrected estimate
+every member of a bucket with the bucket's first and last member; then, in buckets where
+components still meet, with the most central member of each other component, and at
+last all pairs across such components. A bucket inside one component costs a row per
+member. Before that, members leave that cannot have a further link: the shingles that
+occur in another component bound what they can share; and pairs leave whose digests by
+hash class differ in more classes than a linked pair has shingles of its own. Candidates whose collision-corrected estimate
 is within five deviations of the threshold are verified on full shingle sets; the
 estimate only drops pairs. A pair at the threshold misses all 32 bands with
 probability 5e-6.
@@ -31,13 +33,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
-from .textarrays import as_bytes, list_column, mix, shingle_set, text_words
+from .common import bound_batches, materialize
+from .textarrays import as_bytes, list_column, mix, shingle_set, slices, text_words
 
 REGISTERS, MANTISSA, BAND = 128, 9, 4
 SHINGLE, PERCENT, SIGMAS = 5, 75, 5.0
 #: Ids up to which a list of them is broadcast (8 bytes each).
 BROADCAST_IDS = 1_000_000
+CLASSES = 256
 _BUCKET_BITS = 7
 _REST = 64 - _BUCKET_BITS
 _SALTS = mix(np.arange(1, REGISTERS + 1, dtype=np.uint64) << np.uint64(32))
@@ -89,29 +92,41 @@ def collision_rate(a: int, b: int) -> float:
 COLLISION = collision_rate(100 * REGISTERS, 100 * REGISTERS)
 
 
+def class_digests(shingles: np.ndarray) -> np.ndarray:
+    """A byte for each of CLASSES classes of the sorted hashes. Classes whose bytes differ
+    hold a shingle that only one of two sets has."""
+    out = np.zeros(CLASSES, np.uint8)
+    which = (shingles >> np.uint64(56)).astype(np.int64)
+    at = np.flatnonzero(np.concatenate([[True], which[1:] != which[:-1]]))
+    out[which[at]] = np.bitwise_xor.reduceat(mix(shingles), at).astype(np.uint8)
+    return out.view(np.uint64)
+
+
 def _sketch_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        sizes, low, high, sketches = [], [], [], []
+    for batch in slices(batches):
+        sizes, low, high, sketches, classes = [], [], [], [], []
         for words in text_words(as_bytes(batch.column(1))):
             s = shingle_set(words, SHINGLE)
             sizes.append(len(s))
             low.append(mix(s ^ np.uint64(0xA5A5)).sum(dtype=np.uint64) if len(s) else np.uint64(0))
             high.append(np.bitwise_xor.reduce(mix(s ^ np.uint64(0x5A5A00))) if len(s) else np.uint64(0))
             sketches.append(registers(s).view(np.uint64) if len(s) else np.empty(0, np.uint64))
+            classes.append(class_digests(s) if len(s) else np.empty(0, np.uint64))
         as_long = lambda x: pa.array(np.array(x, np.uint64).view(np.int64))
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), pa.array(sizes, pa.int64()), as_long(low), as_long(high), list_column(sketches, pa.int64())],
-            ["doc_id", "n_shingles", "set_lo", "set_hi", "sketch"])
+            [batch.column(0), pa.array(sizes, pa.int64()), as_long(low), as_long(high), list_column(sketches, pa.int64()), list_column(classes, pa.int64())],
+            ["doc_id", "n_shingles", "set_lo", "set_hi", "sketch", "classes"])
 
 
 def sketch(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, set_lo and set_hi (128-bit digest of the set), sketch (32 bands as longs)."""
+    """doc_id, n_shingles, set_lo and set_hi (128-bit digest of the set), sketch (32 bands as
+    longs), classes (a byte of digest for each of 256 hash classes, as longs)."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
-        _sketch_batches, "doc_id long, n_shingles long, set_lo long, set_hi long, sketch array<long>")
+        _sketch_batches, "doc_id long, n_shingles long, set_lo long, set_hi long, sketch array<long>, classes array<long>")
 
 
 def _set_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches):
         sets = [shingle_set(w, SHINGLE) for w in text_words(as_bytes(batch.column(1)))]
         yield pa.RecordBatch.from_arrays([batch.column(0), list_column(sets, pa.int64())], ["id", "s"])
 
@@ -148,54 +163,111 @@ def components(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("node"), F.col("v").alias("label"))
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame) -> DataFrame:
-    """Of candidate pairs (x, y), those linked by their full shingle sets."""
+def _shingle_sets(docs: DataFrame, ids: DataFrame, most: int) -> DataFrame:
+    """id, s: the shingle sets of the documents named in ids (at most ``most`` of them)."""
+    ids = F.broadcast(ids.distinct()) if most <= BROADCAST_IDS else ids.distinct()
+    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi")
+    return materialize(texts.mapInArrow(_set_batches, "id long, s array<long>"), "sets")
+
+
+def _verified(pairs: DataFrame, reps: DataFrame, docs: DataFrame, sets: DataFrame | None = None) -> DataFrame:
+    """Of candidate pairs (x, y), those linked by their full shingle sets, as (u, v)."""
     sides = reps.select("cid", "sketch")
     near = pairs.join(sides.select(F.col("cid").alias("x"), F.col("sketch").alias("sx")), "x").join(
         sides.select(F.col("cid").alias("y"), F.col("sketch").alias("sy")), "y")
     near = materialize(near.filter(estimate("sx", "sy") >= LEAST_ESTIMATE).select("x", "y"), "near")
-    ids = near.select(F.col("x").alias("id")).unionAll(near.select("y")).distinct()
-    if near.count() * 2 <= BROADCAST_IDS:
-        ids = F.broadcast(ids)
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(ids, "id", "left_semi")
-    sets = materialize(texts.mapInArrow(_set_batches, "id long, s array<long>"), "sets")
+    if sets is None:
+        sets = _shingle_sets(docs, near.select(F.col("x").alias("id")).unionAll(near.select("y")), 2 * near.count())
     joined = near.join(sets.select(F.col("id").alias("x"), F.col("s").alias("sx")), "x").join(
         sets.select(F.col("id").alias("y"), F.col("s").alias("sy")), "y")
     joined = joined.withColumn("both", F.size(F.array_intersect("sx", "sy")))
-    return joined.filter(100 * F.col("both") >= PERCENT * (F.size("sx") + F.size("sy") - F.col("both"))).select(F.col("x").alias("u"), F.col("y").alias("v"))
+    linked = joined.filter(100 * F.col("both") >= PERCENT * (F.size("sx") + F.size("sy") - F.col("both")))
+    return materialize(linked.select(F.col("x").alias("u"), F.col("y").alias("v")).distinct(), "links")
+
+
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.filter("x <> y").select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+
+
+def _parts(members: DataFrame, edges: DataFrame) -> DataFrame:
+    """members (key, cid, ...) with the component each cid is in so far, as part; only keys
+    in which components still meet."""
+    labels = components(edges).select(F.col("node").alias("cid"), "label")
+    named = members.drop("part").join(labels, "cid", "left").withColumn("part", F.coalesce("label", "cid")).drop("label")
+    mixed = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key")
+    return materialize(named.join(mixed, "key", "left_semi"), "parts")
+
+
+#: |x & y| >= PERCENT / (100 + PERCENT) * (|x| + |y|) says the same as the resemblance.
+_CAN_LINK = f"{100 + PERCENT} * {{common}} >= {PERCENT} * ({{a}} + {{b}})"
+
+
+def _crossing(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """Adds n, the size of the member's set, and c, how many of its shingles occur in
+    another component of members: no more can be shared with a document there."""
+    parts = members.select(F.col("cid").alias("id"), "part").distinct()
+    each = sets.join(parts, "id").select("id", "part", F.size("s").alias("n"), F.explode("s").alias("h"))
+    meet = each.groupBy("h").agg(F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("h")
+    counts = each.join(meet, "h").groupBy("id").agg(F.first("n").alias("n"), F.count("*").alias("c"))
+    return materialize(members.join(counts.withColumnRenamed("id", "cid"), "cid"), "crossing")
+
+
+def _possible(members: DataFrame) -> DataFrame:
+    """Members whose shared shingles suffice for a link with the smallest of their bucket,
+    in buckets where components still meet. A partner has at least PERCENT of their size."""
+    members = members.filter(f"100 * c >= {PERCENT} * n")
+    for _ in range(2):
+        stats = members.groupBy("key").agg(F.min("n").alias("least"), F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key", "least")
+        members = members.join(stats, "key").filter(_CAN_LINK.format(common="c", a="n", b=f"greatest(least, cast(ceil({PERCENT} * n / 100) AS bigint))")).drop("least")
+    return materialize(members, "possible")
+
+
+def _unequal(a: str, b: str) -> str:
+    """Number of unequal bytes of two digests: no more than the shingles of one set only."""
+    lanes = " + ".join(f"cast((shiftright(p ^ q, {8 * k}) & 255) <> 0 AS int)" for k in range(8))
+    return f"aggregate(zip_with({a}, {b}, (p, q) -> {lanes}), 0, (x, y) -> x + y)"
+
+
+def _cross(members: DataFrame, others: DataFrame, reps: DataFrame) -> DataFrame:
+    """Pairs of a member and one of others of the same key in another component, unless
+    their shared shingles or their digests rule a link out."""
+    digests = reps.select("cid", "classes")
+    members = members.join(digests, "cid")
+    others = others.join(digests, "cid").select("key", F.col("cid").alias("y"), F.col("part").alias("other"), F.col("n").alias("m"), F.col("c").alias("d"), F.col("classes").alias("f"))
+    apart = f"{100 + PERCENT} * {_unequal('classes', 'f')} <= {100 - PERCENT} * (n + m)"
+    near = members.join(others, "key").filter("part <> other AND cid <> y").filter(_CAN_LINK.format(common="least(c, d)", a="n", b="m")).filter(apart)
+    return _ordered(near.select(F.col("cid").alias("x"), "y"))
 
 
 def link_classes(docs: DataFrame, reps: DataFrame) -> DataFrame:
-    """node, label over the class representatives ``reps`` (cid, sketch)."""
+    """node, label over the class representatives ``reps`` (cid, sketch, classes)."""
     bands = reps.select("cid", F.posexplode("sketch").alias("band", "value")).select("cid", F.xxhash64("band", "value").alias("key"))
     shared = bands.groupBy("key").agg(F.min("cid").alias("a"), F.max("cid").alias("z")).filter("a < z")
     members = materialize(bands.join(shared, "key"), "members")
-    ordered = lambda df: df.filter("x <> y").select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
-    star = ordered(members.select(F.col("cid").alias("x"), F.explode(F.array("a", "z")).alias("y")))
-    edges = materialize(_verified(star, docs, reps), "links")
-    members = members.select("key", "cid")
+    edges = _verified(_ordered(members.select(F.col("cid").alias("x"), F.explode(F.array("a", "z")).alias("y"))), reps, docs)
+    members = _parts(members.select("key", "cid"), edges)
+    ids = materialize(members.select(F.col("cid").alias("id")).distinct(), "ids")
+    sets = _shingle_sets(docs, ids, ids.count())
+    members = _possible(_crossing(members, sets))
     for whole in (False, True):
-        labels = components(edges)
-        named = members.join(labels.withColumnRenamed("node", "cid"), "cid", "left").select("key", "cid", F.coalesce("label", "cid").alias("part"))
-        mixed = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key")
-        named = materialize(named.join(mixed, "key", "left_semi"), "mixed")
-        other = named.groupBy("key", "part").agg(F.min("cid").alias("a"), F.max("cid").alias("z"))
-        other = named if whole else other.select("key", "part", F.explode(F.array_distinct(F.array("a", "z"))).alias("cid"))
-        other = other.select("key", F.col("part").alias("other_part"), F.col("cid").alias("y"))
-        apart = F.col("part") < F.col("other_part") if whole else F.col("part") != F.col("other_part")
-        cross = named.join(other, "key").filter(apart).select(F.col("cid").alias("x"), "y")
-        new = materialize(_verified(ordered(cross), docs, reps), "links")
-        edges = edges.unionAll(new)
+        others = members
+        if not whole:  # of components with several members the one that shares most
+            centre = members.groupBy("key", "part").agg(F.max_by("cid", F.col("c") / F.col("n")).alias("cid"), F.count("*").alias("many")).filter("many > 1")
+            others = members.join(centre.drop("many"), ["key", "part", "cid"], "left_semi")
+        edges = edges.unionAll(_verified(_cross(members, others, reps), reps, docs, sets))
+        if not whole:
+            members = _possible(_parts(members, edges))
     return components(edges)
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """Per row: doc_id, n_shingles, component_id, kept."""
+    bound_batches(docs.sparkSession)
     sketched = materialize(sketch(docs), "sketches")
     full = sketched.filter("n_shingles > 0 AND doc_id IS NOT NULL")
     digest = ["n_shingles", "set_lo", "set_hi"]
     classes = materialize(full.groupBy(*digest).agg(F.min("doc_id").alias("cid")), "classes")
-    reps = materialize(full.join(classes, digest).filter("doc_id = cid").select("cid", "sketch"), "reps")
+    reps = materialize(full.join(classes, digest).filter("doc_id = cid").select("cid", "sketch", "classes"), "reps")
     labels = link_classes(docs, reps)
     roots = classes.join(labels.withColumnRenamed("node", "cid"), "cid", "left").select(*digest, F.coalesce("label", "cid").alias("root"))
     out = sketched.select("doc_id", *digest).join(roots, digest, "left").withColumn(
