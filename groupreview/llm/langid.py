@@ -23,7 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .textarrays import as_bytes
+from .common import bound_batches
+from .textarrays import as_bytes, slices
 
 HIDDEN, WINDOW, PAD = 8, 64, 256
 SAMPLE, SLICE = 384, 256
@@ -210,6 +211,7 @@ def position_labels(net: Network, text: bytes) -> np.ndarray:
 
 def fit(docs: DataFrame, sample: int = SAMPLE, epochs: int = EPOCHS) -> Network | None:
     """Learn from text and lang of labelled rows outside the held-out fifth."""
+    bound_batches(docs.sparkSession)
     labelled = docs.select("doc_id", "text", "lang").filter(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
     ranked = labelled.withColumn("rank", F.xxhash64("doc_id", F.lit(SEED)))
     drawn = ranked.groupBy("lang", F.pmod(F.xxhash64("doc_id"), F.lit(sample)).alias("class")).agg(F.min("rank").alias("rank"))
@@ -228,7 +230,7 @@ def fit(docs: DataFrame, sample: int = SAMPLE, epochs: int = EPOCHS) -> Network
 
 def _predict_batches(net: Network | None):
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             texts, plain = as_bytes(batch.column(2)), batch.column(2).to_pylist()
             letters = np.array([bool(t) and any(c.isalpha() for c in t) for t in plain], bool)
             if net is None:
@@ -251,7 +253,7 @@ def label_spans(docs: DataFrame, net: Network) -> DataFrame:
     """doc_id and spans (start, end in bytes, lang) of equal position labels."""
 
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             spans = []
             for text in as_bytes(batch.column(1)):
                 labels = position_labels(net, text)

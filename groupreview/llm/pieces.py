@@ -29,12 +29,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import bound_batches
 from .textarrays import list_column
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
 #: Words whose ids a task keeps, and the longest of them.
-CACHE, CACHED_CHARS = 400_000, 48
+CACHE, CACHED_CHARS = 200_000, 48
 
 
 @dataclass
@@ -258,6 +259,7 @@ def _encode_batches(vocab: Vocabulary):
 
 def encode_documents(docs: DataFrame, model_path: str = MODEL) -> DataFrame:
     """Per row: doc_id, n_ids, ids and whether decoding gives back the text."""
+    bound_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(
         _encode_batches(load_vocabulary(model_path)), "doc_id long, n_ids long, ids array<int>, round_trip boolean")
 

@@ -37,12 +37,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, new_path
+from .common import bound_batches, materialize, new_path
 from .textarrays import list_column, mix, powers
 
 SPAN, ANCHOR = 50, 24
 #: Bytes of text in a chunk, of one hashing block, and of one suffix sort.
-CHUNK, BLOCK, SORT = 2 << 20, 1 << 20, 1 << 20
+CHUNK, BLOCK, SORT = 1 << 20, 1 << 19, 1 << 18
 _POSITION = 28
 _LAST = (1 << 63) - 1
 
@@ -195,6 +195,12 @@ def _slices(hashes: np.ndarray, buckets: int) -> Iterator[tuple[int, int, int]]:
         yield int(b[a]), int(a), int(z)
 
 
+def _each(batch: pa.RecordBatch, *names: str) -> Iterator[tuple]:
+    """The rows of a batch, one in Python's memory at a time."""
+    for k in range(batch.num_rows):
+        yield tuple(batch.column(c)[k].as_py() for c in names)
+
+
 def _rows(out: list[tuple], names: list[str]) -> pa.RecordBatch:
     cols = list(zip(*out)) if out else [[], [], []]
     return pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.binary())], names)
@@ -206,7 +212,7 @@ _SENT = ["bucket", "chunk", "payload"]
 def _send_anchors(buckets: int) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for chunk, sizes, body, copies in zip(*(batch.column(c).to_pylist() for c in ("chunk", "sizes", "body", "copies"))):
+            for chunk, sizes, body, copies in _each(batch, "chunk", "sizes", "body", "copies"):
                 u = np.unique(anchor_runs(body, np.array(sizes, np.int64), copies)[2])
                 yield _rows([(b, chunk, u[a:z].tobytes()) for b, a, z in _slices(u, buckets)], _SENT)
 
@@ -276,7 +282,7 @@ def _unpack(data: bytes) -> tuple[list[bytes], np.ndarray, np.ndarray]:
 def _send_windows(buckets: int) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for chunk, ids, sizes, body, copies, bits in zip(*(batch.column(c).to_pylist() for c in ("chunk", "ids", "sizes", "body", "copies", "bits"))):
+            for chunk, ids, sizes, body, copies, bits in _each(batch, "chunk", "ids", "sizes", "body", "copies", "bits"):
                 w = Windows(ids, sizes, body, copies, bits, buckets)
                 yield _rows([(b, chunk, _pack(w.texts[a:z], w.least[a:z], w.anchor[a:z])) for b, a, z in w.slices], _SENT)
 
@@ -371,7 +377,7 @@ def _removed(ids: list[int], sizes: list[int], body: bytes, copies: list[int] |
 def _apply(buckets: int, texts: bool, keep: tuple[str, ...]) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for k, (ids, sizes, body, copies, bits, found) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("ids", "sizes", "body", "copies", "bits", "found")))):
+            for k, (ids, sizes, body, copies, bits, found) in enumerate(_each(batch, "ids", "sizes", "body", "copies", "bits", "found")):
                 gone = _removed(ids, sizes, body, copies, bits, found, buckets)
                 data, at = np.frombuffer(body, np.uint8), 0
                 removed, spans, kept = [], [], []
@@ -397,6 +403,7 @@ def _per_chunk(found: DataFrame, name: str) -> DataFrame:
 def remove_repeats(docs: DataFrame, texts: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
     """Per row: doc_id, n_bytes, n_removed, n_spans and kept_sha256, or with ``texts``
     kept_text (bytes of a character cut in two are dropped there), and the columns ``keep`` as keep_<column>."""
+    bound_batches(docs.sparkSession)
     chunks = chunk_table(docs, keep)
     buckets = 4 * max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     sent = "bucket int, chunk long, payload binary"

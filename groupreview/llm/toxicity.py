@@ -25,9 +25,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import bound_batches, materialize
 from .langid import held_out
-from .textarrays import as_bytes
+from .textarrays import as_bytes, slices
 
 SAMPLE, SEED = 2048, 11
 TREES, DEPTH, BINS, SHRINK, LEAST, RIDGE = 60, 3, 48, 0.2, 5.0, 1.0
@@ -214,7 +214,7 @@ class Model:
 
 def _feature_batches(learned: Learned):
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             x = matrix(as_bytes(batch.column(1)), learned)
             rows = pa.FixedSizeListArray.from_arrays(pa.array(x.ravel()), len(FEATURES)).cast(pa.list_(pa.float64()))
             yield pa.RecordBatch.from_arrays([batch.column(0), rows], ["doc_id", "x"])
@@ -224,7 +224,7 @@ def _feature_batches(learned: Learned):
 
 def _token_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """(kind, token, toxic rows, other rows): kind 0 for words, else the length of a beginning."""
-    for batch in batches:
+    for batch in slices(batches):
         count: dict[tuple[int, bytes], list[int]] = {}
         for toxic, text in zip(batch.column(0).to_pylist(), as_bytes(batch.column(1))):
             distinct = set(split_words(text))
@@ -255,6 +255,7 @@ def learn_lexicon(sample: DataFrame) -> Learned:
 def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model | None:
     """Learn from labelled rows outside the held-out fifth; three of four hash classes
     grow the trees, the fourth calibrates them."""
+    bound_batches(docs.sparkSession)
     known = labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     known = known.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.max("toxic") > 0).cast("int").alias("toxic"))
     present = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").isNotNull().alias("has")).filter("has").select("doc_id")
@@ -285,7 +286,7 @@ def score(docs: DataFrame, model: Model | None, keep: tuple[str, ...] = ()) -> D
     given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out(F.col("doc_id")).alias("held_out"), "text", *(F.col(c).alias(f"keep_{c}") for c in keep))
 
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             texts = as_bytes(batch.column(2))
             s = model.score(matrix(texts, model.learned)) if model and texts else np.zeros(len(texts))
             yield pa.RecordBatch.from_arrays(

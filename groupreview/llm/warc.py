@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, new_path
+from .common import bound_batches, materialize, new_path
 
 #: Lines of an index block, and bytes of an archive file.
 BLOCK_LINES, FILE_BYTES = 512, 256 << 20
@@ -203,6 +203,7 @@ def write_index(captures: DataFrame, root: str) -> DataFrame:
 
 def build(pages: DataFrame, root: str | None = None) -> tuple[str, DataFrame]:
     """Archives and index of pages (page_id, url, html); returns root and directory."""
+    bound_batches(pages.sparkSession)
     root = root or new_path(pages.sparkSession, "warc")
     captures = materialize(write_archives(with_roles(pages), root), "captures")
     return root, materialize(write_index(captures, root), "directory")
