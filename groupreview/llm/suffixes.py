@@ -38,11 +38,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import bound_batches, materialize, new_path
-from .textarrays import list_column, mix, powers
+from .textarrays import mix, powers, release
 
 SPAN, ANCHOR = 50, 24
 #: Bytes of text in a chunk, of one hashing block, and of one suffix sort.
-CHUNK, BLOCK, SORT = 1 << 20, 1 << 19, 1 << 18
+CHUNK, BLOCK, SORT = 1 << 20, 1 << 18, 1 << 18
 _POSITION = 28
 _LAST = (1 << 63) - 1
 
@@ -199,6 +199,7 @@ def _each(batch: pa.RecordBatch, *names: str) -> Iterator[tuple]:
     """The rows of a batch, one in Python's memory at a time."""
     for k in range(batch.num_rows):
         yield tuple(batch.column(c)[k].as_py() for c in names)
+    release()
 
 
 def _rows(out: list[tuple], names: list[str]) -> pa.RecordBatch:
@@ -335,6 +336,7 @@ def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray) -> t
 
 
 def _find_owners(table: pa.Table) -> pa.Table:
+    release()
     sent = [_unpack(x) for x in table["payload"].to_pylist()]
     number: dict[bytes, int] = {}
     named = [np.array([number.setdefault(t, len(number)) for t in texts], np.int64) for texts, _, _ in sent]
