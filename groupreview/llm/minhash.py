@@ -216,9 +216,8 @@ def _possible(members: DataFrame) -> DataFrame:
     """Members whose shared shingles suffice for a link with the smallest of their bucket,
     in buckets where components still meet. A partner has at least PERCENT of their size."""
     members = members.filter(f"100 * c >= {PERCENT} * n")
-    for _ in range(2):
-        stats = members.groupBy("key").agg(F.min("n").alias("least"), F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key", "least")
-        members = members.join(stats, "key").filter(_CAN_LINK.format(common="c", a="n", b=f"greatest(least, cast(ceil({PERCENT} * n / 100) AS bigint))")).drop("least")
+    stats = members.groupBy("key").agg(F.min("n").alias("least"), F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key", "least")
+    members = members.join(stats, "key").filter(_CAN_LINK.format(common="c", a="n", b=f"greatest(least, cast(ceil({PERCENT} * n / 100) AS bigint))")).drop("least")
     return materialize(members, "possible")
 
 
@@ -256,7 +255,7 @@ def link_classes(docs: DataFrame, reps: DataFrame) -> DataFrame:
             others = members.join(centre.drop("many"), ["key", "part", "cid"], "left_semi")
         edges = edges.unionAll(_verified(_cross(members, others, reps), reps, docs, sets))
         if not whole:
-            members = _possible(_parts(members, edges))
+            members = _parts(members, edges)
     return components(edges)
 
 
