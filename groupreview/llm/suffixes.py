@@ -52,24 +52,31 @@ _LAST = (1 << 63) - 1
 
 def cover_ranks(s: np.ndarray, reach: int, limit: int = SPAN) -> np.ndarray:
     """For each suffix of s, how many suffixes are smaller, exact as far as ``limit``
-    bytes; a symbol of s stands for ``reach`` bytes and lies in 1 .. 2**21 - 1."""
+    bytes; a symbol of s stands for ``reach`` bytes and lies in 1 .. 2**32 - 1."""
     n = len(s)
     p = np.concatenate([s.astype(np.uint64), np.zeros(5, np.uint64)])
+    most = max(n, int(p.max()))  # no symbol or rank is above it
+    if most >> 32:
+        raise OverflowError(f"{n} symbols up to {int(p.max())} do not fit suffix ranks of 32 bits")
     if n < 8:
         view = np.lib.stride_tricks.sliding_window_view(np.concatenate([p, np.zeros(n, np.uint64)]), n + 3)[:n]
         return np.unique(view, axis=0, return_inverse=True)[1].reshape(-1) if n else np.empty(0, np.int64)
     # a last sampled triple without an end in it would read on into the next residue: the empty suffix ends it
     one, two, zero = np.arange(1, n + (n % 3 == 1), 3), np.arange(2, n, 3), np.arange(0, n, 3)
     sample = np.concatenate([one, two])
-    triples = (p[sample] << np.uint64(42)) | (p[sample + 1] << np.uint64(21)) | p[sample + 2]
+    field = np.uint64(32 if most >> 21 else 21)
+    heads = (p[:-1] << field) | p[1:]
+    if most >> 21:  # three wide fields exceed 64 bits: two of them are named first, over all places
+        heads = np.unique(heads, return_inverse=True)[1].astype(np.uint64)
+    triples = (heads[sample] << field) | p[sample + 2]
     named, names = np.unique(triples, return_inverse=True)
     if len(named) < len(sample) and reach * 3 < limit:
         names = cover_ranks(names + 1, reach * 3, limit)
     sampled = np.sort(names)
     rank = np.zeros(n + 5, np.uint64)
     rank[sample] = names.astype(np.uint64) + np.uint64(1)
-    pair = lambda i: (p[i] << np.uint64(21)) | rank[i + 1]
-    triple = lambda i: (p[i] << np.uint64(42)) | (p[i + 1] << np.uint64(21)) | rank[i + 2]
+    pair = lambda i: (p[i] << field) | rank[i + 1]
+    triple = lambda i: (heads[i] << field) | rank[i + 2]
     zero_pair, zero_triple = np.sort(pair(zero)), np.sort(triple(zero))
     out = np.empty(n + 1, np.int64)
     out[sample] = np.searchsorted(sampled, names)

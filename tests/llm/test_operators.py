@@ -223,6 +223,33 @@ def test_cover_ranks_sort_suffixes():
         assert np.argsort(suffixes.cover_ranks(np.array(s, np.int64), 1, 10**6), kind="stable").tolist() == order
 
 
+def test_an_anchor_with_many_contexts():
+    rng = np.random.default_rng(3)
+    n, side, anchor = 50_000, suffixes.SPAN - suffixes.ANCHOR, b"one anchor in every text"
+    assert len(anchor) == suffixes.ANCHOR
+    before, after = rng.integers(97, 123, (n, side), np.uint8), rng.integers(97, 123, (n, side), np.uint8)
+    after[n // 2 :] = after[: n // 2]  # the last strings of a window stand in another one too
+    texts = [a.tobytes() + anchor + b.tobytes() for a, b in zip(before, after)]
+    least = rng.permutation(n)
+    owners, begin, many = suffixes.least_owners(texts, least, np.zeros(n, np.uint64))
+    first = {}
+    for t, d in zip(texts, least.tolist()):
+        for k in range(len(t) - suffixes.SPAN + 1):
+            x = t[k : k + suffixes.SPAN]
+            first[x] = min(d, first.get(x, d))
+    assert owners.tolist() == [first[t[k : k + suffixes.SPAN]] for t, m in zip(texts, many.tolist()) for k in range(m)]
+
+
+def test_wide_ranks_sort_suffixes():
+    rng = random.Random(2)
+    for _ in range(20):
+        s = [rng.choice([1, 2, 1 << 21, (1 << 32) - 1]) for _ in range(rng.randint(0, 60))]
+        order = sorted(range(len(s)), key=lambda i: s[i:])
+        assert np.argsort(suffixes.cover_ranks(np.array(s, np.int64), 1, 10**6), kind="stable").tolist() == order
+    with pytest.raises(OverflowError):
+        suffixes.cover_ranks(np.full(9, 1 << 32, np.int64), 1)
+
+
 @pytest.fixture(scope="module")
 def vocab():
     return pieces.load_vocabulary()
