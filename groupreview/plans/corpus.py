@@ -38,30 +38,21 @@ class Dialect:
 
 SPARK, DUCK = Dialect("spark"), Dialect("duck")
 
-#: Turns for which reply paths are spelled out.
-MOST_TURNS = 24
-
-
-def parent_turn(turn: int) -> int | None:
-    """Turn 0 starts; every third turn answers the one before the last."""
-    if turn == 0:
-        return None
-    return max(turn - 2, 0) if turn % 3 == 0 else turn - 1
+def _ancestors() -> str:
+    """Every turn with itself and the turns above it: turn 0 starts, every third turn answers
+    the one before the last, so turns with remainder 2 are answered by none."""
+    place = lambda t: f"(2 * {t} + {t} % 3)"  # noqa: E731  three times the number of turns above t
+    depth = f"cast(({place('m.turn')} - {place('a.turn')}) / 3 AS int)"
+    return f"""SELECT m.conv_id, cast(m.turn AS int) AS turn, {depth} AS depth, cast(a.turn AS int) AS ancestor, a.text
+  FROM conversations m JOIN conversations a ON a.conv_id = m.conv_id AND (a.turn = m.turn OR a.turn < m.turn AND a.turn % 3 <> 2) WHERE a.turn >= 0"""
 
 
-def _ancestors() -> str:
-    rows = []
-    for turn in range(MOST_TURNS):
-        at, depth = turn, 0
-        while at is not None:
-            rows.append(f"({turn}, {depth}, {at})")
-            at, depth = parent_turn(at), depth + 1
-    return f"SELECT * FROM (VALUES {', '.join(rows)}) AS v(turn, depth, ancestor)"
+def _parent(turn: str) -> str:
+    return f"CASE WHEN {turn} = 0 THEN NULL WHEN {turn} % 3 = 0 THEN {turn} - 2 ELSE {turn} - 1 END"
 
 
 def _parents() -> str:
-    rows = [f"({t}, {parent_turn(t)})" for t in range(1, MOST_TURNS)]
-    return f"SELECT * FROM (VALUES {', '.join(rows)}) AS v(turn, parent)"
+    return f"SELECT DISTINCT turn, {_parent('turn')} AS parent FROM conversations WHERE turn > 0"
 
 
 def mail_sql(d: Dialect) -> str:
@@ -69,23 +60,22 @@ def mail_sql(d: Dialect) -> str:
     behind a boundary in the style of the conversation's client."""
     nl = d.newline
     # the quoting prefix repeats with depth in even conversations
-    text, prefix = "CASE WHEN m.conv_id % 5 = 1 THEN '[noted] ' ELSE '' END || a.text", "repeat('> ', cast(p.depth AS int))"
-    body = f"CASE WHEN m.conv_id % 2 = 0 THEN {prefix} || replace({text}, {nl}, {nl} || {prefix}) ELSE {text} END"
-    style = f"""CASE m.conv_id % 3
+    text, prefix = "CASE WHEN p.conv_id % 5 = 1 THEN '[noted] ' ELSE '' END || coalesce(p.text, '')", "repeat('> ', cast(p.depth AS int))"
+    body = f"CASE WHEN p.conv_id % 2 = 0 THEN {prefix} || replace({text}, {nl}, {nl} || {prefix}) ELSE {text} END"
+    style = f"""CASE p.conv_id % 3
         WHEN 0 THEN {nl} || '----- Original Message -----' || {nl}
         WHEN 1 THEN {nl} || 'On 2024-01-0' || cast(1 + p.ancestor % 9 AS varchar(9)) || ' user' || cast(p.ancestor AS varchar(9)) || ' wrote:' || {nl}
         ELSE {nl} || '________________________________' || {nl} || 'From: user' || cast(p.ancestor AS varchar(9)) || '@example.com' || {nl} || 'Sent: 2024-01-01 00:0' || cast(p.ancestor % 9 AS varchar(9)) || {nl} || 'To: list@example.com' || {nl} || 'Subject: thread' || {nl} END"""
-    piece = f"CASE WHEN p.depth = 0 THEN a.text ELSE {style} || {body} END"
+    piece = f"CASE WHEN p.depth = 0 THEN coalesce(p.text, '') ELSE {style} || {body} END"
     return f"""
-WITH conv AS (SELECT conv_id, cast(turn AS int) AS turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations WHERE turn < {MOST_TURNS}),
-ancestor AS ({_ancestors()}), parent AS ({_parents()}),
+WITH conv AS (SELECT conv_id, cast(turn AS int) AS turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations WHERE turn >= 0),
+ancestor AS ({_ancestors()}),
 piece AS (
-  SELECT m.conv_id, m.turn, p.depth, {piece} AS piece
-  FROM conv m JOIN ancestor p ON p.turn = m.turn JOIN conv a ON a.conv_id = m.conv_id AND a.turn = p.ancestor
-  WHERE NOT (m.conv_id % 11 = 3 AND m.turn >= 4 AND p.depth > 1)
+  SELECT p.conv_id, p.turn, p.depth, {piece} AS piece FROM ancestor p
+  WHERE NOT (p.conv_id % 11 = 3 AND p.turn >= 4 AND p.depth > 1)
 ), bodies AS (SELECT conv_id, turn, {d.join_rows('piece', 'depth')} AS body FROM piece GROUP BY conv_id, turn),
 first AS (SELECT conv_id, lower(regexp_extract(text, '^[A-Za-z]{{1,3}}', 0)) AS word FROM conv WHERE turn = 0)
-SELECT m.conv_id * 100 + m.turn AS msg_id, m.conv_id * 100 + parent.parent AS parent_id, m.conv_id AS thread_key, m.turn AS turn,
+SELECT m.conv_id * 100 + m.turn AS msg_id, m.conv_id * 100 + {_parent('m.turn')} AS parent_id, m.conv_id AS thread_key, m.turn AS turn,
        CASE WHEN m.role = 'assistant' THEN 'desk' ELSE 'user' || cast(m.conv_id AS varchar(19)) END AS sender,
        CASE WHEN m.conv_id % 7 = 0 AND m.turn >= 2 THEN 'changed ' || cast(m.conv_id AS varchar(19))
             ELSE CASE WHEN m.turn = 0 THEN '' WHEN m.turn % 3 = 1 THEN 'Re: ' WHEN m.turn % 3 = 2 THEN 'FW: Re: ' ELSE 'AW: re[2]: ' END
@@ -93,18 +83,18 @@ SELECT m.conv_id * 100 + m.turn AS msg_id, m.conv_id * 100 + parent.parent AS pa
        bodies.body AS body,
        CASE WHEN (m.conv_id * 100 + m.turn) % 4 = 0 THEN md5(cast((m.conv_id * 100 + m.turn) % 17 AS varchar(9))) END AS attachment_hash
 FROM conv m JOIN bodies ON bodies.conv_id = m.conv_id AND bodies.turn = m.turn
-LEFT JOIN first ON first.conv_id = m.conv_id LEFT JOIN parent ON parent.turn = m.turn
+LEFT JOIN first ON first.conv_id = m.conv_id
 """
 
 
 def gold_segment_sql() -> str:
     """What segmentation of ``mail`` must find: each mail's own text and its ancestors',
     white space folded. Starts from the conversations, not from bodies."""
-    fold = "trim(regexp_replace(CASE WHEN p.depth > 0 AND m.conv_id % 5 = 1 THEN '[noted] ' ELSE '' END || a.text, '[ \\t\\n\\r]+', ' ', 'g'))"
+    fold = "trim(regexp_replace(CASE WHEN p.depth > 0 AND p.conv_id % 5 = 1 THEN '[noted] ' ELSE '' END || p.text, '[ \\t\\n\\r]+', ' ', 'g'))"
     return f"""
-SELECT m.conv_id * 100 + m.turn AS msg_id, p.depth AS idx, {fold} AS segment
-FROM conversations m JOIN ({_ancestors()}) p ON p.turn = m.turn JOIN conversations a ON a.conv_id = m.conv_id AND a.turn = p.ancestor
-WHERE NOT (m.conv_id % 11 = 3 AND m.turn >= 4 AND p.depth > 1)
+SELECT p.conv_id * 100 + p.turn AS msg_id, p.depth AS idx, {fold} AS segment
+FROM ({_ancestors()}) p
+WHERE NOT (p.conv_id % 11 = 3 AND p.turn >= 4 AND p.depth > 1)
 """
 
 

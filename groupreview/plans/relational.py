@@ -211,7 +211,16 @@ op("json_variant", "SELECT event_id, props IS NOT NULL AS ok FROM events", lambd
 op("sample_hash_rank", "SELECT doc_id FROM documents ORDER BY md5(doc_id::VARCHAR), doc_id LIMIT 100", lambda t: t.documents.select("doc_id").orderBy(F.md5(c("doc_id").cast("string").cast("binary")), "doc_id").limit(100))
 op("sample_stratified", "SELECT lang, count(*) AS n FROM documents WHERE ('0x' || substr(md5(doc_id::VARCHAR), 1, 4))::INT < CASE lang WHEN 'en' THEN 6554 ELSE 19661 END GROUP BY lang",
    lambda t: joins.stratified_sample(t.documents, "lang", {"en": 0.1}, 0.3, "doc_id").groupBy("lang").agg(F.count("*").alias("n")))
-both("cte_recursive", f"WITH RECURSIVE p AS ({corpus._parents()}), path AS (SELECT conv_id, turn, 1 AS depth FROM conversations WHERE turn = 0 UNION ALL SELECT c.conv_id, c.turn, path.depth + 1 FROM path JOIN p ON p.parent = path.turn JOIN conversations c ON c.conv_id = path.conv_id AND c.turn = p.turn) SELECT conv_id, turn, depth FROM path")
+_PATHS = f"WITH RECURSIVE p AS ({corpus._parents()}), path AS (SELECT conv_id, turn, 1 AS depth FROM conversations WHERE turn = 0 UNION ALL SELECT c.conv_id, c.turn, path.depth + 1 FROM path JOIN p ON p.parent = path.turn JOIN conversations c ON c.conv_id = path.conv_id AND c.turn = p.turn) SELECT conv_id, turn, depth FROM path"
+
+
+def _reply_paths(t: Tables) -> DataFrame:
+    for limit in ("Level", "Row"):  # a long conversation has more levels, a large table more rows
+        t.spark.conf.set(f"spark.sql.cteRecursion{limit}Limit", -1)
+    return corpus.over_tables(t.spark, t.sf_dir, _PATHS)
+
+
+op("cte_recursive", _PATHS, _reply_paths)
 
 
 # ---- user-defined functions ---------------------------------------------------------------

@@ -1,5 +1,7 @@
 """Segments, concepts, threads, baselines, review, sources and streams."""
 
+import re
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -8,7 +10,7 @@ from groupreview.functions import segmenting
 from groupreview.functions.subject import normalise_subject
 from groupreview.operators import baselines, concepts, grouping, measures, review, search, threads
 from groupreview.operators.joins import range_join
-from groupreview.plans import corpus, workloads
+from groupreview.plans import corpus, relational, workloads
 from groupreview.session import read_table
 from groupreview.sources import files, mbox
 from groupreview.streaming import queries as streaming
@@ -69,6 +71,21 @@ def test_consolidation_laws(spark):
     assert df.select("id", concepts.consolidate("c", prefer="filter").alias("c")).filter(F.col("id") == (bit["privileged"] | bit["bulk"])).first().c == ["bulk", "legal"]
 
 
+def test_mail_of_long_conversations(spark, tmp_path):
+    turns = [(1, 160), (2, 40), (14, 6)]  # of conversation 14 only the two newest segments stay
+    rows = [(c, t, "user", f"text {c} {t}.") for c, n in turns for t in range(n)]
+    spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    above = lambda t: [] if t == 0 else [t - 2, *above(t - 2)] if t % 3 == 0 else [t - 1, *above(t - 1)]
+    paths = {(c, t): [t, *above(t)] for c, n in turns for t in range(n)}
+    mail = {(r.thread_key, r.turn): r for r in corpus.mail(spark, str(tmp_path)).collect()}
+    assert mail.keys() == paths.keys()
+    for (c, t), r in mail.items():
+        texts = paths[c, t][:2] if c == 14 and t >= 4 else paths[c, t]
+        assert r.parent_id == (None if t == 0 else c * 100 + paths[c, t][1])
+        assert [int(x) for x in re.findall(rf"text {c} (\d+)\.", r.body)] == texts
+    assert {(r.conv_id, r.turn): r.depth for r in relational.ENTRIES["op_cte_recursive"][0](spark, str(tmp_path)).collect()} == {k: len(p) for k, p in paths.items()}
+
+
 def test_rules_beat_naive_bayes_on_their_own_mail(spark, sf_dir):
     mail = corpus.concept_mail(spark, "/root/testdata/sf0.01").cache()
     gold = mail.select("msg_id", "split", F.explode(F.filter(F.split("gold_final", ","), lambda x: x != "")).alias("concept"))
