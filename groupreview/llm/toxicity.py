@@ -94,7 +94,7 @@ def features(text: bytes, learned: Learned = Learned()) -> list[float]:
             k = np.searchsorted(you, bad)
             gap = np.minimum(np.abs(you[np.minimum(k, len(you) - 1)] - bad), np.abs(you[np.maximum(k - 1, 0)] - bad))
             near = int((gap <= NEAR_WORDS).sum())
-    masked = stretched = 0
+    masked = 0
     raw = low.split()
     for w in set(raw):
         if not w.isalpha() and w.isascii():
@@ -111,8 +111,7 @@ def features(text: bytes, learned: Learned = Learned()) -> list[float]:
         shouted = sum(1 for w in text.split() if w.isupper() and len(w) > 2)
     bangs, asks = int(chars[33]), int(chars[63])
     runs = text.count(b"!!") + text.count(b"??") + text.count(b"!?") + text.count(b"?!") if bangs + asks > 1 else 0
-    if len(distinct) < 50_000:
-        stretched = sum(1 for w in distinct if len(w) > 4 and w[-1] == w[-2] == w[-3])
+    stretched = sum(1 for w in distinct if len(w) > 4 and w[-1] == w[-2] == w[-3])
     total = max(1, len(words))
     bad = count[0] + count[1]
     return [

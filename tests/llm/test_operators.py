@@ -339,6 +339,14 @@ def test_toxicity_held_out(spark, odd, empty):
     assert toxicity.toxicity(odd, labels.filter("false")).filter("score <> 0").count() == 0
 
 
+def test_stretched_words_count_at_every_length():
+    letters = "abcdefghij"
+    words = ["".join(letters[int(d)] for d in f"{k:05}") for k in range(60_000)]
+    stretched = sum(len(w) > 4 and w[-1] == w[-2] == w[-3] for w in words)
+    at = toxicity.FEATURES.index("stretched")
+    assert stretched and toxicity.features(" ".join(words).encode())[at] == stretched / len(words)
+
+
 def test_trees_and_isotonic():
     rng = np.random.default_rng(0)
     x = rng.random((600, 3))
