@@ -169,7 +169,7 @@ def concept_sql(d: Dialect) -> str:
     nl, s = d.newline, SENTENCES
     case = lambda pairs, other: "CASE " + " ".join(f"WHEN {c} THEN {v}" for c, v in pairs) + f" ELSE {other} END"
     q = lambda x: f"'{x}'"
-    base = "substr(replace(text, '-', ' '), 1, 400)"
+    base = "replace(text, '-', ' ')"
     plus = lambda k: f"{base} || {nl} || '{s[k]}'"
     body = case([
         ("c % 10 = 0", f"{base} || {nl} || '----------' || {nl} || '{s['privileged']}'"),

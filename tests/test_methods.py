@@ -86,6 +86,12 @@ def test_mail_of_long_conversations(spark, tmp_path):
     assert {(r.conv_id, r.turn): r.depth for r in relational.ENTRIES["op_cte_recursive"][0](spark, str(tmp_path)).collect()} == {k: len(p) for k, p in paths.items()}
 
 
+def test_concept_mail_keeps_whole_turns(spark, sf_dir):
+    whole = {r.conv_id * 100 + r.turn: r.text.replace("-", " ") for r in read_table(spark, sf_dir, "conversations").filter("(conv_id * 8 + turn) % 10 <> 7").collect()}
+    bodies = {r.msg_id: r.body for r in corpus.concept_mail(spark, sf_dir).collect()}
+    assert max(map(len, whole.values())) > 400 and all(t in bodies[i] for i, t in whole.items())
+
+
 def test_rules_beat_naive_bayes_on_their_own_mail(spark, sf_dir):
     mail = corpus.concept_mail(spark, "/root/testdata/sf0.01").cache()
     gold = mail.select("msg_id", "split", F.explode(F.filter(F.split("gold_final", ","), lambda x: x != "")).alias("concept"))
