@@ -1,9 +1,8 @@
-"""Benchmark decontamination by size-partitioned MinHash containment search, in
-DataFrame functions only.
+"""Benchmark decontamination by MinHash containment search, in DataFrame
+functions only.
 
-Test items are partitioned by the size of their shingle set, in powers of two. A
-partition keeps, of each item, the ``sketch`` smallest shingle hashes (its MinHash
-sample) and derives how many of them a document that holds at least ``threshold``
+Test items are not partitioned by size; ``size_class`` is only reported. Each item
+keeps its ``sketch`` smallest shingle hashes (its MinHash sample) and derives how many of them a document that holds at least ``threshold``
 of the item must show: the expected number less ``sigmas`` deviations of the
 sample. Small items are sketched whole, so short items inside very long documents
 are found by the same rule. Candidates are verified by exact shingle containment.
