@@ -21,7 +21,8 @@ BROADCAST_IDS = 1_000_000
 
 
 def _without(docs: DataFrame, gone: DataFrame, tag: str) -> DataFrame:
-    """docs whose doc_id is not in gone (one column, gone_id)."""
+    """docs whose doc_id is not in gone (one column, gone_id); rows without a doc_id all stay,
+    since a verdict on the null id is one on all of them."""
     gone = materialize(gone.filter("gone_id IS NOT NULL").distinct(), tag)
     if gone.count() <= BROADCAST_IDS:
         gone = F.broadcast(gone)

@@ -51,3 +51,9 @@ def test_suffix_stage_keeps_columns(spark, sf_dir):
     docs = read_table(spark, sf_dir, "documents")
     cut = suffixes.remove_repeats(docs, texts=True, keep=("lang",))
     assert {(r.doc_id, r.keep_lang) for r in cut.collect()} == {(r.doc_id, r.lang) for r in docs.collect()}
+
+
+def test_rows_without_an_id_stay(spark):
+    docs = spark.createDataFrame([(None, "a"), (None, "b"), (1, "c"), (2, "d")], "doc_id long, text string")
+    gone = spark.createDataFrame([(None,), (1,)], "gone_id long")
+    assert {r.text for r in corpus_pipeline._without(docs, gone, "null").collect()} == {"a", "b", "d"}
