@@ -1,7 +1,7 @@
 """Families of one-to-one 64-bit functions over character sequences.
 
-``xor60`` and ``native64`` are column expressions; ``rabin64`` and ``affine64`` are
-numpy functions over the UTF-8 bytes of a text's sequences.
+``xor60`` and ``native64`` are column expressions; ``xor_windows`` (equal to ``xor60``),
+``rabin_windows`` and ``affine_windows`` are numpy functions over windows of UTF-8 bytes.
 """
 
 from __future__ import annotations
@@ -14,6 +14,8 @@ import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from groupreview.functions.windows import md5_top60, rows_of
+
 FAMILIES = ("xor60", "native64", "rabin64", "affine64")
 
 
@@ -90,26 +92,52 @@ def _tables(n: int, seed: int) -> np.ndarray:
     return np.array([[_mod(b << 64, p) for b in range(256)] for p in polynomials(n, seed=seed)], np.uint64)
 
 
-def rabin64(windows: list[bytes], n: int, seed: int = 1) -> np.ndarray:
-    """(n, len(windows)) of Rabin fingerprints, a byte position at a time."""
+def _joined(windows: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    size = np.array([len(w) for w in windows], np.int64)
+    width = int(size.max()) if len(size) else 0
+    return np.frombuffer(b"".join(windows) + bytes(width), np.uint8), np.cumsum(size) - size, size
+
+
+def rabin_windows(data: np.ndarray, start: np.ndarray, size: np.ndarray, n: int, seed: int = 1) -> np.ndarray:
+    """(n, windows) of Rabin fingerprints, a byte position of all windows at a time."""
     tables = _tables(n, seed)
-    sizes = np.array([len(w) for w in windows])
-    longest = int(sizes.max()) if len(sizes) else 0
-    padded = np.zeros((len(windows), longest), np.uint8)
-    for row, w in zip(padded, windows):
-        row[: len(w)] = np.frombuffer(w, np.uint8)
-    out = np.ones((n, len(windows)), np.uint64)
-    for k in range(longest):
-        top = (out >> np.uint64(56)).astype(np.int64)
-        step = (out << np.uint64(8)) ^ np.take_along_axis(tables, top, axis=1) ^ padded[:, k].astype(np.uint64)
-        out = np.where(sizes > k, step, out)
+    longest = int(size.max()) if len(size) else 0
+    columns = np.ascontiguousarray(rows_of(data, start, size, longest).T.astype(np.uint64)) if longest else []
+    shortest = int(size.min()) if len(size) else 0
+    out = np.ones((n, len(start)), np.uint64)
+    for value, table in zip(out, tables):
+        for k, column in enumerate(columns):
+            step = (value << np.uint64(8)) ^ table[(value >> np.uint64(56)).view(np.int64)]
+            step ^= column
+            value[:] = step if k < shortest else np.where(size > k, step, value)
     return out
 
 
-def affine64(windows: list[bytes], n: int, seed: int = 1) -> np.ndarray:
-    """(n, len(windows)): odd multiplier and offset modulo 2**64 over one base hash."""
-    base = np.array([int.from_bytes(hashlib.blake2b(w, digest_size=8).digest(), "little") for w in windows], np.uint64)
+def rabin64(windows: list[bytes], n: int, seed: int = 1) -> np.ndarray:
+    return rabin_windows(*_joined(windows), n, seed)
+
+
+def affine_windows(data: np.ndarray, start: np.ndarray, size: np.ndarray, n: int, seed: int = 1) -> np.ndarray:
+    """(n, windows): odd multiplier and offset modulo 2**64 over one base, a polynomial in
+    a random odd number over the bytes, with its bits mixed."""
     rng = np.random.default_rng(seed)
     factor = rng.integers(0, 2**64, n, dtype=np.uint64) | np.uint64(1)
     offset = rng.integers(0, 2**64, n, dtype=np.uint64)
+    root = rng.integers(0, 2**64, 1, dtype=np.uint64) | np.uint64(5)
+    base = size.astype(np.uint64)
+    longest = int(size.max()) if len(size) else 0
+    for k, column in enumerate(rows_of(data, start, size, longest).T if longest else []):
+        step = base * root + column + np.uint64(1)
+        base = np.where(size > k, step, base)
+    for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB), (31, 1)):
+        base = (base ^ (base >> np.uint64(shift))) * np.uint64(by)
     return factor[:, None] * base[None, :] + offset[:, None]
+
+
+def affine64(windows: list[bytes], n: int, seed: int = 1) -> np.ndarray:
+    return affine_windows(*_joined(windows), n, seed)
+
+
+def xor_windows(data: np.ndarray, start: np.ndarray, size: np.ndarray, n: int) -> np.ndarray:
+    """(n, windows): the same values as ``xor60``."""
+    return np.array(xor_constants(n), np.uint64)[:, None] ^ md5_top60(data, start, size)[None, :]

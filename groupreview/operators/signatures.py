@@ -12,8 +12,11 @@ from pyspark.sql import functions as F
 
 from groupreview.functions import fingerprint
 from groupreview.functions.shingles import char_sequences
+from groupreview.functions.windows import least_values
 
 SIGNATURES, SEQUENCE, BITS = 10, 20, 16
+#: Texts in Python's memory at a time.
+ROWS = 500
 _SIGN = -(1 << 63)
 
 
@@ -23,41 +26,41 @@ def low_bits(value: Column, j: int) -> Column:
 
 def compute_signatures(df: DataFrame, text: str = "text", n: int = SIGNATURES, seq_len: int = SEQUENCE, j: int = BITS, family: str = "xor60", id_col: str = "doc_id", short: str = "whole") -> DataFrame:
     """(id, sigs): for each of n functions the smallest unsigned value over all character
-    sequences, cut to its j low bits. Texts without a sequence have null signatures."""
+    sequences, cut to its j low bits. Texts without a sequence have null signatures. Ids are
+    expected to be unique."""
     if family not in fingerprint.FAMILIES:
         raise ValueError(f"unknown family {family!r}; one of {fingerprint.FAMILIES}")
     if not (n > 0 and 1 <= j <= 64 and seq_len > 0):
         raise ValueError("n and seq_len must be positive and j between 1 and 64")
-    if family in ("rabin64", "affine64"):
+    if family != "native64":
         return _numpy_signatures(df, text, n, seq_len, j, family, id_col, short)
     seqs = char_sequences(df, text, seq_len, id_col, distinct=False, short=short)
     flip = F.lit(_SIGN)
-    values = fingerprint.xor60(F.col("seq"), n) if family == "xor60" else [v.bitwiseXOR(flip) for v in fingerprint.native64(F.col("seq"), n)]
-    least = seqs.groupBy(id_col).agg(*(F.min(v).alias(f"m{i}") for i, v in enumerate(values)))
-    back = (lambda c: c) if family == "xor60" else (lambda c: c.bitwiseXOR(flip))
-    found = least.select(id_col, F.array(*(low_bits(back(F.col(f"m{i}")), j) for i in range(n))).alias("sigs"))
+    least = seqs.groupBy(id_col).agg(*(F.min(v.bitwiseXOR(flip)).alias(f"m{i}") for i, v in enumerate(fingerprint.native64(F.col("seq"), n))))
+    found = least.select(id_col, F.array(*(low_bits(F.col(f"m{i}").bitwiseXOR(flip), j) for i in range(n))).alias("sigs"))
     return df.select(id_col).distinct().join(found, id_col, "left")
 
 
+_KERNELS = {"xor60": fingerprint.xor_windows, "rabin64": fingerprint.rabin_windows, "affine64": fingerprint.affine_windows}
+
+
 def _numpy_signatures(df: DataFrame, text: str, n: int, seq_len: int, j: int, family: str, id_col: str, short: str) -> DataFrame:
+    """A narrow step: no row per sequence and no shuffle; minima are taken before bits are cut."""
     kind = df.schema[id_col].dataType.simpleString()
-    make = getattr(fingerprint, family)
+    kernel = _KERNELS[family]
     mask = np.uint64((1 << j) - 1)
 
+    def values(data: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+        return kernel(data, start, size, n)
+
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
-            for t in batch.column(1).to_pylist():
-                if not t or (len(t) < seq_len and short == "skip"):
-                    out.append(None)
-                    continue
-                least = None
-                last = max(len(t) - seq_len, 0)
-                for at in range(0, last + 1, 4096):  # bounded blocks; minima are taken before bits are cut
-                    some = make([t[i : i + seq_len].encode() for i in range(at, min(at + 4096, last + 1))], n).min(axis=1)
-                    least = some if least is None else np.minimum(least, some)
-                out.append((least & mask).view(np.int64).tolist())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.list_(pa.int64()))], [id_col, "sigs"])
+            for at in range(0, batch.num_rows, ROWS):
+                part = batch.slice(at, ROWS)
+                least, some = least_values(part.column(1).to_pylist(), n, seq_len, short, values)
+                flat = pa.array((least & mask).view(np.int64).ravel())
+                sigs = pa.ListArray.from_arrays(pa.array(np.arange(0, n * (len(some) + 1), n, dtype=np.int32)), flat, mask=pa.array(~some))
+                yield pa.RecordBatch.from_arrays([part.column(0), sigs], [id_col, "sigs"])
 
     return df.select(id_col, text).mapInArrow(f, f"{id_col} {kind}, sigs array<long>")
 
