@@ -6,6 +6,7 @@ Each entry of ``ENTRIES`` is name: (query(spark, sf_dir), DuckDB SQL or None).
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,7 +17,7 @@ from groupreview.functions.subject import normalise_subject
 from groupreview.operators import annotators, autodetect, baselines, concepts, grouping, measures, review, search, sigindex, signatures, threads
 from groupreview.plans import corpus
 from groupreview.plans.corpus import DUCK
-from groupreview.session import materialize, read_table
+from groupreview.session import materialize, read_table, spread
 
 Query = Callable[[SparkSession, str], DataFrame]
 ENTRIES: dict[str, tuple[Query, str | None]] = {}
@@ -67,9 +68,7 @@ _REVIEW = f"SELECT msg_id AS id, body AS text, n_segments, kind FROM ({corpus.re
 
 
 def docs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents spread over tasks: one file would be one task."""
-    df = read_table(spark, sf_dir, "documents")
-    return df.repartition(max(1, int(spark.conf.get("spark.sql.shuffle.partitions"))), "doc_id")
+    return spread(read_table(spark, sf_dir, "documents"))
 
 
 def doc_signatures(spark: SparkSession, sf_dir: str, **options) -> DataFrame:
@@ -105,9 +104,13 @@ ENTRIES["sig_vectors_native64"] = (_sig_family("native64"), None)
 ENTRIES["sig_vectors_affine64"] = (_sig_family("affine64"), None)
 
 
-@entry("sig_vectors_rabin64")
-def sig_vectors_rabin(spark, d):
-    return template_signatures(spark, d, family="rabin64", n=4).select("msg_id", F.array_join(F.col("sigs").cast("array<string>"), ",").alias("sigs"))
+ENTRIES["sig_vectors_rabin64"] = (_sig_family("rabin64"), None)
+
+
+@entry("near_duplicate_rabin64_50")
+def near_rabin(spark, d):
+    """Groups by the family of the published procedure, on whole documents."""
+    return grouping.greedy_cover_groups(materialize(doc_signatures(spark, d, family="rabin64", j=32), "sigs"), 5)
 
 
 def _near_groups(pct: int) -> None:
@@ -362,13 +365,37 @@ def exact_index(spark, d):
     return materialize(threads.build_segment_index(corpus.mail(spark, d), "exact"), "segments")
 
 
+#: Segment keys of the near form: distinct segments under the first leader of their cover.
+_NEAR = f"""gold AS ({_GOLD}), {sql_groups("SELECT min(msg_id * 1000 + idx) AS id, segment AS text FROM gold WHERE segment <> '' GROUP BY segment", 5, j=32)},
+led AS (SELECT id, min(leader_id) AS seg_key FROM members GROUP BY 1),
+seg AS (SELECT g.msg_id, g.idx, g.segment, led.seg_key FROM gold g JOIN src ON src.text = g.segment JOIN led ON led.id = src.id),
+root AS (SELECT msg_id, arg_max(seg_key, idx) AS seg_key FROM seg GROUP BY 1), th AS (SELECT min(msg_id) OVER (PARTITION BY seg_key) AS thread_id, msg_id FROM root)"""
+
+
 def near_index(spark, d):
     return materialize(threads.build_segment_index(materialize(corpus.mail(spark, d), "mail"), "near"), "segments")
 
 
 @entry("segment_index", f"WITH {_KEYS} SELECT msg_id, idx::INT AS idx, seg_key, idx = max(idx) OVER (PARTITION BY msg_id) AS is_root, count(*) OVER (PARTITION BY msg_id) AS n_segments FROM seg")
 def segment_index(spark, d):
-    return exact_index(spark, d)
+    return with_key(exact_index(spark, d))
+
+
+def with_key(index: DataFrame) -> DataFrame:
+    return index.withColumn("seg_key", F.col("seg_key.id") * 1000 + F.col("seg_key.idx"))
+
+
+@entry("segment_index_near", f"WITH RECURSIVE {_NEAR} SELECT msg_id, idx::INT AS idx, seg_key, idx = max(idx) OVER (PARTITION BY msg_id) AS is_root, count(*) OVER (PARTITION BY msg_id) AS n_segments FROM seg")
+def segment_index_near(spark, d):
+    return with_key(near_index(spark, d))
+
+
+@entry("segment_signatures", f"WITH gold AS ({_GOLD}), {sql_signatures('SELECT msg_id * 1000 + idx AS id, segment AS text FROM gold', j=32)} SELECT g.msg_id, g.idx::INT AS idx, array_to_string(sigs, ',') AS sigs FROM gold g JOIN sg ON sg.id = g.msg_id * 1000 + g.idx")
+def segment_signatures(spark, d):
+    rows = segmenting.mail_segments(corpus.mail(spark, d)).select(F.struct("msg_id", "idx").alias("seg_id"), "segment").filter("segment <> ''")
+    sigs = signatures.compute_signatures(rows, "segment", j=32, id_col="seg_id")
+    return sigs.select("seg_id.msg_id", "seg_id.idx", F.array_join(F.col("sigs").cast("array<string>"), ",").alias("sigs"))
+
 
 
 @entry("thread_members_exact", f"WITH {_KEYS} SELECT thread_id, msg_id FROM th")
@@ -376,7 +403,7 @@ def thread_members_exact(spark, d):
     return threads.all_threads(exact_index(spark, d))
 
 
-@entry("thread_members")
+@entry("thread_members", f"WITH RECURSIVE {_NEAR} SELECT thread_id, msg_id FROM th")
 def thread_members(spark, d):
     return threads.all_threads(near_index(spark, d))
 
@@ -428,10 +455,50 @@ def thread_sizes(spark, d):
     return measures.avg_thread_size(threads.all_threads(exact_index(spark, d))).select("n_threads", F.round("over_threads", 6).alias("over_threads"), F.round("over_mails", 6).alias("over_mails"))
 
 
-@entry("thread_by_containment", f"""WITH RECURSIVE {_KEYS}, own AS (SELECT seg_key, min(msg_id) AS a FROM root GROUP BY 1), e AS (SELECT a, msg_id AS b FROM seg JOIN own USING (seg_key) UNION SELECT msg_id, a FROM seg JOIN own USING (seg_key)),
+def near_tree(spark, d):
+    index = near_index(spark, d)
+    return threads.thread_tree(index, materialize(threads.all_threads(index), "threads"))
+
+
+_LEVELS = """lev AS (SELECT thread_id, msg_id, 1::BIGINT AS l FROM tree WHERE parent_id IS NULL UNION ALL SELECT t.thread_id, t.msg_id, l + 1 FROM lev JOIN tree t ON t.parent_id = lev.msg_id)
+SELECT thread_id, count(*) AS thread_size, max(l)::INT AS height FROM lev GROUP BY 1"""
+ENTRIES["thread_tree_near"] = (near_tree, f"WITH RECURSIVE {_NEAR}, {_PAIRS}, {_TREE} SELECT * FROM tree")
+ENTRIES["thread_stats_near"] = (lambda spark, d: threads.thread_stats(near_tree(spark, d)), f"WITH RECURSIVE {_NEAR}, {_PAIRS}, {_TREE}, {_LEVELS}")
+
+
+@entry("containment_pairs_near", f"WITH RECURSIVE {_NEAR}, {_PAIRS} SELECT * FROM pairs")
+def containment_near_query(spark, d):
+    index = near_index(spark, d)
+    return threads.containment_pairs(index, threads.all_threads(index))
+
+
+@entry("thread_profile", f"""WITH {_KEYS}, who AS (SELECT conv_id * 100 + turn AS msg_id, CASE WHEN coalesce(role, '') = 'assistant' THEN 'desk' ELSE 'user' || conv_id::VARCHAR END AS sender FROM conversations WHERE turn >= 0)
+SELECT thread_id, count(*) AS thread_size, count(DISTINCT sender) AS participants, max(msg_id) - min(msg_id) AS span_minutes FROM th JOIN who USING (msg_id) GROUP BY 1""")
+def thread_profile_query(spark, d):
+    """Mails are sent a minute apart in the order of their ids."""
+    mail = materialize(corpus.mail(spark, d).withColumn("sent_at", F.timestamp_seconds(F.lit(1_704_067_200) + 60 * F.col("msg_id"))), "mail")
+    found = threads.all_threads(materialize(threads.build_segment_index(mail, "exact"), "segments"))
+    return threads.thread_profile(found, mail).select("thread_id", "thread_size", "participants", "span_minutes")
+
+
+#: Containment over the whole collection, each mail under its parent up to the top.
+_FOREST = """sets AS (SELECT DISTINCT msg_id, seg_key FROM seg), sz AS (SELECT msg_id, count(*) AS n FROM sets GROUP BY 1),
+pairs AS (SELECT x.msg_id AS big, y.msg_id AS small, a.n AS big_n, b.n AS small_n FROM sets x JOIN sets y ON y.seg_key = x.seg_key AND x.msg_id <> y.msg_id
+  JOIN sz a ON a.msg_id = x.msg_id JOIN sz b ON b.msg_id = y.msg_id GROUP BY ALL HAVING count(*) = b.n),
+up AS (SELECT big AS msg_id, arg_max(small, small_n * 1000000000 - small) AS contained FROM pairs WHERE small_n < big_n GROUP BY 1),
+same AS (SELECT big AS msg_id, min(small) AS duplicate_of FROM pairs WHERE small_n = big_n AND small < big GROUP BY 1),
+node AS (SELECT msg_id, coalesce(duplicate_of, contained) AS parent_id FROM sz LEFT JOIN up USING (msg_id) LEFT JOIN same USING (msg_id)),
+top AS (SELECT msg_id, msg_id AS leader_id FROM node WHERE parent_id IS NULL UNION ALL SELECT n.msg_id, top.leader_id FROM top JOIN node n ON n.parent_id = top.msg_id) SELECT * FROM top"""
+
+
+ENTRIES["thread_by_containment"] = (lambda spark, d: threads.thread_by_containment(exact_index(spark, d)), f"WITH RECURSIVE {_KEYS}, {_FOREST}")
+ENTRIES["thread_by_containment_near"] = (lambda spark, d: threads.thread_by_containment(near_index(spark, d)), f"WITH RECURSIVE {_NEAR}, {_FOREST}")
+
+
+@entry("threads_sharing_a_root", f"""WITH RECURSIVE {_KEYS}, own AS (SELECT seg_key, min(msg_id) AS a FROM root GROUP BY 1), e AS (SELECT a, msg_id AS b FROM seg JOIN own USING (seg_key) UNION SELECT msg_id, a FROM seg JOIN own USING (seg_key)),
 reach AS (SELECT DISTINCT msg_id, msg_id AS r FROM seg UNION SELECT e.b, reach.r FROM reach JOIN e ON e.a = reach.msg_id) SELECT msg_id, min(r) AS leader_id FROM reach GROUP BY 1""")
-def thread_by_containment_query(spark, d):
-    return threads.thread_by_containment(exact_index(spark, d))
+def threads_sharing_a_root_query(spark, d):
+    return threads.threads_sharing_a_root(exact_index(spark, d))
 
 
 _SUBJECT = f"""mail AS ({corpus.mail_sql(DUCK)}), keyed AS (SELECT msg_id, trim(regexp_replace(regexp_replace(lower(subject), '^(?:\\s*(?:re|fw|fwd|aw|wg|sv|tr|rv|ref)\\s*(?:\\[[0-9]+\\])?\\s*:)+', ''), '[ \\t\\n\\r]+', ' ', 'g')) AS key FROM mail),
@@ -449,7 +516,7 @@ def subject_threads_query(spark, d):
 
 
 def _prf_sql(threads_cte: str, name: str, k: int) -> str:
-    return f"""WITH {threads_cte}, {_SEEDS.format(k=k)}, ans AS (SELECT query_id, t.msg_id FROM seeds JOIN {name} q ON q.msg_id = query_id JOIN {name} t ON t.thread_id = q.thread_id),
+    return f"""WITH RECURSIVE {threads_cte}, {_SEEDS.format(k=k)}, ans AS (SELECT query_id, t.msg_id FROM seeds JOIN {name} q ON q.msg_id = query_id JOIN {name} t ON t.thread_id = q.thread_id),
 gold2 AS (SELECT query_id, conv_id * 100 + turn AS msg_id FROM seeds JOIN conversations ON conv_id = query_id // 100),
 per AS (SELECT query_id, count(*) FILTER (a.msg_id IS NOT NULL AND g.msg_id IS NOT NULL) AS c, count(a.msg_id) AS n, count(g.msg_id) AS d FROM ans a FULL JOIN gold2 g USING (query_id, msg_id) GROUP BY 1),
 s AS (SELECT avg(c / n) AS p, avg(c / d) AS r, avg(2 * c / (n + d)) AS f FROM per) SELECT round(p, 6) AS precision, round(r, 6) AS recall, round(2 * p * r / (p + r), 6) AS f1, round(f, 6) AS mean_f1 FROM s"""
@@ -465,12 +532,49 @@ def score_threads(spark, d, found: DataFrame, k: int) -> DataFrame:
     return one.select(*(F.round(c, 6).alias(c) for c in one.columns))
 
 
+def thread_scores(spark, d, k: int) -> DataFrame:
+    """Every method against the known threads and against the pooled truth of near segments
+    and subjects, averaged over queries and over pooled counts."""
+    mail = materialize(corpus.mail(spark, d), "mail")
+    seeds = materialize(threads.hash_ranked_seeds(mail, k), "seeds")
+    of = seeds.join(mail.select(F.col("msg_id").alias("query_id"), "thread_key"), "query_id")
+    gold = materialize(mail.join(of, "thread_key").select("query_id", "msg_id"), "gold")
+    found = {"near": threads.all_threads(materialize(threads.build_segment_index(mail, "near"), "segments")), "exact": threads.all_threads(materialize(threads.build_segment_index(mail, "exact"), "segments")), "subject": threads.subject_threads(mail)}
+    answers = {name: materialize(threads.answers_for(materialize(t, "threads"), seeds), "answers") for name, t in found.items()}
+    pooled = measures.pooled_truth(answers["near"], answers["subject"], gold, ["query_id"], "msg_id")
+    rows = []
+    for name, answer in answers.items():
+        for truth, t in (("known", gold), ("pooled", pooled)):
+            scores = materialize(measures.precision_recall(answer, t, ["query_id"], "msg_id"), "scores")
+            for how in ("macro", "micro"):
+                one = measures.average(scores, how)
+                rows.append(one.select(F.lit(name).alias("method"), F.lit(truth).alias("truth"), F.lit(how).alias("average"), *(F.round(c, 6).alias(c) for c in one.columns)))
+    return reduce(DataFrame.unionByName, rows)
+
+
+def _scores_sql(k: int) -> str:
+    answer = lambda method, cte: f"SELECT '{method}' AS method, query_id, t.msg_id FROM seeds JOIN {cte} q ON q.msg_id = query_id JOIN {cte} t ON t.thread_id = q.thread_id"
+    exact = "SELECT min(msg_id) OVER (PARTITION BY k) AS thread_id, msg_id FROM (SELECT msg_id, arg_max(segment, idx) AS k FROM gold WHERE segment <> '' GROUP BY 1)"
+    return f"""WITH RECURSIVE {_NEAR}, {_SUBJECT}, eth AS ({exact}), {_SEEDS.format(k=k)}, ans AS ({answer('near', 'th')} UNION {answer('exact', 'eth')} UNION {answer('subject', 'sth')}),
+known AS (SELECT query_id, conv_id * 100 + turn AS msg_id FROM seeds JOIN conversations ON conv_id = query_id // 100),
+pooled AS (SELECT DISTINCT query_id, msg_id FROM ans JOIN known USING (query_id, msg_id) WHERE method <> 'exact'),
+truth AS (SELECT 'known' AS truth, * FROM known UNION ALL SELECT 'pooled' AS truth, * FROM pooled), method AS (SELECT DISTINCT method FROM ans),
+wanted AS (SELECT method, truth, query_id, msg_id FROM truth, method), given AS (SELECT method, truth, query_id, msg_id FROM ans, (SELECT DISTINCT truth FROM truth)),
+per AS (SELECT method, truth, query_id, count(*) FILTER (a.msg_id IS NOT NULL AND g.msg_id IS NOT NULL) AS c, count(a.msg_id) AS n, count(g.msg_id) AS d FROM given a FULL JOIN wanted g USING (method, truth, query_id, msg_id) GROUP BY ALL),
+s AS (SELECT method, truth, 'macro' AS average, avg(c / n) AS p, avg(c / d) AS r, avg(2 * c / (n + d)) AS f FROM per GROUP BY ALL
+  UNION ALL SELECT method, truth, 'micro', sum(c) / sum(n), sum(c) / sum(d), avg(2 * c / (n + d)) FROM per GROUP BY ALL)
+SELECT method, truth, average, round(p, 6) AS precision, round(r, 6) AS recall, round(2 * p * r / (p + r), 6) AS f1, round(f, 6) AS mean_f1 FROM s"""
+
+
 for _k in (50, 100):
     ENTRIES[f"thread_prf_exact_{_k}"] = ((lambda k: lambda spark, d: score_threads(spark, d, materialize(threads.all_threads(exact_index(spark, d)), "threads"), k))(_k), _prf_sql(_KEYS, "th", _k))
-    ENTRIES[f"thread_prf_near_{_k}"] = ((lambda k: lambda spark, d: score_threads(spark, d, materialize(threads.all_threads(near_index(spark, d)), "threads"), k))(_k), None)
+    ENTRIES[f"thread_prf_near_{_k}"] = ((lambda k: lambda spark, d: score_threads(spark, d, materialize(threads.all_threads(near_index(spark, d)), "threads"), k))(_k), _prf_sql(_NEAR, "th", _k))
     ENTRIES[f"thread_prf_subject_{_k}"] = ((lambda k: lambda spark, d: score_threads(spark, d, materialize(threads.subject_threads(corpus.mail(spark, d)), "threads"), k))(_k), _prf_sql(_SUBJECT, "sth", _k))
 
 
+    ENTRIES[f"thread_scores_{_k}"] = ((lambda k: lambda spark, d: thread_scores(spark, d, k))(_k), _scores_sql(_k))
+
+
 @entry("pooled_truth", f"""WITH {_KEYS}, {_SUBJECT}, {_SEEDS.format(k=50)}, ans AS (SELECT query_id, t.msg_id FROM seeds JOIN th q ON q.msg_id = query_id JOIN th t ON t.thread_id = q.thread_id
   UNION SELECT query_id, t.msg_id FROM seeds JOIN sth q ON q.msg_id = query_id JOIN sth t ON t.thread_id = q.thread_id) SELECT query_id, msg_id FROM ans WHERE msg_id // 100 = query_id // 100""")
 def pooled_truth_query(spark, d):
