@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -23,8 +26,33 @@ def shared_dir(spark: SparkSession) -> str:
     return at.rstrip("/")
 
 
+_made: ContextVar[list[str] | None] = ContextVar("made", default=None)
+
+
 def new_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/groupreview-{uuid.uuid4().hex}/{tag}"
+    folder = f"{shared_dir(spark)}/groupreview-{uuid.uuid4().hex}"
+    if (made := _made.get()) is not None:
+        made.append(folder)
+    return f"{folder}/{tag}"
+
+
+def drop_folder(spark: SparkSession, folder: str) -> None:
+    """Remove a folder of the shared storage; one that is gone is no error."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[list[str]]:
+    """Folders that are made inside go when it ends, but for those taken off the list.
+    Only for results that are written by then: a lazy one would still read them."""
+    token = _made.set([])
+    try:
+        yield _made.get()
+    finally:
+        for folder in _made.get():
+            drop_folder(spark, folder)
+        _made.reset(token)
 
 
 def materialize(df: DataFrame, tag: str) -> DataFrame:
@@ -44,3 +72,14 @@ def spread(scan: DataFrame) -> DataFrame:
     spark = scan.sparkSession
     cores = spark.sparkContext.defaultParallelism
     return scan if scan.rdd.getNumPartitions() >= cores else scan.repartition(max(cores, shuffle_partitions(spark)))
+
+
+def input_bytes(df: DataFrame) -> int | None:
+    """Bytes that the optimizer expects of df; None where it has no idea, as for local rows."""
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return size if size < 1 << 60 else None
+
+
+def partitions_for(df: DataFrame, bytes_each: int) -> int:
+    """Partitions of about so many bytes, at least the session's shuffle partitions."""
+    return max(shuffle_partitions(df.sparkSession), -(-(input_bytes(df) or 0) // bytes_each))
