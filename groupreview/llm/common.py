@@ -5,16 +5,16 @@ from __future__ import annotations
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
-from groupreview.session import materialize, new_path, read_table, shared_dir
+from groupreview.session import drop_folder, input_bytes, materialize, new_path, partitions_for, read_table, scratch, shared_dir, shuffle_partitions
 
-__all__ = ["BLANKS", "bound_batches", "materialize", "new_path", "read_table", "shared_dir", "words"]
+__all__ = ["BLANKS", "bound_batches", "drop_folder", "input_bytes", "materialize", "new_path", "partitions_for", "read_table", "scratch", "shared_dir", "shuffle_partitions", "words"]
 
 #: White space that ends a word, as a Java and RE2 character class body.
 BLANKS = r"\x20\x09-\x0D"
 
 
-#: Rows of a batch between Spark and Python; whole texts are long, and an executor holds
-#: a batch of each running task twice outside its heap.
+#: Rows of a batch between Spark and Python; an executor holds a batch of each running
+#: task twice outside its heap. Bytes are bounded by Spark itself (maxBytesPerBatch, 64 MB).
 BATCH_ROWS = 500
 
 

@@ -18,7 +18,11 @@ do the rest:
 3. A bitmap of what repeats goes back to the chunk, which marks and digests bytes.
 
 A passage in a third of all documents reaches a task once per chunk, and the text of
-documents is never shuffled: chunks lie in a bucketed table.
+documents is never shuffled: chunks lie in a bucketed table, and chunk numbers are chosen
+so that all chunks of a task fall into one bucket. Partitions and buckets grow with the
+input. An anchor with more than ``Limits.hot`` windows, such as a common separator line between
+different texts, is not sorted in one task: its windows are cut into single SPAN-byte
+strings, each an anchor of its own, which are dealt evenly.
 
 Defined cases: null texts are empty; a null doc_id counts as larger than all others;
 rows with equal doc_id do not repeat each other; matches never cross documents; an
@@ -30,6 +34,7 @@ from __future__ import annotations
 import hashlib
 import uuid
 from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -37,12 +42,26 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bound_batches, materialize, new_path
+from .common import bound_batches, materialize, new_path, partitions_for
 from .textarrays import mix, powers, release
 
 SPAN, ANCHOR = 50, 24
-#: Bytes of text in a chunk, of one hashing block, and of one suffix sort.
-CHUNK, BLOCK, SORT = 1 << 20, 1 << 18, 1 << 18
+
+
+@dataclass(frozen=True)
+class Limits:
+    """How much a task holds at a time; results do not depend on it."""
+
+    chunk: int = 1 << 20  # bytes of text in a chunk
+    chunk_rows: int = 20_000  # documents in a chunk
+    block: int = 1 << 18  # bytes hashed at a time
+    sort: int = 1 << 18  # bytes of one suffix sort, but for an anchor's windows
+    hot: int = 50_000  # windows of an anchor that are sorted in one task
+
+
+#: Bytes of input for a bucket of the chunk table, for a task and for a group of windows.
+BUCKET_BYTES, TASK_BYTES, GROUP_BYTES = 256 << 20, 16 << 20, 4 << 20
+_NUMBERS = 40
 _POSITION = 28
 _LAST = (1 << 63) - 1
 
@@ -103,43 +122,68 @@ def prefix_groups(text: np.ndarray, starts: np.ndarray, span: int = SPAN) -> tup
 # ---- chunks and anchors -------------------------------------------------------------
 
 
-def _chunk_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    part, seq = TaskContext.get().partitionId(), 0
-    ids: list[int] = []
-    texts: list[bytes] = []
-    others: list[list] = []
-    size = 0
+def bucket_hash(x: np.ndarray) -> np.ndarray:
+    """Spark's bucket hash (32-bit Murmur3 with seed 42) of longs."""
+    word = lambda v: v.astype(np.uint32)
+    turn = lambda v, r: (v << np.uint32(r)) | (v >> np.uint32(32 - r))
+    h = np.full(len(x), 42, np.uint32)
+    for part in (word(x & np.uint64(0xFFFFFFFF)), word(x >> np.uint64(32))):
+        h ^= turn(part * np.uint32(0xCC9E2D51), 15) * np.uint32(0x1B873593)
+        h = turn(h, 13) * np.uint32(5) + np.uint32(0xE6546B64)
+    h ^= np.uint32(8)
+    for shift, by in ((16, 0x85EBCA6B), (13, 0xC2B2AE35)):
+        h = (h ^ (h >> np.uint32(shift))) * np.uint32(by)
+    return (h ^ (h >> np.uint32(16))).view(np.int32).astype(np.int64)
+
+
+def _chunk_numbers(part: int, buckets: int) -> Iterator[int]:
+    """Different longs of a partition that all fall into one of the buckets."""
+    step = 1 << 12
+    for at in range(0, 1 << _NUMBERS, step):
+        x = np.arange(at, at + step, dtype=np.uint64) | np.uint64(part << _NUMBERS)
+        yield from x[bucket_hash(x) % buckets == part % buckets].tolist()
 
-    def out(schema: pa.Schema) -> pa.RecordBatch:
-        kept = [pa.array([list(c)], pa.list_(x.type)) for c, x in zip(zip(*others), list(schema)[2:])]
-        return pa.RecordBatch.from_arrays(
-            [pa.array([(part << 32) | seq], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(t) for t in texts]], pa.list_(pa.int64())),
-             pa.array([[hashlib.blake2b(t, digest_size=16).digest() for t in texts]], pa.list_(pa.binary())), pa.array([b"".join(texts)], pa.binary()), *kept],
-            ["chunk", "ids", "sizes", "digests", "body", *schema.names[2:]])
-
-    for batch in batches:
-        for i, t, *other in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), *(c.to_pylist() for c in batch.columns[2:])):
-            t = t or b""
-            if ids and size + len(t) > CHUNK:
-                yield out(batch.schema)
-                ids, texts, others, size, seq = [], [], [], 0, seq + 1
-            ids.append(_LAST if i is None else i)
-            texts.append(t)
-            others.append(other)
-            size += len(t)
-    if ids:
-        yield out(batch.schema)
-
-
-def chunk_table(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
-    """Documents packed into chunks of about CHUNK bytes, bucketed by chunk; the columns
+
+def _chunk_batches(buckets: int, limits: Limits) -> Callable:
+    def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        numbers = _chunk_numbers(TaskContext.get().partitionId(), buckets)
+        ids: list[int] = []
+        texts: list[bytes] = []
+        others: list[list] = []
+        size = 0
+
+        def out(schema: pa.Schema) -> pa.RecordBatch:
+            kept = [pa.array([list(c)], pa.list_(x.type)) for c, x in zip(zip(*others), list(schema)[2:])]
+            return pa.RecordBatch.from_arrays(
+                [pa.array([next(numbers)], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([[len(t) for t in texts]], pa.list_(pa.int64())),
+                 pa.array([[hashlib.blake2b(t, digest_size=16).digest() for t in texts]], pa.list_(pa.binary())), pa.array([b"".join(texts)], pa.binary()), *kept],
+                ["chunk", "ids", "sizes", "digests", "body", *schema.names[2:]])
+
+        for batch in batches:
+            for i, t, *other in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), *(c.to_pylist() for c in batch.columns[2:])):
+                t = t or b""
+                if ids and (size + len(t) > limits.chunk or len(ids) >= limits.chunk_rows):
+                    yield out(batch.schema)
+                    ids, texts, others, size = [], [], [], 0
+                ids.append(_LAST if i is None else i)
+                texts.append(t)
+                others.append(other)
+                size += len(t)
+        if ids:
+            yield out(batch.schema)
+
+    return f
+
+
+def chunk_table(docs: DataFrame, keep: tuple[str, ...] = (), limits: Limits = Limits()) -> DataFrame:
+    """Documents packed into chunks, bucketed by chunk; the columns
     ``keep`` go along as arrays named keep_<column>."""
     spark = docs.sparkSession
     given = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *(F.col(c).alias(f"keep_{c}") for c in keep))
     more = "".join(f", {x.name} array<{x.dataType.simpleString()}>" for x in given.schema[2:])
-    chunks = given.mapInArrow(_chunk_batches, "chunk long, ids array<long>, sizes array<long>, digests array<binary>, body binary" + more)
+    buckets = partitions_for(docs, BUCKET_BYTES)
+    chunks = given.mapInArrow(_chunk_batches(buckets, limits), "chunk long, ids array<long>, sizes array<long>, digests array<binary>, body binary" + more)
     name = f"groupreview_chunks_{uuid.uuid4().hex}"
-    buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     chunks.write.bucketBy(buckets, "chunk").option("path", new_path(spark, "chunks")).format("parquet").saveAsTable(name)
     return spark.table(name)
 
@@ -152,7 +196,7 @@ def find_copies(chunks: DataFrame) -> DataFrame:
     return each.join(first, "digest").filter("id > first").groupBy("chunk").agg(F.collect_list("at").alias("copies"))
 
 
-def anchor_runs(body: bytes, sizes: np.ndarray, copies: list[int] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def anchor_runs(body: bytes, sizes: np.ndarray, copies: list[int] | None = None, block: int = Limits.block) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(start, stop, anchor hash) of maximal runs of SPAN-byte strings with one anchor,
     outside the documents at the places ``copies``."""
     data = np.frombuffer(body, np.uint8)
@@ -163,11 +207,11 @@ def anchor_runs(body: bytes, sizes: np.ndarray, copies: list[int] | None = None)
     for k in copies or []:
         valid[ends[k] - sizes[k] : ends[k]] = False
     width = SPAN - ANCHOR + 1
-    up, down = powers(BLOCK + 2 * SPAN)
+    up, down = powers(block + 2 * SPAN)
     low = np.uint64((1 << _POSITION) - 1)
     found = []
-    for at in range(0, max(len(data) - SPAN + 1, 0), BLOCK):
-        piece = data[at : at + BLOCK + SPAN - 1]
+    for at in range(0, max(len(data) - SPAN + 1, 0), block):
+        piece = data[at : at + block + SPAN - 1]
         n = len(piece)
         sums = np.zeros(n + 1, np.uint64)
         np.cumsum((piece.astype(np.uint64) + np.uint64(1)) * up[:n], out=sums[1:])
@@ -217,50 +261,83 @@ def _rows(out: list[tuple], names: list[str]) -> pa.RecordBatch:
 _SENT = ["bucket", "chunk", "payload"]
 
 
-def _send_anchors(buckets: int) -> Callable:
+def _send_anchors(buckets: int, limits: Limits) -> Callable:
+    """The distinct anchors of a chunk, and how many runs have each (two bytes)."""
+
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for chunk, sizes, body, copies in _each(batch, "chunk", "sizes", "body", "copies"):
-                u = np.unique(anchor_runs(body, np.array(sizes, np.int64), copies)[2])
-                yield _rows([(b, chunk, u[a:z].tobytes()) for b, a, z in _slices(u, buckets)], _SENT)
+                u, many = np.unique(anchor_runs(body, np.array(sizes, np.int64), copies, limits.block)[2], return_counts=True)
+                many = np.minimum(many, 0xFFFF).astype(np.uint16)
+                yield _rows([(b, chunk, u[a:z].tobytes() + many[a:z].tobytes()) for b, a, z in _slices(u, buckets)], _SENT)
 
     return f
 
 
-def _find_repeated(table: pa.Table) -> pa.Table:
-    parts = [np.frombuffer(x, np.uint64) for x in table["payload"].to_pylist()]
-    every = np.sort(np.concatenate(parts))
-    repeated = np.unique(every[1:][every[1:] == every[:-1]])
-    out = []
-    for bucket, chunk, u in zip(table["bucket"].to_pylist(), table["chunk"].to_pylist(), parts):
-        hit = np.isin(u, repeated, assume_unique=True)
-        if hit.any():
-            out.append((bucket, chunk, np.packbits(hit).tobytes()))
-    return pa.Table.from_batches([_rows(out, _SENT)])
+def _find_repeated(limits: Limits) -> Callable:
+    """Two bitmaps over the anchors each chunk sent: elsewhere too, and hot."""
+
+    def f(table: pa.Table) -> pa.Table:
+        sent = table["payload"].to_pylist()
+        parts = [np.frombuffer(x, np.uint64, len(x) // 10) for x in sent]
+        many = np.concatenate([np.frombuffer(x, np.uint16, offset=len(x) // 10 * 8) for x in sent])
+        every, which, chunks = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
+        hot = np.bincount(which, many) > limits.hot
+        flags = np.array([chunks > 1, hot])[:, which]
+        out, at = [], 0
+        for bucket, chunk, u in zip(table["bucket"].to_pylist(), table["chunk"].to_pylist(), parts):
+            both = flags[:, at : at + len(u)]
+            at += len(u)
+            if both.any():
+                out.append((bucket, chunk, np.packbits(both, axis=1).tobytes()))
+        return pa.Table.from_batches([_rows(out, _SENT)])
+
+    return f
 
 
 # ---- windows -------------------------------------------------------------------------
 
 
+def _spread(at: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """at[k], at[k] + 1, ... (many[k] of them) for each k."""
+    own = np.cumsum(many) - many
+    return np.arange(int(many.sum())) + np.repeat(at - own, many)
+
+
+def string_hashes(body: bytes, starts: np.ndarray) -> np.ndarray:
+    """64-bit hashes of the SPAN-byte strings at starts. Strings of equal hash are still
+    compared byte by byte."""
+    data, out = np.frombuffer(body, np.uint8), np.zeros(len(starts), np.uint64)
+    for k in range(SPAN if len(starts) else 0):
+        out = out * np.uint64(0xD6E8FEB86659FD93) + data[starts + k]
+    return mix(out)
+
+
 class Windows:
     """The distinct windows of a chunk whose anchors repeat, by bucket and anchor."""
 
-    def __init__(self, ids: list[int], sizes: list[int], body: bytes, copies: list[int] | None, bits: list | None, buckets: int):
+    def __init__(self, ids: list[int], sizes: list[int], body: bytes, copies: list[int] | None, bits: list | None, buckets: int, limits: Limits):
         ids, sizes = np.array(ids, np.int64), np.array(sizes, np.int64)
-        start, stop, anchor = anchor_runs(body, sizes, copies)
+        start, stop, anchor = anchor_runs(body, sizes, copies, limits.block)
         doc = np.searchsorted(np.cumsum(sizes), start, side="right")
         u, which = np.unique(anchor, return_inverse=True)
-        repeated = np.zeros(len(u), bool)
+        repeated, hot = np.zeros(len(u), bool), np.zeros(len(u), bool)
         got = {x["bucket"]: x["payload"] for x in bits or []}
         for b, a, z in _slices(u, buckets):
             if b in got:
-                repeated[a:z] = np.unpackbits(np.frombuffer(got[b], np.uint8), count=z - a)
+                both = np.unpackbits(np.frombuffer(got[b], np.uint8).reshape(2, -1), axis=1, count=z - a)
+                repeated[a:z], hot[a:z] = both
         first = np.full(len(u), len(ids), np.int64)
         last = np.full(len(u), -1, np.int64)
         np.minimum.at(first, which, doc)
         np.maximum.at(last, which, doc)
-        use = np.flatnonzero((repeated | (first < last))[which])  # elsewhere, or in two documents here
-        use = use[np.argsort(anchor[use], kind="stable")]
+        use = (repeated | (first < last))[which]  # elsewhere, or in two documents here
+        whole, cut = use & ~hot[which], use & hot[which]
+        many = (stop - start)[cut]
+        single = _spread(start[cut], many)  # hot anchors give way to whole strings
+        start, stop = np.concatenate([start[whole], single]), np.concatenate([stop[whole], single + 1])
+        doc, anchor = np.concatenate([doc[whole], np.repeat(doc[cut], many)]), np.concatenate([anchor[whole], string_hashes(body, single)])
+        use = np.argsort(anchor, kind="stable")
         self.start, self.stop, self.owner = start[use], stop[use], ids[doc[use]]
         self.window = np.empty(len(use), np.int64)
         seen: dict[bytes, int] = {}
@@ -287,23 +364,17 @@ def _unpack(data: bytes) -> tuple[list[bytes], np.ndarray, np.ndarray]:
     return [data[a:b] for a, b in zip(at, at[1:])], least, anchor
 
 
-def _send_windows(buckets: int) -> Callable:
+def _send_windows(buckets: int, limits: Limits) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for chunk, ids, sizes, body, copies, bits in _each(batch, "chunk", "ids", "sizes", "body", "copies", "bits"):
-                w = Windows(ids, sizes, body, copies, bits, buckets)
+                w = Windows(ids, sizes, body, copies, bits, buckets, limits)
                 yield _rows([(b, chunk, _pack(w.texts[a:z], w.least[a:z], w.anchor[a:z])) for b, a, z in w.slices], _SENT)
 
     return f
 
 
-def _spread(at: np.ndarray, many: np.ndarray) -> np.ndarray:
-    """at[k], at[k] + 1, ... (many[k] of them) for each k."""
-    own = np.cumsum(many) - many
-    return np.arange(int(many.sum())) + np.repeat(at - own, many)
-
-
-def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray, most: int = Limits.sort) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The smallest owner of every SPAN-byte string of distinct windows, one window after
     the other; where each window's strings begin, and how many they are."""
     lengths = np.array([len(t) for t in texts], np.int64)
@@ -332,7 +403,7 @@ def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray) -> t
 
     for x, z in zip(cut[use].tolist(), stop[use].tolist()):
         more = int(bytes_of[z] - bytes_of[x])
-        if block and size + more > SORT:
+        if block and size + more > most:
             sort()
             block, size = [], 0
         block.append(order[x:z])
@@ -342,28 +413,31 @@ def least_owners(texts: list[bytes], least: np.ndarray, anchor: np.ndarray) -> t
     return out, begin, many
 
 
-def _find_owners(table: pa.Table) -> pa.Table:
-    release()
-    sent = [_unpack(x) for x in table["payload"].to_pylist()]
-    number: dict[bytes, int] = {}
-    named = [np.array([number.setdefault(t, len(number)) for t in texts], np.int64) for texts, _, _ in sent]
-    least = np.full(len(number), _LAST, np.int64)
-    anchor = np.zeros(len(number), np.uint64)
-    for k, (_, d, h) in zip(named, sent):
-        np.minimum.at(least, k, d)
-        anchor[k] = h
-    owners, begin, many = least_owners(list(number), least, anchor)
-    out = []
-    for bucket, chunk, k, (_, d, _) in zip(table["bucket"].to_pylist(), table["chunk"].to_pylist(), named, sent):
-        flags = owners[_spread(begin[k], many[k])] < np.repeat(d, many[k])
-        if flags.any():
-            out.append((bucket, chunk, np.packbits(flags).tobytes()))
-    return pa.Table.from_batches([_rows(out, _SENT)])
-
-
-def _removed(ids: list[int], sizes: list[int], body: bytes, copies: list[int] | None, bits: list | None, found: list | None, buckets: int) -> np.ndarray:
+def _find_owners(limits: Limits) -> Callable:
+    def f(table: pa.Table) -> pa.Table:
+        release()
+        sent = [_unpack(x) for x in table["payload"].to_pylist()]
+        number: dict[bytes, int] = {}
+        named = [np.array([number.setdefault(t, len(number)) for t in texts], np.int64) for texts, _, _ in sent]
+        least = np.full(len(number), _LAST, np.int64)
+        anchor = np.zeros(len(number), np.uint64)
+        for k, (_, d, h) in zip(named, sent):
+            np.minimum.at(least, k, d)
+            anchor[k] = h
+        owners, begin, many = least_owners(list(number), least, anchor, limits.sort)
+        out = []
+        for bucket, chunk, k, (_, d, _) in zip(table["bucket"].to_pylist(), table["chunk"].to_pylist(), named, sent):
+            flags = owners[_spread(begin[k], many[k])] < np.repeat(d, many[k])
+            if flags.any():
+                out.append((bucket, chunk, np.packbits(flags).tobytes()))
+        return pa.Table.from_batches([_rows(out, _SENT)])
+
+    return f
+
+
+def _removed(ids: list[int], sizes: list[int], body: bytes, copies: list[int] | None, bits: list | None, found: list | None, buckets: int, limits: Limits) -> np.ndarray:
     """Which bytes of a chunk go."""
-    w = Windows(ids, sizes, body, copies, bits, buckets)
+    w = Windows(ids, sizes, body, copies, bits, buckets, limits)
     got = {x["bucket"]: x["payload"] for x in found or []}
     many = np.array([len(t) - SPAN + 1 for t in w.texts], np.int64)
     flags = np.zeros(int(many.sum()), bool)
@@ -383,11 +457,11 @@ def _removed(ids: list[int], sizes: list[int], body: bytes, copies: list[int] |
     return out
 
 
-def _apply(buckets: int, texts: bool, keep: tuple[str, ...]) -> Callable:
+def _apply(buckets: int, texts: bool, keep: tuple[str, ...], limits: Limits) -> Callable:
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for k, (ids, sizes, body, copies, bits, found) in enumerate(_each(batch, "ids", "sizes", "body", "copies", "bits", "found")):
-                gone = _removed(ids, sizes, body, copies, bits, found, buckets)
+                gone = _removed(ids, sizes, body, copies, bits, found, buckets, limits)
                 data, at = np.frombuffer(body, np.uint8), 0
                 removed, spans, kept = [], [], []
                 for n in sizes:
@@ -409,21 +483,21 @@ def _per_chunk(found: DataFrame, name: str) -> DataFrame:
     return found.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "payload")).alias(name))
 
 
-def remove_repeats(docs: DataFrame, texts: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
+def remove_repeats(docs: DataFrame, texts: bool = False, keep: tuple[str, ...] = (), limits: Limits = Limits()) -> DataFrame:
     """Per row: doc_id, n_bytes, n_removed, n_spans and kept_sha256, or with ``texts``
     kept_text (bytes of a character cut in two are dropped there), and the columns ``keep`` as keep_<column>."""
     bound_batches(docs.sparkSession)
-    chunks = chunk_table(docs, keep)
-    buckets = 4 * max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    chunks = chunk_table(docs, keep, limits)
+    tasks, buckets = partitions_for(docs, TASK_BYTES), 4 * partitions_for(docs, 4 * GROUP_BYTES)
     sent = "bucket int, chunk long, payload binary"
     copies = materialize(find_copies(chunks), "copies")
     single = chunks.join(copies.hint("shuffle_hash"), "chunk", "left")
-    anchors = single.select("chunk", "sizes", "body", "copies").mapInArrow(_send_anchors(buckets), sent)
-    repeated = materialize(anchors.groupBy("bucket").applyInArrow(_find_repeated, sent), "anchors")
+    anchors = single.select("chunk", "sizes", "body", "copies").mapInArrow(_send_anchors(buckets, limits), sent)
+    repeated = materialize(anchors.repartition(tasks, "bucket").groupBy("bucket").applyInArrow(_find_repeated(limits), sent), "anchors")
     flagged = single.join(_per_chunk(repeated, "bits").hint("shuffle_hash"), "chunk", "left")
-    windows = flagged.select("chunk", "ids", "sizes", "body", "copies", "bits").mapInArrow(_send_windows(buckets), sent)
-    owners = materialize(windows.groupBy("bucket").applyInArrow(_find_owners, sent), "owners")
+    windows = flagged.select("chunk", "ids", "sizes", "body", "copies", "bits").mapInArrow(_send_windows(buckets, limits), sent)
+    owners = materialize(windows.repartition(tasks, "bucket").groupBy("bucket").applyInArrow(_find_owners(limits), sent), "owners")
     marked = flagged.join(_per_chunk(owners, "found").hint("shuffle_hash"), "chunk", "left")
     more = "".join(f", keep_{c} {docs.schema[c].dataType.simpleString()}" for c in keep)
     return marked.select("ids", "sizes", "body", "copies", "bits", "found", *(f"keep_{c}" for c in keep)).mapInArrow(
-        _apply(buckets, texts, keep), f"doc_id long, n_bytes long, n_removed long, n_spans long, {'kept_text' if texts else 'kept_sha256'} string{more}")
+        _apply(buckets, texts, keep, limits), f"doc_id long, n_bytes long, n_removed long, n_spans long, {'kept_text' if texts else 'kept_sha256'} string{more}")

@@ -207,12 +207,44 @@ def brute_repeats(rows):
     return sorted(out)
 
 
+def cut(spark, rows, parts=3, limits=suffixes.Limits()):
+    got = suffixes.remove_repeats(documents(spark, rows).repartition(parts), limits=limits).collect()
+    return sorted((-1 if r.doc_id is None else r.doc_id, *r[1:]) for r in got)
+
+
+SMALL = suffixes.Limits(chunk=700, chunk_rows=4, block=300, sort=200)
+ALL_HOT = suffixes.Limits(chunk=700, block=1 << 12, hot=0)
+
+
 @pytest.mark.parametrize("rows", [odd_rows(), near_copies(60)], ids=["odd", "near"])
-def test_suffixes_match_brute_force(spark, empty, rows, monkeypatch):
-    for parts in (1, 5):
-        got = suffixes.remove_repeats(documents(spark, rows).repartition(parts)).collect()
-        assert sorted((-1 if r.doc_id is None else r.doc_id, *r[1:]) for r in got) == brute_repeats(rows)
+@pytest.mark.parametrize("limits", [suffixes.Limits(), SMALL, ALL_HOT], ids=["whole", "small", "hot"])
+def test_suffixes_match_brute_force(spark, rows, limits):
+    assert cut(spark, rows, 5, limits) == brute_repeats(rows)
+
+
+def test_suffixes_of_nothing(spark, empty):
     assert suffixes.remove_repeats(empty).count() == 0
+    rows = [(i, "", "en", "a") for i in range(3000)] + [(5000, None, "en", "a")]
+    assert cut(spark, rows, 2, suffixes.Limits(chunk_rows=100)) == brute_repeats(rows)
+
+
+def test_hot_separator(spark):
+    """One separator between different texts in every document: one anchor with all windows."""
+    r = random.Random(9)
+    side = lambda: "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(26))
+    rows = [(i, side() + "=" * 24 + side(), "en", "a") for i in range(4000)]
+    rows += [(10_000 + i, side() + rows[i][1][20:], "en", "a") for i in range(0, 4000, 10)]
+    want = brute_repeats(rows)
+    assert sum(x[2] > 0 for x in want) == 400
+    assert cut(spark, rows, 4, suffixes.Limits(hot=500)) == want == cut(spark, rows, 4)
+
+
+def test_chunks_of_a_task_share_a_bucket(spark):
+    found = [next(suffixes._chunk_numbers(p, 37)) for p in range(50)] + [c for _, c in zip(range(9), suffixes._chunk_numbers(60, 7))]
+    assert len(set(found)) == 59
+    x = np.array([0, 1, 7 << 40, (5 << 40) + 123456789], np.uint64)
+    spark_says = spark.createDataFrame([(int(v),) for v in x], "c long").select(F.hash("c").alias("h")).collect()
+    assert suffixes.bucket_hash(x).tolist() == [r.h for r in spark_says]
 
 
 def test_cover_ranks_sort_suffixes():
