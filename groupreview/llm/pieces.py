@@ -36,6 +36,8 @@ MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
 #: Words whose ids a task keeps, and the longest of them.
 CACHE, CACHED_CHARS = 200_000, 48
+#: Characters of a text that enter the stream at a time.
+PART = 1 << 12
 
 
 @dataclass
@@ -48,6 +50,19 @@ class Vocabulary:
     longest: int
     spelled: list[bytes]
     splits_at_space: bool = field(default=True)
+    _trie: dict | None = field(default=None, repr=False)
+
+    @property
+    def trie(self) -> dict:
+        """character: (children, cost or -1, id), made where it is used."""
+        if self._trie is None:
+            self._trie = {}
+            for text, known in sorted(self.costs.items()):  # beginnings come first
+                children = self._trie
+                for c in text[:-1]:
+                    children = children[c][0]
+                children[text[-1]] = ({}, *(known or (-1, -1)))
+        return self._trie
 
 
 def load_vocabulary(path: str = MODEL) -> Vocabulary:
@@ -81,127 +96,124 @@ def load_vocabulary(path: str = MODEL) -> Vocabulary:
     return Vocabulary(costs, byte_ids, worst + 10_000_000, max(len(t) for t, _, _ in plain), spelled, not inside)
 
 
-def encode_stream(vocab: Vocabulary, chunks: Iterable[str]) -> Iterator[list[int]]:
-    """Ids of the concatenated chunks, in runs that are final when yielded."""
-    costs, longest = vocab.costs, vocab.longest
-    text, at, reach = "", 0, 0
-    best: list = [0]
-    back: list = [(0, None)]
-
-    def path(to: int) -> list[int]:
-        out: list = []
-        while to:
-            start, got = back[to]
-            out.append(got if isinstance(got, list) else [got])
-            to = start
-        return [i for ids in reversed(out) for i in ids]
-
-    def common() -> int:
-        live = sorted(k for k in range(at, reach + 1) if best[k] is not None)
-        while len(live) > 1:
-            live = sorted({*live[:-1], back[live[-1]][0]})
-        return live[0]
+_FAR = 1 << 62
 
-    def step(ended: bool) -> Iterator[list[int]]:
-        nonlocal text, at, reach, best, back
-        while at < len(text) and (ended or len(text) - at >= longest):
-            done = at if at == reach else common() if at >= 4 * longest and at % longest == 0 else 0
-            if done:  # every surviving path passes here
-                yield path(done)
-                shift = best[done]
-                best = [None if b is None else b - shift for b in best[done:]]
-                back = [(s - done, i) if k else (0, None) for k, (s, i) in enumerate(back[done:])]
-                text, at, reach = text[done:], at - done, reach - done
-            here = best[at]
-            if here is not None:
-                single = False
-                for n in range(1, min(longest, len(text) - at) + 1):
-                    piece = text[at : at + n]
-                    if piece not in costs:
-                        break
-                    if (known := costs[piece]) is None:
-                        continue
-                    single |= n == 1
-                    to, cost = at + n, here + known[0]
-                    while reach < to:
-                        best.append(None)
-                        back.append((0, None))
-                        reach += 1
-                    if best[to] is None or cost < best[to]:
-                        best[to], back[to] = cost, (at, known[1])
-                if not single:
-                    raw = text[at].encode("utf-8", "surrogatepass")
-                    cost = here + vocab.byte_cost * len(raw)
-                    if reach == at:
-                        best.append(None)
-                        back.append((0, None))
-                        reach += 1
-                    if best[at + 1] is None or cost < best[at + 1]:
-                        best[at + 1], back[at + 1] = cost, (at, [vocab.byte_ids[b] for b in raw])
-            at += 1
 
-    for chunk in chunks:
-        text += chunk
-        yield from step(False)
-    yield from step(True)
-    if at:
-        yield path(at)
-
-
-def window_ids(vocab: Vocabulary, text: str) -> list[int]:
-    """Ids of a closed window: a text that all paths enter and leave at its ends."""
-    costs, longest, n = vocab.costs, vocab.longest, len(text)
-    best: list = [None] * (n + 1)
-    back = [0] * (n + 1)
-    got: list = [None] * (n + 1)
-    best[0] = 0
-    for i in range(n):
-        here, single = best[i], False
-        for j in range(i + 1, min(i + longest, n) + 1):
-            known = costs.get(text[i:j], 0)
-            if known is None:
+class Stream:
+    """Viterbi over text that arrives in parts. The window holds, from the last committed
+    boundary on, the cheapest cost of every boundary that a piece ends at, the boundary it
+    starts from and its id; pieces that may still grow keep ``longest`` characters open."""
+
+    __slots__ = ("vocab", "text", "at", "reach", "start", "best", "back", "got")
+
+    def __init__(self, vocab: Vocabulary):
+        self.vocab = vocab
+        self.text, self.at, self.reach, self.start = "", 0, 0, 0
+        self.best, self.back, self.got = [0], [0], [0]
+
+    def feed(self, part: str, ended: bool = False) -> list[int]:
+        """Ids that the part, or the end of the text, makes final."""
+        text = self.text = self.text + part if self.text else part
+        root, best, back, got = self.vocab.trie, self.best, self.back, self.got
+        at, reach, n, longest = self.at, self.reach, len(text), self.vocab.longest
+        new = n + 1 - len(best)
+        best += [_FAR] * new
+        back += [0] * new
+        got += [0] * new
+        out: list[int] = []
+        for at in range(at, n if ended else max(at, n - longest + 1)):
+            if at == reach:  # the only live boundary: all paths meet here
+                self._commit(at, out)
+            elif at - self.start >= 4 * longest and at % longest == 0 and (met := self._meeting(at, reach)) > self.start:
+                self._commit(met, out)
+            here = best[at]
+            if here == _FAR:
                 continue
-            if known == 0:
-                break
-            single |= j == i + 1
-            cost = here + known[0]
-            if best[j] is None or cost < best[j]:
-                best[j], back[j], got[j] = cost, i, known[1]
-        if not single:
-            raw = text[i].encode("utf-8", "surrogatepass")
-            cost = here + vocab.byte_cost * len(raw)
-            if best[i + 1] is None or cost < best[i + 1]:
-                best[i + 1], back[i + 1], got[i + 1] = cost, i, [vocab.byte_ids[b] for b in raw]
-    out: list[int] = []
-    at = n
-    while at:
-        ids = got[at]
-        if isinstance(ids, list):
-            out += ids[::-1]
+            children, k = root, at
+            single = False
+            while k < n and (node := children.get(text[k])):
+                k += 1
+                children, cost, got_id = node
+                if cost >= 0:
+                    if k == at + 1:
+                        single = True
+                    cost += here
+                    if k > reach:
+                        reach = k
+                    if cost < best[k]:
+                        best[k], back[k], got[k] = cost, at, got_id
+            if not single:
+                raw = text[at].encode("utf-8", "surrogatepass")
+                cost, k = here + self.vocab.byte_cost * len(raw), at + 1
+                if k > reach:
+                    reach = k
+                if cost < best[k]:
+                    best[k], back[k], got[k] = cost, at, [self.vocab.byte_ids[b] for b in raw]
         else:
-            out.append(ids)
-        at = back[at]
-    return out[::-1]
+            at = n if ended else max(self.at, n - longest + 1)
+        if ended:
+            self._commit(n, out)
+        self.at, self.reach = at, reach
+        self._trim()
+        return out
+
+    def _commit(self, to: int, out: list[int]) -> None:
+        path = []
+        k, start, back, got = to, self.start, self.back, self.got
+        while k > start:
+            ids = got[k]
+            if type(ids) is list:
+                path += ids[::-1]
+            else:
+                path.append(ids)
+            k = back[k]
+        out += path[::-1]
+        self.start = to
+
+    def _meeting(self, at: int, reach: int) -> int:
+        """The last boundary that all live paths pass."""
+        live = sorted(k for k in range(at, reach + 1) if self.best[k] < _FAR)
+        while len(live) > 1 and live[-1] > self.start:
+            live = sorted({*live[:-1], self.back[live[-1]]})
+        return live[0]
+
+    def _trim(self) -> None:
+        """Forget what lies before the last committed boundary."""
+        if cut := self.start:
+            shift = self.best[cut]
+            self.best = [b if b == _FAR else b - shift for b in self.best[cut:]]
+            self.back = [max(b - cut, 0) for b in self.back[cut:]]
+            self.got, self.text = self.got[cut:], self.text[cut:]
+            self.at, self.reach, self.start = self.at - cut, self.reach - cut, 0
+
+
+def encode_stream(vocab: Vocabulary, chunks: Iterable[str]) -> Iterator[list[int]]:
+    """Ids of the concatenated chunks, in runs that are final when yielded."""
+    stream = Stream(vocab)
+    for chunk in chunks:
+        for at in range(0, len(chunk), PART):
+            if run := stream.feed(chunk[at : at + PART]):
+                yield run
+    if run := stream.feed("", True):
+        yield run
 
 
 class Encoder:
-    """Ids of whole texts as int32 arrays. Where no piece goes on after a word into a
-    space, all paths meet before each space, so words are windows of their own,
-    encoded once and kept; very long words are streamed."""
+    """Ids of whole texts as int32 arrays, by the stream. Where no piece goes on after a
+    word into a space, all paths meet before each space, so the stream commits there and
+    what it gave for a short word is kept and used again."""
 
     def __init__(self, vocab: Vocabulary):
         self.vocab = vocab
         self.known: dict[str, bytes] = {}
 
-    def _ids(self, text: str) -> bytes:
-        return np.array([i for run in encode_stream(self.vocab, [text]) for i in run], np.int32).tobytes()
-
     def word(self, word: str) -> bytes:
+        """Ids from one committed boundary to the next."""
         ids = self.known.get(word)
         if ids is None:
             if len(word) > CACHED_CHARS:
-                return self._ids(" " + word)
-            ids = array("i", window_ids(self.vocab, " " + word)).tobytes()
+                return np.array([i for run in encode_stream(self.vocab, [" ", word]) for i in run], np.int32).tobytes()
+            ids = array("i", Stream(self.vocab).feed(" " + word, True)).tobytes()
             if len(self.known) >= CACHE:
                 self.known.clear()
             self.known[word] = ids
@@ -211,7 +223,7 @@ class Encoder:
         if not text:
             return np.empty(0, np.int32)
         if not self.vocab.splits_at_space:
-            return np.frombuffer(self._ids(" " + text), np.int32)
+            return np.array([i for run in encode_stream(self.vocab, [" ", text]) for i in run], np.int32)
         words = text.split(" ")
         if "" in words:  # runs of spaces belong to the word behind them
             words = [w[1:] for w in re.findall(" +[^ ]*", " " + text)]

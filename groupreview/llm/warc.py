@@ -4,10 +4,15 @@ Writing: each task writes gzip members, one record each, to archive files in the
 shared folder through its file system, and reports where each record lies. Of equal
 payloads one page carries the response; the others are revisit records that name it.
 
-Index: captures are sorted by reversed-host URL key, packed into compressed blocks in
-block files, and a sparse directory keeps the first key, file, offset and length of
-each block. A lookup binary-searches the directory, reads the byte range of one block,
-binary-searches its lines and reads the byte ranges of the records.
+Index: captures are sorted by reversed-host URL key and page, packed into compressed
+blocks in block files, and behind its blocks each file has a sparse directory with the
+last entry, offset and length of each block. What a searcher holds is one row per file.
+A lookup binary-searches the files, reads the byte range of one directory, binary-searches
+it for the block, reads the byte range of the block, binary-searches its lines and reads
+the byte range of the record. ``find_captures`` does so for any number of captures: they
+are sorted like the index, so a task reads each block it needs once.
+
+Equal payloads are payloads of equal SHA-1 and length.
 
 Defined cases: null payloads are empty; a null url has the key ``-`` and the target
 ``urn:page:<id>``; a null page_id is written as an empty id and comes back null; rows
@@ -23,7 +28,7 @@ import hashlib
 import json
 import re
 import zlib
-from bisect import bisect_left, bisect_right
+from bisect import bisect_left
 from collections.abc import Iterator
 from urllib.parse import quote, urlsplit
 
@@ -33,10 +38,15 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bound_batches, materialize, new_path
+from .common import bound_batches, materialize, new_path, partitions_for
 
 #: Lines of an index block, and bytes of an archive file.
 BLOCK_LINES, FILE_BYTES = 512, 256 << 20
+#: Repeated digests that are broadcast (some 60 bytes each), index files a searcher knows,
+#: and payload bytes of a batch of read records.
+BROADCAST_DIGESTS, MOST_FILES, BATCH_BYTES = 500_000, 1_000_000, 8 << 20
+#: Bytes of captures that one task sorts.
+TASK_BYTES = 64 << 20
 DATE = "2024-01-01T00:00:00Z"
 _ZIP = 31  # window bits of a gzip member
 
@@ -123,12 +133,20 @@ def _stem(kind: str) -> str:
 
 
 def with_roles(pages: DataFrame) -> DataFrame:
-    """page_id, url, payload and refers_to: null for the page of a payload with the largest id."""
+    """page_id, url, payload and refers_to: null for the page of a payload with the largest id.
+
+    Only digests are grouped. Payloads stay where they are while the digests that repeat
+    are few enough to broadcast; beyond that they are joined by digest, and a popular page
+    is split by the adaptive skew join."""
     raw = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.encode(F.coalesce(F.col("html"), F.lit("")), "UTF-8").alias("payload"))
     raw = raw.withColumns({"size": F.octet_length("payload"), "sha": F.unhex(F.sha1("payload"))})
-    last = raw.groupBy("sha", "size").agg(F.max("page_id").alias("last"))
-    joined = raw.join(last, ["sha", "size"])
-    return joined.select("page_id", "url", "payload", F.when(~F.col("page_id").eqNullSafe(F.col("last")), F.col("last")).alias("refers_to"))
+    last = raw.groupBy("sha", "size").agg(F.max("page_id").alias("last"), F.count("*").alias("many")).filter("many > 1").drop("many")
+    last = materialize(last, "repeated")
+    if last.count() <= BROADCAST_DIGESTS:
+        last = F.broadcast(last)
+    joined = raw.join(last, ["sha", "size"], "left")
+    named = F.col("last").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("last"))
+    return joined.select("page_id", "url", "payload", F.when(named, F.col("last")).alias("refers_to"))
 
 
 _CAPTURE = "key string, page_id long, file string, offset long, length long"
@@ -164,49 +182,73 @@ def _batch(rows: list[tuple], names: list[str], types: list[pa.DataType]) -> pa.
     return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], names)
 
 
-_BLOCK = "first_key string, last_key string, file string, offset long, length long, captures long"
+_FILE = "first_key string, last_key string, file string, offset long, length long, blocks long, captures long"
+
+
+def _order(key: str, page_id: int | None) -> tuple[str, int, int]:
+    return (key, 0, 0) if page_id is None else (key, 1, page_id)
 
 
 def write_index(captures: DataFrame, root: str) -> DataFrame:
-    """Sort captures by key into compressed blocks; returns the sparse directory."""
+    """Sort captures by key and page into compressed blocks with a directory per file; a row
+    per file says where its directory lies."""
 
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        files, out, name, at = _Files(root), None, "", 0
+        files, out, name, at, count = _Files(root), None, "", 0, 0
         lines: list[tuple] = []
+        sparse: list[tuple] = []  # last key and page, offset, length of each block
+        first = ""
 
-        def block() -> tuple:
-            nonlocal out, name, at, lines
+        def block() -> None:
+            nonlocal out, name, at, lines, first
             if out is None:
-                name = f"{_stem('index')}.cdx.gz"
+                name, first = f"{_stem('index')}.cdx.gz", lines[0][0]
                 out = files.create(name)
             member = _pack("".join(f"{k} {json.dumps(dict(zip(('id', 'file', 'offset', 'length'), x)))}\n" for k, *x in lines).encode())
-            row = (lines[0][0], lines[-1][0], name, at, len(member), len(lines))
+            sparse.append((*lines[-1][:2], at, len(member)))
             out.write(member)
             at, lines = at + len(member), []
-            return row
 
-        rows = []
         for batch in batches:
             for line in zip(*(c.to_pylist() for c in batch.columns)):
                 lines.append(line)
+                count += 1
                 if len(lines) >= BLOCK_LINES:
-                    rows.append(block())
+                    block()
         if lines:
-            rows.append(block())
+            block()
+        rows = []
         if out:
+            member = _pack(json.dumps(sparse).encode())
+            out.write(member)
             out.close()
-        yield _batch(rows, [x.split()[0] for x in _BLOCK.split(", ")], [pa.string()] * 3 + [pa.int64()] * 3)
+            rows.append((first, sparse[-1][0], name, at, len(member), len(sparse), count))
+        yield _batch(rows, [x.split()[0] for x in _FILE.split(", ")], [pa.string()] * 3 + [pa.int64()] * 4)
 
-    tie = F.xxhash64("file", "offset")  # equal keys may be a third of all rows: they spread over ranges
-    return captures.withColumn("tie", tie).repartitionByRange("key", "tie").sortWithinPartitions("key", "page_id", "file", "offset").drop("tie").mapInArrow(f, _BLOCK)
+    tie = F.xxhash64("file", "offset")  # one page may be a third of all rows: it spreads over ranges
+    parts = partitions_for(captures, TASK_BYTES)
+    return captures.withColumn("tie", tie).repartitionByRange(parts, "key", "page_id", "tie").sortWithinPartitions("key", "page_id", "file", "offset").drop("tie").mapInArrow(f, _FILE)
 
 
 def build(pages: DataFrame, root: str | None = None) -> tuple[str, DataFrame]:
-    """Archives and index of pages (page_id, url, html); returns root and directory."""
+    """Archives and index of pages (page_id, url, html); returns root and the index files."""
+    root, _, directory = _build(pages, root)
+    return root, directory
+
+
+def _build(pages: DataFrame, root: str | None = None) -> tuple[str, DataFrame, DataFrame]:
     bound_batches(pages.sparkSession)
     root = root or new_path(pages.sparkSession, "warc")
     captures = materialize(write_archives(with_roles(pages), root), "captures")
-    return root, materialize(write_index(captures, root), "directory")
+    return root, captures, materialize(write_index(captures, root), "directory")
+
+
+def top_directory(directory: DataFrame) -> list[dict]:
+    """The rows of the index files in key order: a row per task that wrote the index."""
+    rows = directory.orderBy("last_key", "first_key", "file").limit(MOST_FILES + 1).collect()
+    if len(rows) > MOST_FILES:
+        raise ValueError(f"more than {MOST_FILES} index files: write the index with fewer tasks")
+    return [r.asDict() for r in rows]
 
 
 def read_block(files: _Files, name: str, offset: int, length: int) -> list[tuple[str, dict]]:
@@ -214,16 +256,53 @@ def read_block(files: _Files, name: str, offset: int, length: int) -> list[tuple
     return [(k, json.loads(x)) for k, _, x in (line.partition(" ") for line in text.split("\n") if line)]
 
 
-def lookup(root: str, directory: list, url: str) -> list[dict]:
-    """Records of one URL. directory: its rows in key order (one row per block)."""
-    key, files, found = url_key(url), _Files(root), []
-    lasts = [d["last_key"] for d in directory]
-    for d in directory[bisect_left(lasts, key) : bisect_right([d["first_key"] for d in directory], key)]:
-        lines = read_block(files, d["file"], d["offset"], d["length"])
-        keys = [k for k, _ in lines]
-        for _, x in lines[bisect_left(keys, key) : bisect_right(keys, key)]:
-            found.append(parse_record(zlib.decompress(files.read(x["file"], x["offset"], x["length"]), _ZIP)))
-    files.close()
+class Index:
+    """Searches the index; the last directory and block read are kept."""
+
+    def __init__(self, root: str, top: list[dict]):
+        self.files, self.top = _Files(root), top
+        self.lasts = [d["last_key"] for d in top]
+        self._sparse: dict[str, list] = {}
+        self._block: tuple = (None, [], [])
+
+    def _directory(self, d: dict) -> list:
+        if d["file"] not in self._sparse:
+            if len(self._sparse) >= 16:
+                self._sparse.clear()
+            sparse = json.loads(zlib.decompress(self.files.read(d["file"], d["offset"], d["length"]), _ZIP))
+            self._sparse[d["file"]] = [(_order(k, i), at, n) for k, i, at, n in sparse]
+        return self._sparse[d["file"]]
+
+    def _lines(self, name: str, offset: int, length: int) -> tuple[list, list]:
+        if self._block[0] != (name, offset):
+            found = read_block(self.files, name, offset, length)
+            self._block = ((name, offset), [_order(k, x["id"]) for k, x in found], found)
+        return self._block[1:]
+
+    def places(self, low: tuple, high: tuple) -> Iterator[dict]:
+        """Captures whose order lies in low .. high."""
+        for d in self.top[bisect_left(self.lasts, low[0]) :]:
+            if d["first_key"] > high[0]:
+                return
+            sparse = self._directory(d)
+            for last, at, n in sparse[bisect_left(sparse, low, key=lambda x: x[0]) :]:
+                orders, found = self._lines(d["file"], at, n)
+                for k in range(bisect_left(orders, low), len(orders)):
+                    if orders[k] > high:
+                        break
+                    yield found[k][1]
+                if last > high:
+                    break
+
+    def record(self, place: dict) -> dict:
+        return parse_record(zlib.decompress(self.files.read(place["file"], place["offset"], place["length"]), _ZIP))
+
+
+def lookup(root: str, top: list[dict], url: str) -> list[dict]:
+    """Records of one URL. top: see top_directory."""
+    key, index = url_key(url), Index(root, top)
+    found = [index.record(x) for x in index.places((key, 0, 0), (key, 2, 0))]
+    index.files.close()
     return found
 
 
@@ -231,31 +310,74 @@ def _page(name: str) -> int | None:
     return int(x) if (x := name.removeprefix("<urn:page:").removesuffix(">")) else None
 
 
+def _row(r: dict, place: dict) -> tuple:
+    refers, sha = r.get("warc-refers-to"), r["warc-payload-digest"].removeprefix("sha1:")
+    if not refers and digest(r["payload"]) != sha:
+        raise ValueError(f"damaged payload of page {place['id']} in {place['file']}")
+    return _page(r["warc-record-id"]), r["warc-target-uri"], r["payload"], int(r["http-length"]), sha, r["warc-type"], _page(refers) if refers else None
+
+
+_READ = "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long"
+
+
+def _read_batches(rows: Iterator[tuple], payloads: bool = True) -> Iterator[pa.RecordBatch]:
+    """Batches of records of bounded bytes."""
+    names = [x.split()[0] for x in _READ.split(", ")]
+    types = [pa.int64(), pa.string(), pa.binary(), pa.int64(), pa.string(), pa.string(), pa.int64()]
+    out: list[tuple] = []
+    size = 0
+    for row in rows:
+        out.append(row if payloads else (*row[:2], None, *row[3:]))
+        size += 500 + (len(row[2]) if payloads else 0)
+        if size >= BATCH_BYTES:
+            yield _batch(out, names, types)
+            out, size = [], 0
+    yield _batch(out, names, types)
+
+
+def find_captures(root: str, directory: DataFrame, wanted: DataFrame, payloads: bool = True) -> DataFrame:
+    """Every capture of the pages named in wanted (key, page_id), found through the index;
+    without payloads they are read and checked but not returned."""
+    top = top_directory(directory)
+
+    def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        index = Index(root, top)
+
+        def rows() -> Iterator[tuple]:
+            for batch in batches:
+                for key, page_id in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                    at = _order(key, page_id)
+                    for place in index.places(at, at):
+                        yield _row(index.record(place), place)
+
+        yield from _read_batches(rows(), payloads)
+        index.files.close()
+
+    parts = partitions_for(wanted, TASK_BYTES)
+    ordered = wanted.select("key", "page_id").distinct().repartitionByRange(parts, "key", "page_id").sortWithinPartitions("key", "page_id")
+    return ordered.mapInArrow(f, _READ)
+
+
 def read_archives(root: str, directory: DataFrame) -> DataFrame:
-    """Every capture, by way of the index: its url, payload and the digest columns."""
+    """Every capture, index file by index file: its url, payload and the digest columns."""
 
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        files = _Files(root)
         for batch in batches:
-            for name, offset, length in zip(*(batch.column(c).to_pylist() for c in ("file", "offset", "length"))):
-                rows = []
-                for _, x in sorted(read_block(files, name, offset, length), key=lambda line: (line[1]["file"], line[1]["offset"])):
-                    r = parse_record(zlib.decompress(files.read(x["file"], x["offset"], x["length"]), _ZIP))
-                    refers = r.get("warc-refers-to")
-                    if not refers and digest(r["payload"]) != r["warc-payload-digest"].removeprefix("sha1:"):
-                        raise ValueError(f"damaged payload of page {x['id']} in {x['file']}")
-                    rows.append((_page(r["warc-record-id"]), r["warc-target-uri"], r["payload"], int(r["http-length"]), r["warc-payload-digest"].removeprefix("sha1:"), r["warc-type"], _page(refers) if refers else None))
-                yield _batch(rows, ["page_id", "url", "payload", "payload_bytes", "payload_digest", "record_type", "refers_to"], [pa.int64(), pa.string(), pa.binary(), pa.int64(), pa.string(), pa.string(), pa.int64()])
-        files.close()
-
-    schema = "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long"
-    spread = directory.repartition(max(1, int(directory.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
-    return spread.mapInArrow(f, schema)
+            for d in batch.to_pylist():
+                index = Index(root, [d])
+                yield from _read_batches(_row(index.record(x), x) for x in index.places(("", 0, 0), (d["last_key"], 2, 0)))
+                index.files.close()
+
+    spread = directory.repartition(partitions_for(directory, TASK_BYTES))
+    return spread.mapInArrow(f, _READ)
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
-    """Per page: page_id, payload_bytes, payload_digest, record_type, refers_to, as read back."""
-    return read_archives(*build(pages)).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    """Per page: page_id, payload_bytes, payload_digest, record_type, refers_to, each found
+    in the archives by its key."""
+    root, captures, directory = _build(pages)
+    found = find_captures(root, directory, captures, payloads=False)
+    return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 ORACLE = """

@@ -316,6 +316,19 @@ def test_streaming_viterbi_is_the_cheapest_path(vocab):
             assert [i for run in pieces.encode_stream(vocab, [" ", *t]) for i in run] == ids.tolist()
 
 
+def test_stream_window_is_bounded(vocab):
+    rng = random.Random(4)
+    text = "".join(rng.choice("theofandßé.,x") for _ in range(60_000))  # no space to commit at
+    stream, ids, widest = pieces.Stream(vocab), [], 0
+    for at in range(0, len(text), 50):
+        ids += stream.feed(text[at : at + 50])
+        widest = max(widest, len(stream.text))
+    ids += stream.feed("", True)
+    assert widest < 50 + 8 * vocab.longest
+    assert pieces.Decoder(vocab.spelled).bytes.size and b"".join(vocab.spelled[i] for i in ids).decode() == text
+    assert ids[:200] == cheapest(vocab, text[:2000])[:200]
+
+
 def test_pieces_round_trip(spark, odd, empty):
     rows = pieces.encode_documents(odd)
     assert not rows.filter("not round_trip").count() and rows.count() == len(odd_rows())
@@ -402,13 +415,36 @@ def test_warc_round_trip_and_lookup(spark):
         assert bytes(got[i].payload) == text.encode() and got[i].record_type == "response" and got[i].payload_bytes == len(text.encode()) and got[i].payload_digest == warc.digest(text.encode())
     assert got[2].record_type == "revisit" and got[2].refers_to == 3 and got[2].payload_bytes == 4
     assert got[4].record_type == "revisit" and got[4].refers_to == 5
-    found = warc.lookup(root, sorted(directory.collect(), key=lambda d: d["first_key"]), "http://a.example.com/")
+    top = warc.top_directory(directory)
+    found = warc.lookup(root, top, "http://a.example.com/")
     assert sorted(x["warc-record-id"] for x in found) == ["<urn:page:2>", "<urn:page:2>", "<urn:page:4>"]
-    assert not warc.lookup(root, sorted(directory.collect(), key=lambda d: d["first_key"]), "http://nothing.example.com/")
+    assert not warc.lookup(root, top, "http://nothing.example.com/")
+    by_index = warc.round_trip(pages).collect()
+    assert sorted(str(tuple(r)) for r in by_index) == sorted(str((r.page_id, r.payload_bytes, r.payload_digest, r.record_type, r.refers_to)) for r in rows)
     assert warc.round_trip(pages.filter("false")).count() == 0
     assert warc.url_key("HTTPS://WWW.Example.com:443/A?b=2&a=1") == "com,example,www)/a?a=1&b=2"
 
 
+def test_warc_lookups_over_many_blocks(spark):
+    """One URL with many captures over several blocks and files, and large payloads."""
+    big = "large page " * 300_000
+    rows = [(i, "http://hot.example.com/", f"body {i % 700}") for i in range(3000)] + [(10_000 + i, f"http://h{i}.example.com/p", f"own {i}") for i in range(1500)] + [(20_000 + i, "http://big.example.com/", big + str(i)) for i in range(4)]
+    rows += [(5, "http://hot.example.com/", "body 5")] * 40
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(6)
+    root, directory = warc.build(pages)
+    assert directory.agg(F.sum("blocks")).first()[0] >= len(rows) / warc.BLOCK_LINES and directory.count() > 1
+    top = warc.top_directory(directory)
+    assert len(warc.lookup(root, top, "http://hot.example.com/")) == 3040
+    assert [len(x["payload"]) for x in warc.lookup(root, top, "http://big.example.com/")] == [len(big) + 1] * 4
+    assert [x["payload"] for x in warc.lookup(root, top, "http://h77.example.com/p")] == [b"own 77"]
+    got = [tuple(r) for r in warc.round_trip(pages).collect()]
+    last = {}
+    for i, _, t in rows:
+        last[t] = max(i, last.get(t, i))
+    want = [(i, len(t), warc.digest(t.encode()), "response" if last[t] == i else "revisit", None if last[t] == i else last[t]) for i, _, t in rows]
+    assert sorted(map(str, got)) == sorted(map(str, want))
+
+
 def test_whole_results(spark, sf_dir):
     """Each query returns a row per row of its table."""
     of = {"op2": ("conversations", "conv_id"), "op8": ("pages", "page_id")}
