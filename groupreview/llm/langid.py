@@ -28,6 +28,8 @@ from .textarrays import as_bytes, slices
 
 HIDDEN, WINDOW, PAD = 8, 64, 256
 SAMPLE, SLICE = 384, 256
+#: Languages that are learned, those with the most rows; beyond ROWS rows in all each has fewer classes.
+LANGUAGES, ROWS = 512, 12_288
 EPOCHS, BATCH, RATE, SEED = 20, 256, 0.02, 7
 #: Windows that are read side by side.
 WIDE = 1024
@@ -213,12 +215,16 @@ def fit(docs: DataFrame, sample: int = SAMPLE, epochs: int = EPOCHS) -> Network
     """Learn from text and lang of labelled rows outside the held-out fifth."""
     bound_batches(docs.sparkSession)
     labelled = docs.select("doc_id", "text", "lang").filter(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    ranked = labelled.withColumn("rank", F.xxhash64("doc_id", F.lit(SEED)))
-    drawn = ranked.groupBy("lang", F.pmod(F.xxhash64("doc_id"), F.lit(sample)).alias("class")).agg(F.min("rank").alias("rank"))
+    sizes = labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.col("n").desc(), "lang").limit(LANGUAGES).collect()
+    if not sizes:
+        return None
+    classes = max(1, min(sample, ROWS // len(sizes)))
+    ranked = labelled.filter(F.col("lang").isin([r["lang"] for r in sizes])).withColumn("rank", F.xxhash64("doc_id", F.lit(SEED)))
+    drawn = ranked.groupBy("lang", F.pmod(F.xxhash64("doc_id"), F.lit(classes)).alias("class")).agg(F.min("rank").alias("rank"))
     drawn = drawn.select("lang", "rank").distinct()
     at = F.lit(1) + F.pmod(F.col("rank"), F.greatest(F.length("text") - SLICE, F.lit(1))).cast("int")
-    # one row for each language and hash class
-    rows = ranked.join(F.broadcast(drawn), ["lang", "rank"]).select("lang", "doc_id", F.substring("text", at, F.lit(SLICE)).alias("part")).collect()
+    parts = ranked.join(F.broadcast(drawn), ["lang", "rank"]).select("lang", "doc_id", F.substring("text", at, F.lit(SLICE)).alias("part"))
+    rows = parts.groupBy("lang", "doc_id").agg(F.min("part").alias("part")).collect()  # a row for each language and hash class, also where a doc_id repeats
     rows.sort(key=lambda r: (r["lang"], r["doc_id"], r["part"]))
     langs = sorted({r["lang"] for r in rows})
     if not langs:

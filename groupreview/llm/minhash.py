@@ -265,13 +265,22 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     sketched = materialize(sketch(docs), "sketches")
     full = sketched.filter("n_shingles > 0 AND doc_id IS NOT NULL")
     digest = ["n_shingles", "set_lo", "set_hi"]
-    classes = materialize(full.groupBy(*digest).agg(F.min("doc_id").alias("cid")), "classes")
-    reps = materialize(full.join(classes, digest).filter("doc_id = cid").select("cid", "sketch", "classes"), "reps")
+    classes = materialize(full.groupBy(*digest).agg(F.min("doc_id").alias("cid"), F.count("*").alias("many")), "classes")
+    # by doc_id and digest, so that copies do not meet on one key
+    named = classes.select(*digest, F.col("cid").alias("doc_id"))
+    reps = full.join(named, ["doc_id", *digest], "left_semi").dropDuplicates(["doc_id", *digest])
+    reps = materialize(reps.select(F.col("doc_id").alias("cid"), "sketch", "classes"), "reps")
     labels = link_classes(docs, reps)
-    roots = classes.join(labels.withColumnRenamed("node", "cid"), "cid", "left").select(*digest, F.coalesce("label", "cid").alias("root"))
-    out = sketched.select("doc_id", *digest).join(roots, digest, "left").withColumn(
-        "component_id", F.when(F.col("n_shingles") > 0, F.when(F.col("doc_id").isNotNull(), F.col("root"))).otherwise(F.col("doc_id")))
-    return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
+    # only copies and linked classes have something to tell their documents
+    roots = classes.join(labels.withColumnRenamed("node", "cid"), "cid", "left").filter("many > 1 OR label IS NOT NULL")
+    roots = materialize(roots.select(*digest, F.coalesce("label", "cid").alias("root")), "roots")
+    if roots.count() <= BROADCAST_IDS:
+        roots = F.broadcast(roots)
+    has = sketched.select("doc_id", *digest).filter("n_shingles > 0 AND doc_id IS NOT NULL").join(roots, digest, "left")
+    has = has.select("doc_id", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
+    # blank rows meet nothing, and rows without an id have no component
+    rest = sketched.filter("n_shingles = 0 OR doc_id IS NULL").select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).alias("component_id"))
+    return has.unionByName(rest).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 ORACLE = r"""

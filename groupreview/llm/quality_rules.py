@@ -2,7 +2,9 @@
 
 Each text gets base counts and a base failure. Failures are summed per host, the
 host's rate is shrunk towards the corpus by a beta prior fitted to all hosts by
-moments, and documents of a host whose shrunk rate passes ``host_max_rate`` go too.
+moments, and documents of a host go too if its shrunk rate is more than
+``host_max_ratio`` times the corpus rate. Hosts that differ only by chance are shrunk to
+nearly the same rate, so none of them goes.
 
 Defined cases: null or blank texts have no words and fail; rows with a null host
 form one host; repeated rows are judged one by one; an empty table gives an empty
@@ -23,7 +25,7 @@ from .common import BLANKS, materialize, words
 class Rules:
     min_words: int = 50
     max_repeat_pct: int = 50
-    host_max_rate: float = 0.5
+    host_max_ratio: float = 2.0
 
 
 #: Bits of a packed trigram key that hold the word position; the rest is hash prefix.
@@ -35,7 +37,8 @@ def base_counts(docs: DataFrame, host: str = "source") -> DataFrame:
 
     Repeated trigrams are found inside the row: each window is hashed to 64 bits,
     hash prefix and position are packed into one long, the longs are sorted and
-    neighbours compared on the full hash.
+    neighbours compared on the full hash. Where different hashes of a text share a prefix,
+    or positions need more bits, whole hashes are sorted with their positions instead.
     """
     mask = (1 << POSITION_BITS) - 1
     df = docs.select(
@@ -57,9 +60,14 @@ def base_counts(docs: DataFrame, host: str = "source") -> DataFrame:
     )
     df = df.withColumn("mixed", F.expr("size(array_distinct(h)) < size(h)"))
     df = df.withColumn("s", F.expr(f"CASE WHEN mixed THEN sort_array(transform(h, (x, i) -> (x & {~mask}L) | i)) END"))
-    same = "get(s, j{a}) IS NOT NULL AND shiftright(get(s, j{a}), {b}) = shiftright(get(s, j), {b}) AND get(h, cast(get(s, j{a}) & {m}L AS int)) = get(h, cast(get(s, j) & {m}L AS int))"
-    near = " OR ".join("(" + same.format(a=a, b=POSITION_BITS, m=mask) + ")" for a in ("-1", "+1"))
-    df = df.withColumn("p", F.expr(f"CASE WHEN mixed THEN sort_array(transform(filter(sequence(0, size(s) - 1), j -> {near}), j -> get(s, j) & {mask}L)) END"))
+    prefix, at = f"shiftright(get(s, j{{0}}), {POSITION_BITS})", f"get(h, cast(get(s, j{{0}}) & {mask}L AS int))"
+    alike = lambda d: f"get(s, j{d}) IS NOT NULL AND {prefix.format(d)} = {prefix.format('')}"
+    clash = f"exists(sequence(1, size(s) - 1), j -> {alike('-1')} AND {at.format('-1')} <> {at.format('')})"
+    df = df.withColumn("e", F.expr(f"CASE WHEN mixed AND (n_words > {1 << POSITION_BITS}L OR {clash}) THEN sort_array(transform(h, (x, i) -> struct(x AS x, cast(i AS bigint) AS i))) END"))
+    near = f"({alike('-1')}) OR ({alike('+1')})"
+    whole = "get(e, j-1).x = get(e, j).x OR get(e, j+1).x = get(e, j).x"
+    df = df.withColumn("p", F.expr(f"""CASE WHEN e IS NOT NULL THEN sort_array(transform(filter(sequence(0, size(e) - 1), j -> {whole}), j -> get(e, j).i))
+        WHEN mixed THEN sort_array(transform(filter(sequence(0, size(s) - 1), j -> {near}), j -> get(s, j) & {mask}L)) END"""))
     covered = "aggregate(p, named_struct('c', 0L, 'q', -3L), (a, x) -> named_struct('c', a.c + least(3L, x - a.q), 'q', x), a -> a.c)"
     return df.select(
         "doc_id",
@@ -73,7 +81,7 @@ def base_counts(docs: DataFrame, host: str = "source") -> DataFrame:
 
 
 def host_rates(based: DataFrame) -> DataFrame:
-    """host, n, too_short, too_repetitive, failed and the shrunk failure rate.
+    """host, n, too_short, too_repetitive, failed, the shrunk failure rate and that of the corpus.
 
     The prior has the mean of the hosts' rates and, by moments, a strength of
     mean (1 - mean) / variance - 1, held between 1 and 10^6.
@@ -94,6 +102,7 @@ def host_rates(based: DataFrame) -> DataFrame:
     return hosts.crossJoin(F.broadcast(prior)).select(  # prior is one row
         "host", "n", "too_short", "too_repetitive", "failed",
         ((F.col("failed") + F.col("mean") * F.col("strength")) / (F.col("n") + F.col("strength"))).alias("host_rate"),
+        F.col("mean").alias("corpus_rate"),
     )
 
 
@@ -104,12 +113,12 @@ def apply_rules(docs: DataFrame, rules: Rules = Rules(), host: str = "source") -
         "too_repetitive": 100 * F.col("n_repeat_words") > rules.max_repeat_pct * F.col("n_words"),
     })
     based = materialize(based.withColumn("base_failed", F.col("too_short") | F.col("too_repetitive")), "rules")
-    rates = host_rates(based).select(F.col("host").alias("host_key"), "host_rate")
+    rates = host_rates(based).select(F.col("host").alias("host_key"), "host_rate", "corpus_rate")
     joined = based.join(rates, F.col("host").eqNullSafe(F.col("host_key")), "left")
     return joined.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
         F.round("host_rate", 6).alias("host_rate"),
-        (~F.col("base_failed") & (F.col("host_rate") <= rules.host_max_rate)).alias("kept"),
+        (~F.col("base_failed") & (F.col("host_rate") <= rules.host_max_ratio * F.col("corpus_rate"))).alias("kept"),
     )
 
 
@@ -142,9 +151,9 @@ WITH d AS (
 ), strength AS (
   SELECT mean, CASE WHEN v <= 0 THEN 1e6 ELSE least(1e6, greatest(1, mean * (1 - mean) / v - 1)) END AS s FROM prior
 ), rates AS (
-  SELECT host, (failed + mean * s) / (n + s) AS host_rate FROM hosts, strength
+  SELECT host, mean, (failed + mean * s) / (n + s) AS host_rate FROM hosts, strength
 )
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       round(host_rate, 6) AS host_rate, NOT base_failed AND host_rate <= 0.5 AS kept
+       round(host_rate, 6) AS host_rate, NOT base_failed AND host_rate <= 2 * mean AS kept
 FROM f JOIN rates ON f.host IS NOT DISTINCT FROM rates.host
 """

@@ -26,7 +26,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
+from .common import materialize
+
 SHARDS, VNODES, CELL_BITS = 24, 64, 14
+#: A cell with more than this share of all rows (1 / HOT_CELLS, and of a million) is hot.
+HOT_CELLS, HOT_PARTS = 512, 256
+#: Copies of a row that are numbered at a time.
+STEP = 1 << 14
 
 
 def ring(shards: int, vnodes: int = VNODES, cell_bits: int = CELL_BITS) -> list[tuple[int, int, int]]:
@@ -90,14 +96,23 @@ def assign_shards(docs: DataFrame, shards: int = SHARDS, vnodes: int = VNODES, c
     )
     rows = rows.groupBy("doc_id", "size", "text_crc32", "part").agg(F.count("*").alias("copies"))
     rows = rows.withColumn("point", F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("null"))))
-    rows = rows.withColumn("cell", F.shiftrightunsigned("point", 64 - cell_bits).cast("int"))
+    rows = materialize(rows.withColumn("cell", F.shiftrightunsigned("point", 64 - cell_bits).cast("int")), "rows")
     counts = {r["cell"]: r["n"] for r in rows.groupBy("cell").agg(F.sum("copies").alias("n")).collect()}  # at most 2**cell_bits rows
     segments = plan_cells(counts, shards, vnodes, cell_bits, epsilon)
+    hot = sorted(c for c, n in counts.items() if n * HOT_CELLS > max(sum(counts.values()), 1 << 20))  # fewer than HOT_CELLS
+    piece = F.when(F.col("cell").isin(hot), F.pmod(F.xxhash64("point", "doc_id", "size", "text_crc32", "part"), F.lit(HOT_PARTS)).cast("int")).otherwise(0) if hot else F.lit(0)
+    rows = rows.withColumn("piece", piece)
+    before = Window.partitionBy("cell", "piece").orderBy("point", "doc_id", "size", "text_crc32", "part").rowsBetween(Window.unboundedPreceding, -1)
+    ranked = rows.withColumn("first", F.coalesce(F.sum("copies").over(before), F.lit(0)))
+    if hot:
+        held = rows.filter(F.col("cell").isin(hot)).groupBy("cell", "piece").agg(F.sum("copies").alias("n"))  # at most HOT_CELLS * HOT_PARTS rows
+        offset = held.select(F.col("cell").alias("oc"), F.col("piece").alias("op"), F.coalesce(F.sum("n").over(Window.partitionBy("cell").orderBy("piece").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("offset"))
+        ranked = ranked.join(F.broadcast(offset), (F.col("cell") == F.col("oc")) & (F.col("piece") == F.col("op")), "left").withColumn("first", F.col("first") + F.coalesce("offset", F.lit(0)))
+    last = F.col("first") + F.col("copies") - 1
+    ranked = ranked.withColumn("last", last).withColumn("from", F.explode(F.sequence(F.col("first"), F.col("last"), F.lit(STEP).cast("long"))))
+    ranked = ranked.withColumn("rank", F.explode(F.sequence(F.col("from"), F.least(F.col("from") + STEP - 1, F.col("last")))))
     plan = spark.range(1, numPartitions=1).select(F.inline(F.from_json(
         F.lit(json.dumps([dict(zip("clhsb", x)) for x in segments])), "array<struct<c:int,l:bigint,h:bigint,s:int,b:bigint>>")))
-    before = Window.partitionBy("cell").orderBy("point", "doc_id", "size", "text_crc32", "part").rowsBetween(Window.unboundedPreceding, -1)
-    ranked = rows.withColumn("first", F.coalesce(F.sum("copies").over(before), F.lit(0)))
-    ranked = ranked.withColumn("rank", F.explode(F.sequence(F.col("first"), F.col("first") + F.col("copies") - 1)))
     placed = ranked.join(  # the plan has one row per cell and a few per shard: bounded by cell_bits
         F.broadcast(plan), (F.col("cell") == F.col("c")) & (F.col("rank") >= F.col("l")) & (F.col("rank") < F.col("h")))
     return placed.select(

@@ -103,12 +103,10 @@ def features(text: bytes, learned: Learned = Learned()) -> list[float]:
                 plain = w.translate(_UNMASK)
                 if plain != w and plain in _BAD or (b"." in w or b"-" in w or b"_" in w) and w.translate(None, b".-_") in _BAD:
                     masked += 1
-    shouted = 0
     chars = np.bincount(np.frombuffer(text, np.uint8), minlength=256)
     capitals = int(chars[65:91].sum())
     letters = max(1, capitals + int(chars[97:123].sum()))
-    if capitals > 2:
-        shouted = sum(1 for w in text.split() if w.isupper() and len(w) > 2)
+    shouted = sum(1 for w in text.split() if len(w) > 2 and w.isupper()) if capitals else 0
     bangs, asks = int(chars[33]), int(chars[63])
     runs = text.count(b"!!") + text.count(b"??") + text.count(b"!?") + text.count(b"?!") if bangs + asks > 1 else 0
     stretched = sum(1 for w in distinct if len(w) > 4 and w[-1] == w[-2] == w[-3])
@@ -227,7 +225,7 @@ def _token_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
         count: dict[tuple[int, bytes], list[int]] = {}
         for toxic, text in zip(batch.column(0).to_pylist(), as_bytes(batch.column(1))):
             distinct = set(split_words(text))
-            tokens = {(0, w) for w in distinct if len(w) <= 64}
+            tokens = {(0, w) for w in distinct}
             for k in STEMS:
                 tokens |= {(k, w[:k]) for w in distinct if len(w) >= k}
             for token in tokens:
@@ -263,7 +261,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model | Non
     if len(counts) < 2:
         return None
     drawn = classed.groupBy("toxic", "class").agg(F.min_by("doc_id", "rank").alias("doc_id"))  # at most 2 * sample rows
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(drawn), "doc_id")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").filter(F.col("text").isNotNull()).join(F.broadcast(drawn), "doc_id")
+    texts = texts.groupBy("doc_id", "toxic", "class").agg(F.min_by("text", F.xxhash64("text")).alias("text"))  # a doc_id may repeat
     texts = materialize(texts.select("doc_id", "toxic", "class", "text"), "labelled")
     learned = learn_lexicon(texts.filter(F.col("class") % 4 != 0))
     rows = texts.select("doc_id", "text").mapInArrow(_feature_batches(learned), "doc_id long, x array<double>").join(F.broadcast(drawn), "doc_id").collect()

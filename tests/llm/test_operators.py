@@ -11,6 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from groupreview.llm import chat, decontamination, langid, minhash, pieces, quality_rules, registry, sharding, suffixes, toxicity, warc
+from groupreview.llm.common import read_table
 from groupreview.llm.textarrays import shingle_set, text_words
 from tests.compare import duck_rows, spark_rows
 
@@ -73,6 +74,66 @@ def test_bad_host_takes_its_documents_along(spark):
     assert not kept[100] and all(kept[200 + i] for i in range(80))
 
 
+def test_repeats_whose_prefixes_clash(spark, monkeypatch):
+    """With few prefix bits nearly all windows share a prefix, so whole hashes decide."""
+    r = random.Random(8)
+    rows = [(i, " ".join(r.choice("abcd") for _ in range(r.randint(0, 60))), "en", "a") for i in range(60)]
+
+    def plain(t):
+        w = t.split()
+        g = [tuple(w[k : k + 3]) for k in range(len(w) - 2)]
+        return len({k + d for k, x in enumerate(g) if g.count(x) > 1 for d in range(3)})
+
+    for bits in (26, 61, 3):
+        monkeypatch.setattr(quality_rules, "POSITION_BITS", bits)
+        got = {x.doc_id: x.n_repeat_words for x in quality_rules.base_counts(documents(spark, rows)).collect()}
+        assert got == {i: plain(t) for i, t, _, _ in rows}
+
+
+def test_host_verdict_on_the_tables(spark, sf_dir):
+    """Short and empty documents moved to a host of their own take others there along."""
+    thin = "CASE WHEN n_chars < 400 OR doc_id % 25 = 0 THEN 'thin' ELSE source END"
+    docs = read_table(spark, sf_dir, "documents").withColumn("source", F.expr(thin))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * REPLACE ({thin} AS source) FROM '{sf_dir}/documents.parquet'")
+    got = quality_rules.apply_rules(docs)
+    assert spark_rows(got) == duck_rows(con, quality_rules.ORACLE)
+    assert got.filter("NOT base_failed AND NOT kept").count() > 3
+
+
+def test_ring_plan_is_the_walk_of_single_rows():
+    rng = random.Random(6)
+    for cells, epsilon in ((1 << 6, 0.0), (1 << 6, 0.2), (4, 0.0)):
+        counts = {c: rng.randint(0, 30) for c in rng.sample(range(1 << 6), cells)}
+        nodes = sharding.ring(24, cell_bits=6)
+        free = sharding.capacities(sum(counts.values()), 24, epsilon)
+        homes, waiting = {}, []
+        for c in sorted(counts):
+            at = next((k for k, n in enumerate(nodes) if n[0] >= c), 0)
+            for k in range(counts[c]):
+                shard = nodes[at][2]
+                if free[shard]:
+                    free[shard] -= 1
+                    homes[c, k] = shard
+                else:
+                    waiting.append((c, k, at))
+        for c, k, at in waiting:
+            while not free[nodes[at % len(nodes)][2]]:
+                at += 1
+            shard = nodes[at % len(nodes)][2]
+            free[shard] -= 1
+            homes[c, k] = shard
+        plan = sharding.plan_cells(counts, 24, cell_bits=6, epsilon=epsilon)
+        assert homes == {(c, k): s for c, lo, hi, s, _ in plan for k in range(lo, hi)}
+
+
+def test_one_key_for_many_rows(spark):
+    rows = [(None if i % 3 else i, f"text {i}", "en", "a") for i in range(4500)] + [(9, "same", "en", "a")] * 4000
+    got = sharding.assign_shards(documents(spark, rows)).collect()
+    check_shards(got, len(rows))
+    assert sorted((r.doc_id or 0, r.text_crc32) for r in got) == sorted((i or 0, zlib.crc32(t.encode())) for i, t, _, _ in rows)
+
+
 def check_shards(rows, n, shards=24):
     assert len(rows) == n
     by = {}
@@ -100,7 +161,7 @@ def test_ring_moves_little_when_it_grows():
     def home(shards, epsilon):
         return {(c, k): s for c, lo, hi, s, _ in sharding.plan_cells(counts, shards, cell_bits=10, epsilon=epsilon) for k in range(lo, hi)}
 
-    for epsilon, most in ((0.25, 0.15), (0.0, 0.45)):
+    for epsilon, most in ((0.25, 0.06), (0.0, 0.14)):  # a 25th of the rows, and those that overflow
         a, b = home(24, epsilon), home(25, epsilon)
         assert a.keys() == b.keys() and len(a) == sum(counts.values())
         assert sum(a[k] != b[k] for k in a) / len(a) < most
@@ -169,7 +230,7 @@ def near_copies(n, seed=4):
     return rows
 
 
-@pytest.mark.parametrize("rows", [odd_rows(), near_copies(150)], ids=["odd", "near"])
+@pytest.mark.parametrize("rows", [odd_rows(), near_copies(150), near_copies(1500, seed=6)], ids=["odd", "near", "many"])
 def test_near_duplicates_match_all_pairs(spark, empty, rows):
     got = minhash.near_duplicates(documents(spark, rows)).collect()
     assert sorted((-1 if r.doc_id is None else r.doc_id, r.n_shingles, r.component_id) for r in got) == brute_links(rows)
@@ -392,6 +453,18 @@ def test_stretched_words_count_at_every_length():
     assert stretched and toxicity.features(" ".join(words).encode())[at] == stretched / len(words)
 
 
+def test_samples_stay_bounded_where_ids_repeat(spark):
+    texts = ["you idiot scum", "a fine day for a walk in the park"]
+    rows = [(i % 40, texts[i % 2] + f" {i}", "xy"[i % 2], "a") for i in range(4000)]
+    rows += [(100 + i, "etwas anderes hier", f"l{i}", "b") for i in range(900)]
+    docs = documents(spark, rows).cache()
+    net = langid.fit(docs, epochs=1)
+    assert len(net.langs) == langid.LANGUAGES and {"x", "y"} <= set(net.langs)
+    labels = spark.createDataFrame([(i, i % 2 ^ 1) for i in range(40)], "doc_id long, toxic int")
+    scored = {r.doc_id: r.predicted for r in toxicity.toxicity(docs, labels).filter("doc_id < 40").collect()}
+    assert scored == {i: i % 2 ^ 1 for i in range(40)}
+
+
 def test_trees_and_isotonic():
     rng = np.random.default_rng(0)
     x = rng.random((600, 3))
