@@ -42,16 +42,25 @@ def drop_folder(spark: SparkSession, folder: str) -> None:
     at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
+def note_table(name: str) -> None:
+    """A catalogue table that goes with the scratch folders."""
+    if (made := _made.get()) is not None:
+        made.append(f"table:{name}")
+
+
 @contextmanager
 def scratch(spark: SparkSession) -> Iterator[list[str]]:
-    """Folders that are made inside go when it ends, but for those taken off the list.
+    """Folders and tables that are made inside go when it ends, but for those taken off the list.
     Only for results that are written by then: a lazy one would still read them."""
     token = _made.set([])
     try:
         yield _made.get()
     finally:
-        for folder in _made.get():
-            drop_folder(spark, folder)
+        for made in _made.get():
+            if made.startswith("table:"):
+                spark.sql(f"DROP TABLE IF EXISTS {made.removeprefix('table:')}")
+            else:
+                drop_folder(spark, made)
         _made.reset(token)
 
 
@@ -62,6 +71,13 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def write_out(df: DataFrame, tag: str) -> tuple[DataFrame, str]:
+    """As materialize; also returns the folder, for drop_folder."""
+    path = new_path(df.sparkSession, tag)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path.removesuffix(f"/{tag}")
+
+
 def shuffle_partitions(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
