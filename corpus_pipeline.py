@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from groupreview.llm import decontamination, minhash, pieces, suffixes, toxicity
-from groupreview.llm.common import materialize, read_table
+from groupreview.llm.common import drop_folder, materialize, read_table, scratch, write_out
 
 #: No SQL twin: learned scores, sketches and Viterbi paths have none.
 ORACLE_SQL = None
@@ -66,7 +66,13 @@ STAGES = [
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = read_table(spark, sf_dir, "documents")
+    """Only the input of the last stage is left in the shared folder."""
+    docs, before = read_table(spark, sf_dir, "documents"), None
     for name, stage in STAGES[:-1]:
-        docs = materialize(stage(spark, docs, sf_dir), name)
+        with scratch(spark) as made:
+            docs, folder = write_out(stage(spark, docs, sf_dir), name)
+            made.remove(folder)
+        if before:
+            drop_folder(spark, before)
+        before = folder
     return STAGES[-1][1](spark, docs, sf_dir)

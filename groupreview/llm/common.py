@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
-from groupreview.session import drop_folder, input_bytes, materialize, new_path, partitions_for, read_table, scratch, shared_dir, shuffle_partitions
+from groupreview.session import drop_folder, input_bytes, materialize, new_path, note_table, partitions_for, read_table, scratch, shared_dir, write_out
 
-__all__ = ["BLANKS", "bound_batches", "drop_folder", "input_bytes", "materialize", "new_path", "partitions_for", "read_table", "scratch", "shared_dir", "shuffle_partitions", "words"]
+__all__ = ["BLANKS", "bound_batches", "drop_folder", "input_bytes", "materialize", "new_path", "note_table", "partitions_for", "read_table", "scratch", "shared_dir", "words", "write_out"]
 
 #: White space that ends a word, as a Java and RE2 character class body.
 BLANKS = r"\x20\x09-\x0D"

@@ -42,7 +42,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bound_batches, materialize, new_path, partitions_for
+from .common import bound_batches, materialize, new_path, note_table, partitions_for
 from .textarrays import mix, powers, release
 
 SPAN, ANCHOR = 50, 24
@@ -184,6 +184,7 @@ def chunk_table(docs: DataFrame, keep: tuple[str, ...] = (), limits: Limits = Li
     buckets = partitions_for(docs, BUCKET_BYTES)
     chunks = given.mapInArrow(_chunk_batches(buckets, limits), "chunk long, ids array<long>, sizes array<long>, digests array<binary>, body binary" + more)
     name = f"groupreview_chunks_{uuid.uuid4().hex}"
+    note_table(name)
     chunks.write.bucketBy(buckets, "chunk").option("path", new_path(spark, "chunks")).format("parquet").saveAsTable(name)
     return spark.table(name)
 

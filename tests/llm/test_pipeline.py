@@ -1,8 +1,10 @@
 """The corpus pipeline, stage by stage, against brute force."""
 
+import pathlib
+
 import corpus_pipeline
 from groupreview.llm import suffixes, toxicity
-from groupreview.llm.common import materialize, read_table
+from groupreview.llm.common import materialize, read_table, shared_dir
 from tests.llm.test_operators import brute_links, brute_repeats
 
 
@@ -57,3 +59,11 @@ def test_rows_without_an_id_stay(spark):
     docs = spark.createDataFrame([(None, "a"), (None, "b"), (1, "c"), (2, "d")], "doc_id long, text string")
     gone = spark.createDataFrame([(None,), (1,)], "gone_id long")
     assert {r.text for r in corpus_pipeline._without(docs, gone, "null").collect()} == {"a", "b", "d"}
+
+
+def test_run_leaves_one_folder(spark, sf_dir):
+    fs = lambda: {p.name for p in pathlib.Path(shared_dir(spark).removeprefix("file://")).glob("groupreview-*")}
+    tables, before = {t.name for t in spark.catalog.listTables()}, fs()
+    out = corpus_pipeline.run(spark, sf_dir)
+    assert out.count() > 50 and not out.filter("not round_trip").count()
+    assert len(fs() - before) == 1 and {t.name for t in spark.catalog.listTables()} == tables
