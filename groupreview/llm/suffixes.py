@@ -61,6 +61,8 @@ class Limits:
 
 #: Bytes of input for a bucket of the chunk table, for a task and for a group of windows.
 BUCKET_BYTES, TASK_BYTES, GROUP_BYTES = 256 << 20, 16 << 20, 4 << 20
+#: Chunks of a row group of the chunk table.
+GROUP_CHUNKS = 4
 _NUMBERS = 40
 _POSITION = 28
 _LAST = (1 << 63) - 1
@@ -185,7 +187,8 @@ def chunk_table(docs: DataFrame, keep: tuple[str, ...] = (), limits: Limits = Li
     chunks = given.mapInArrow(_chunk_batches(buckets, limits), "chunk long, ids array<long>, sizes array<long>, digests array<binary>, body binary" + more)
     name = f"groupreview_chunks_{uuid.uuid4().hex}"
     note_table(name)
-    chunks.write.bucketBy(buckets, "chunk").option("path", new_path(spark, "chunks")).format("parquet").saveAsTable(name)
+    # the reader holds a row group at a time
+    chunks.write.option("parquet.block.row.count.limit", GROUP_CHUNKS).bucketBy(buckets, "chunk").option("path", new_path(spark, "chunks")).format("parquet").saveAsTable(name)
     return spark.table(name)
 
 
