@@ -232,7 +232,7 @@ def anchor_runs(body: bytes, sizes: np.ndarray, copies: list[int] | None = None,
         cut = np.flatnonzero(np.concatenate([[True], pos[1:] != pos[:-1]]))
         stop = np.append(cut[1:], len(pos))
         use = pos[cut] >= 0
-        found.append((cut[use] + at, stop[use] + at, grams[pos[cut[use]]]))
+        found.append((cut[use] + at, stop[use] + at, mix(grams[pos[cut[use]]])))  # smallest hashes are not even, their mix is
     if not found:
         return np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.uint64)
     return tuple(np.concatenate(x) for x in zip(*found))
