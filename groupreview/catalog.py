@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from groupreview.plans import relational, workloads
+from groupreview.plans import relational, studies, workloads
 from groupreview.streaming import queries as streaming
 
-ENTRIES = workloads.ENTRIES | relational.ENTRIES | streaming.ENTRIES
+ENTRIES = workloads.ENTRIES | studies.ENTRIES | relational.ENTRIES | streaming.ENTRIES
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

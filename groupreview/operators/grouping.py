@@ -19,6 +19,7 @@ from math import comb
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from groupreview.functions.shingles import char_sequences
 from groupreview.operators.signatures import equal_positions
 from groupreview.session import materialize
 
@@ -39,24 +40,27 @@ def subset_keys(n: int, m: int, sigs: str = "sigs") -> Column:
     return F.transform(subsets, lambda s: F.xxhash64(s, F.transform(s, lambda i: F.get(F.col(sigs), i))))
 
 
-def _rank(order_by: str, id_col: str) -> Column:
+def _rank(sigs: DataFrame, order_by: str, id_col: str) -> Column:
     if order_by == "id":
         return F.col(id_col)
     if order_by == "hash":
         return F.xxhash64(F.col(id_col))
-    raise ValueError("order_by must be 'id' or 'hash'")
+    if order_by in sigs.columns:
+        return F.col(order_by)
+    raise ValueError("order_by must be 'id', 'hash' or a column of the signatures, as a date")
 
 
 def greedy_cover_groups(sigs: DataFrame, m: int, n: int = 10, id_col: str = "doc_id", strategy: str | None = None, membership: str = "overlap", order_by: str = "id") -> DataFrame:
     """Rows (leader_id, id, n_match) of the groups of ``sigs`` (id, sigs).
 
     ``overlap`` lists a document in the group of every leader near it, ``partition`` in its
-    first leader's only. Documents without signatures lead a group of their own.
+    first leader's only. Documents without signatures lead a group of their own. Documents
+    are taken in order of their id, a hash of it, or another column of sigs, as a date.
     """
     strategy = strategy or plan_candidates(n, m)
     if strategy == "sequential":
         return _sequential(sigs, m, n, id_col, membership, order_by)
-    docs = sigs.select(F.col(id_col).alias("id"), "sigs").withColumn("rank", _rank(order_by, "id"))
+    docs = sigs.select(F.col(id_col).alias("id"), "sigs", _rank(sigs, order_by, id_col).alias("rank"))
     has = docs.filter(F.col("sigs").isNotNull())
     # equal vectors have equal neighbours: their first document stands for all
     vectors = has.groupBy("sigs").agg(F.min(F.struct("rank", "id")).alias("first"))
@@ -117,7 +121,11 @@ def pairs_at_least(vectors: DataFrame, m: int, n: int) -> DataFrame:
 
 
 def _leaders_by_pairs(vectors: DataFrame, m: int, n: int) -> tuple[DataFrame, DataFrame]:
-    pairs = materialize(pairs_at_least(vectors, m, n), "pairs")
+    return _leaders_of(vectors, materialize(pairs_at_least(vectors, m, n), "pairs"), F.lit(n))
+
+
+def _leaders_of(vectors: DataFrame, pairs: DataFrame, own_match: Column) -> tuple[DataFrame, DataFrame]:
+    """Leaders and links of the graph of pairs (a, rank_a, b, rank_b, n_match), a before b."""
     undecided, leaders = vectors.select("rep", "rank"), None
     while True:
         live = pairs.join(undecided.select(F.col("rep").alias("a")), "a", "left_semi").join(undecided.select(F.col("rep").alias("b")), "b", "left_semi")
@@ -129,12 +137,12 @@ def _leaders_by_pairs(vectors: DataFrame, m: int, n: int) -> tuple[DataFrame, Da
             break
     both = pairs.select("a", "rank_a", "b", "n_match").unionByName(pairs.select(F.col("b").alias("a"), F.col("rank_b").alias("rank_a"), F.col("a").alias("b"), "n_match"))
     links = both.join(leaders.select(F.col("rep").alias("a")), "a", "left_semi").select(F.col("b").alias("rep"), F.col("a").alias("leader"), F.col("rank_a").alias("leader_rank"), "n_match")
-    own = leaders.select("rep", F.col("rep").alias("leader"), F.col("rank").alias("leader_rank"), F.lit(n).alias("n_match"))
+    own = leaders.select("rep", F.col("rep").alias("leader"), F.col("rank").alias("leader_rank"), own_match.alias("n_match"))
     return leaders, materialize(links.unionByName(own), "groups")
 
 
 def _sequential(sigs: DataFrame, m: int, n: int, id_col: str, membership: str, order_by: str, most: int = 100_000) -> DataFrame:
-    rows = sigs.select(id_col, "sigs", _rank(order_by, id_col).alias("rank")).limit(most + 1).collect()
+    rows = sigs.select(id_col, "sigs", _rank(sigs, order_by, id_col).alias("rank")).limit(most + 1).collect()
     if len(rows) > most:
         raise ValueError(f"the sequential strategy is for at most {most} documents")
     rows.sort(key=lambda r: (r["rank"], r[id_col]))
@@ -159,6 +167,24 @@ def _sequential(sigs: DataFrame, m: int, n: int, id_col: str, membership: str, o
     return sigs.sparkSession.createDataFrame(out, f"leader_id {kind}, {id_col} {kind}, n_match int")
 
 
+def exact_cover_groups(df: DataFrame, pct: int, text: str = "text", id_col: str = "doc_id", seq_len: int = 20, most: int = 20_000) -> DataFrame:
+    """(leader_id, id, resemblance): cover groups in id order by exact resemblance of at least
+    pct percent. The yardstick for signatures: it counts every pair with a common sequence
+    and refuses more than ``most`` documents."""
+    docs = df.select(F.col(id_col).alias("rep"), F.col(id_col).alias("rank"), text)
+    if docs.count() > most:
+        raise ValueError(f"exact groups compare all pairs: more than {most} documents")
+    seqs = materialize(char_sequences(docs, text, seq_len, "rep"), "sequences")
+    sizes = seqs.groupBy("rep").agg(F.count("*").alias("n"))
+    other = seqs.select(F.col("rep").alias("b"), "seq")
+    common = seqs.join(other, "seq").filter("rep < b").groupBy(F.col("rep").alias("a"), "b").agg(F.count("*").alias("c"))
+    sized = common.join(sizes.select(F.col("rep").alias("a"), F.col("n").alias("na")), "a").join(sizes.select(F.col("rep").alias("b"), F.col("n").alias("nb")), "b")
+    all_of = F.col("na") + F.col("nb") - F.col("c")
+    pairs = sized.filter(100 * F.col("c") >= pct * all_of).select("a", F.col("a").alias("rank_a"), "b", F.col("b").alias("rank_b"), (F.col("c") / all_of).alias("n_match"))
+    _, links = _leaders_of(docs.select("rep", "rank"), materialize(pairs, "pairs"), F.lit(1.0))
+    return links.select(F.col("leader").alias("leader_id"), F.col("rep").alias(id_col), F.col("n_match").alias("resemblance"))
+
+
 def exact_groups(df: DataFrame, cols: list[str], id_col: str = "doc_id") -> DataFrame:
     """(leader_id, id): groups of equal content by hash."""
     hashed = df.select(id_col, content_hash(cols).alias("content_hash"))

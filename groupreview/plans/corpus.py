@@ -188,10 +188,44 @@ FROM m
 """
 
 
+#: Wording that the rules were not written for, with its concepts; the last ones use words
+#: of the rules in another sense. A line of dashes starts a footer.
+UNSEEN = (
+    ("confidential,legal,privileged", "----------|This note was written for our lawyers and enjoys professional secrecy."),
+    ("confidential,legal,privileged", "----------|The content of this message is legally privileged."),
+    ("legal", "The judge set a date for the hearing and both parties were summoned."),
+    ("legal", "The plaintiff withdrew and the arbitration ended without a ruling."),
+    ("financial", "We wired four thousand two hundred dollars for the outstanding bill."),
+    ("financial", "USD 980 were deducted from the travel budget."),
+    ("intellectual_property,legal", "The inventors signed over all rights in the new process to the firm."),
+    ("intellectual_property,legal", "Please file the invention disclosure before the fair."),
+    ("confidential", "Keep this between us and do not pass it on."),
+    ("confidential", "Please do not distribute this draft outside the team."),
+    ("", "The travel counsel of the agency recommended the coast."),
+    ("", "She spoke in a confidential tone about the weather."),
+    ("", "The price of the $5 sandwich in the canteen went up."),
+    ("", "He wore patent leather shoes at the party."),
+    ("", "----------|We feel privileged to serve you."),
+)
+
+
+def unseen_concept_sql(d: Dialect) -> str:
+    """The mails of the test split with other wording: msg_id, body, gold_raw, split."""
+    case = lambda values, other: "CASE " + " ".join(f"WHEN c % {len(UNSEEN) + 1} = {k} THEN {v}" for k, v in enumerate(values)) + f" ELSE {other} END"
+    base = "replace(text, '-', ' ')"
+    bodies = [f"{base} || {d.newline} || " + f" || {d.newline} || ".join(f"'{x}'" for x in text.split("|")) for _, text in UNSEEN]
+    gold = ["'" + g + "'" for g, _ in UNSEEN]
+    return f"""
+SELECT msg_id, {case(bodies, base)} AS body, {case(gold, "''")} AS gold_raw, 'test' AS split
+FROM (SELECT conv_id * 100 + turn AS msg_id, conv_id * 8 + turn AS c, coalesce(text, '') AS text FROM conversations)
+WHERE substr(md5(cast(msg_id AS varchar(19))), 1, 1) > 'b'
+"""
+
+
 def tags_sql() -> str:
     """A log of review tags out of the events."""
     return """
-SELECT 'document' AS target_kind, event_id % 1000 AS doc_id, 'reviewer' || cast(user_id % 25 AS varchar(9)) AS reviewer, event_id, ts,
+SELECT 'document' AS target_kind, event_id % (SELECT count(*) FROM documents) AS doc_id, 'reviewer' || cast(user_id % 25 AS varchar(9)) AS reviewer, event_id, ts,
        CASE WHEN event_type IN ('click', 'view') THEN 'responsive' WHEN event_type = 'purchase' THEN 'privileged' ELSE 'unresponsive' END AS tag
 FROM events
 """

@@ -274,7 +274,7 @@ def automated_census_query(spark, d):
 @entry("documents_census", f"""WITH RECURSIVE {sql_groups(_DOCS, 5)}, classes AS (SELECT leader_id, count(*) AS size, count(DISTINCT sha256(text)) AS n FROM members JOIN src USING (id) GROUP BY leader_id)
 SELECT CASE WHEN size = 1 THEN 'single' WHEN n = 1 THEN 'bulk' ELSE 'automated' END AS kind, count(*) AS n_groups, sum(size)::BIGINT AS n_docs, max(size) AS largest FROM classes GROUP BY 1""")
 def documents_census(spark, d):
-    df = materialize(docs(spark, d).select("doc_id", "text").withColumn("n_segments", F.lit(1)), "docs")
+    df = materialize(docs(spark, d).select("doc_id", "text", segmenting.n_segments_of("text").alias("n_segments")), "docs")
     return autodetect.automated_census(autodetect.automated_groups(df, "text", id_col="doc_id")[1])
 
 
@@ -692,9 +692,9 @@ def toxic_dictionary_prf(spark, d):
     return both.agg(F.count_if(hit & (F.col("toxic") == 1)).alias("c"), F.count_if(hit).alias("n"), F.count_if(F.col("toxic") == 1).alias("d"))
 
 
-def _sql_bayes(gold: str) -> str:
+def _sql_bayes(gold: str, mail: str = _CONCEPT) -> str:
     tok = "SELECT msg_id, split, unnest(list_filter(regexp_split_to_array(lower(body), '[^a-z]+'), lambda x: x <> '')) AS token FROM m"
-    return f"""WITH m AS ({_CONCEPT}), t AS (SELECT msg_id, split, token, count(*) AS tf FROM ({tok}) GROUP BY ALL), g AS (SELECT * FROM ({_EXPLODE.format(col=gold, src='SELECT * FROM m')}) WHERE split = 'train'),
+    return f"""WITH m AS ({mail}), t AS (SELECT msg_id, split, token, count(*) AS tf FROM ({tok}) GROUP BY ALL), g AS (SELECT * FROM ({_EXPLODE.format(col=gold, src='SELECT * FROM m')}) WHERE split = 'train'),
 ov AS (SELECT token, sum(tf) AS a FROM t WHERE split = 'train' GROUP BY 1), tt AS (SELECT sum(a) AS ta, count(*) AS v FROM ov),
 ins AS (SELECT concept, token, sum(tf) AS i FROM t JOIN g USING (msg_id) GROUP BY 1, 2), sz AS (SELECT concept, sum(i) AS ti FROM ins GROUP BY 1),
 nd AS (SELECT count(*) AS n FROM m WHERE split = 'train'), pr AS (SELECT concept, ln(count(*) + 1) - ln(any_value(n) - count(*) + 1) AS prior FROM g, nd GROUP BY 1),

@@ -14,7 +14,7 @@ from groupreview.operators.grouping import greedy_cover_groups
 from groupreview.operators.sigindex import at_least, build_signature_index
 from groupreview.operators.signatures import compute_signatures
 from groupreview.plans import corpus
-from groupreview.session import materialize, new_path, read_table
+from groupreview.session import materialize, new_path, read_table, spread
 
 ENTRIES: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
 
@@ -161,11 +161,11 @@ def custom_thread_state(mail: DataFrame, timeout_ms: int | None = None) -> DataF
 @entry("index_lookup")
 def index_lookup(spark, d):
     """Arriving documents against a stored signature index: how many share all signatures."""
-    index = materialize(build_signature_index(compute_signatures(read_table(spark, d, "documents").repartition(8, "doc_id").select("doc_id", "text"))), "index")
+    index = materialize(build_signature_index(compute_signatures(spread(read_table(spark, d, "documents")).select("doc_id", "text"))), "index")
     at = new_path(spark, "lookup")
 
     def batch(df: DataFrame, number: int) -> None:
-        sigs = compute_signatures(df.select("doc_id", "text").repartition(8, "doc_id"))
+        sigs = compute_signatures(df.select("doc_id", "text"))
         seeds = sigs.filter("sigs IS NOT NULL").select(F.col("doc_id").alias("seed_id"), "sigs")
         at_least(index, seeds, 9).groupBy("seed_id").agg(F.count("*").alias("n")).write.mode("overwrite").parquet(f"{at}/out/batch={number}")
 
@@ -190,14 +190,14 @@ def cover_stream(stream: DataFrame, m: int, n: int = 10) -> DataFrame:
         sigs = materialize(compute_signatures(df, "body", n=n, id_col="msg_id"), "sigs")
         rest, joined = sigs, None
         if number:
-            # batches are rewritten by number, so a repeated one sees only those before it
-            leaders = spark.read.parquet(*[f"{at}/leaders/batch={k}" for k in range(number)])
-            index = build_signature_index(leaders, "msg_id").withColumnRenamed("msg_id", "leader_id")
+            # one index of all leaders, a folder a batch; a repeated batch writes its folder
+            # anew and sees only those before it
+            index = spark.read.parquet(f"{at}/index").filter(F.col("batch") < number).drop("batch").withColumnRenamed("msg_id", "leader_id")
             hits = at_least(index, sigs.filter("sigs IS NOT NULL").select(F.col("msg_id").alias("seed_id"), "sigs"), m, "leader_id")
             joined = materialize(hits.groupBy("seed_id").agg(F.min("leader_id").alias("leader_id")).select("leader_id", F.col("seed_id").alias("msg_id")), "joined")
             rest = sigs.join(joined, "msg_id", "left_anti")
         own = materialize(greedy_cover_groups(rest, m, n, "msg_id", membership="partition").select("leader_id", "msg_id"), "own")
-        sigs.join(own.filter("leader_id = msg_id"), "msg_id", "left_semi").write.mode("overwrite").parquet(f"{at}/leaders/batch={number}")
+        build_signature_index(sigs.join(own.filter("leader_id = msg_id"), "msg_id", "left_semi"), "msg_id").write.mode("overwrite").parquet(f"{at}/index/batch={number}")
         (own if joined is None else own.unionByName(joined)).write.mode("overwrite").parquet(f"{at}/members/batch={number}")
 
     q = stream.writeStream.option("checkpointLocation", f"{at}/state").trigger(availableNow=True).foreachBatch(batch).start()

@@ -3,12 +3,12 @@
 import pytest
 
 from groupreview import catalog
-from groupreview.plans import relational, workloads
+from groupreview.plans import relational, studies, workloads
 from groupreview.streaming import queries as streaming
 from tests.compare import duck_rows, spark_rows
 
 QUICK = ["near_duplicate_groups_50", "near_duplicate_rounds_50", "group_classes", "template_slots", "cluster_precision_light_j16_50", "cluster_precision_heavy_j4_10", "mail_segments", "mail_segment_counts", "quoted_headers",
-         "thread_tree", "thread_stats", "thread_of_root", "thread_of_any", "thread_prf_exact_50", "thread_prf_subject_50", "pooled_truth", "concept_hits", "concepts_consolidated", "consolidation_reduce", "consolidation_expand", "concept_prf",
+         "thread_tree_near", "thread_stats_near", "thread_members", "thread_by_containment_near", "containment_pairs_near", "segment_signatures", "thread_profile", "thread_scores_50", "thread_tree", "thread_stats", "thread_of_root", "thread_of_any", "thread_prf_exact_50", "thread_prf_subject_50", "pooled_truth", "concept_hits", "concepts_consolidated", "consolidation_reduce", "consolidation_expand", "concept_prf",
          "naive_bayes_counts", "search_boolean", "tag_conflicts", "named_entities", "resemblance_pairs", "at_least_positional", "at_least_bare_values", "regroup_seed", "thread_figure", "sig_vectors", "language_votes"]
 
 
@@ -24,6 +24,12 @@ def test_workload(spark, sf_dir, duck, name):
     assert spark_rows(query(spark, sf_dir)) == duck_rows(duck, sql)
 
 
+@pytest.mark.parametrize("name", sorted(studies.ENTRIES))
+def test_study(spark, sf_dir, duck, name):
+    query, sql = studies.ENTRIES[name]
+    assert spark_rows(query(spark, sf_dir)) == duck_rows(duck, sql)
+
+
 @pytest.mark.parametrize("name", sorted(n for n, (_, sql) in streaming.ENTRIES.items() if sql))
 def test_streaming(spark, sf_dir, duck, name):
     query, sql = streaming.ENTRIES[name]

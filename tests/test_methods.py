@@ -32,6 +32,37 @@ def test_worked_thread_example(spark):
     assert stats[1] == (5, 4)
 
 
+def test_trees_of_random_sets(spark):
+    """Containment against every pair of sets, with gaps in the chains and equal sets."""
+    r = np.random.default_rng(5)
+    sets = {i: sorted(set(r.choice(9, r.integers(1, 7)).tolist())) for i in range(140)}
+    rows = [(i, k, int(x), k == len(s) - 1, len(s)) for i, s in sets.items() for k, x in enumerate(s)]
+    index = spark.createDataFrame(rows, "msg_id long, idx int, seg_key long, is_root boolean, n_segments long").cache()
+    for threaded in (True, False):
+        found = threads.all_threads(index).cache() if threaded else None
+        group = {x.msg_id: x.thread_id for x in found.collect()} if threaded else dict.fromkeys(sets)
+        got = {x.msg_id: (x.duplicate_of, x.contained) for x in threads.containment_parents(index, found).collect()}
+        for i, s in sets.items():
+            peers = [j for j in sets if group[j] == group[i]]
+            same = min(j for j in peers if sets[j] == s)
+            under = [(-len(sets[j]), j) for j in peers if set(sets[j]) < set(s)]
+            assert got[i] == (same if same != i else None, min(under)[1] if under else None)
+    pairs = {(x.big, x.small) for x in threads.containment_pairs(index, threads.all_threads(index)).collect()}
+    root = {i: s[-1] for i, s in sets.items()}
+    assert pairs == {(i, j) for i in sets for j in sets if i != j and root[i] == root[j] and set(sets[j]) <= set(sets[i])}
+
+
+def test_deep_and_wide_threads_stay_linear(spark):
+    """A chain of 300 mails and 3,000 replies to one root: rows grow with the segments."""
+    chain = spark.range(1, 301).select(F.col("id").alias("msg_id"), F.explode(F.sequence(F.lit(1), F.col("id"))).alias("k"))
+    wide = spark.range(1000, 4000).select(F.col("id").alias("msg_id"), F.explode(F.array(F.lit(1), F.col("id"))).alias("k"))
+    rows = chain.unionByName(wide).select("msg_id", (-F.col("k")).cast("int").alias("idx"), F.col("k").cast("long").alias("seg_key"), (F.col("k") == 1).alias("is_root"), F.lit(1).cast("long").alias("n_segments"))
+    index = rows.cache()
+    tree = threads.thread_tree(index, threads.all_threads(index)).cache()
+    assert {x.msg_id: x.parent_id for x in tree.collect()} == {1: None} | {i: i - 1 for i in range(2, 301)} | {i: 1 for i in range(1000, 4000)}
+    assert tuple(threads.thread_stats(tree).first())[1:] == (3300, 300)
+
+
 def test_near_threads_beat_subjects(spark, sf_dir):
     mail = corpus.mail(spark, "/root/testdata/sf0.01")
     gold = mail.select("msg_id", F.col("thread_key").alias("ref_id"))
@@ -116,6 +147,49 @@ def test_agglomeration():
         assert baselines.agglomerate(rows, 0.3, linkage).tolist() == [0, 0, 2, 2, 4]
 
 
+def test_kmeans_finds_the_labels(spark, sf_dir):
+    one = workloads.ENTRIES["kmeans_purity"][0](spark, sf_dir).first()
+    df = read_table(spark, sf_dir, "embeddings")
+    groups = baselines.kmeans_groups(df, max(2, df.select("label").distinct().count()))
+    cells = {}
+    for r in groups.join(df, "vec_id").collect():
+        cells.setdefault(r.leader_id, []).append(r.label)
+    assert one.purity == round(sum(max(c.count(x) for x in set(c)) for c in cells.values()) / df.count(), 6)
+    assert sum(map(len, cells.values())) == df.count()
+
+
+def test_cosine_searches_match_brute_force(spark, sf_dir):
+    rows = read_table(spark, sf_dir, "embeddings").collect()
+    ids, x = np.array([r.vec_id for r in rows]), np.array([r.embedding for r in rows], float)
+    x /= np.maximum(np.linalg.norm(x, axis=1), 1e-12)[:, None]
+    got = {}
+    for r in relational.ENTRIES["op_vec_cosine_topk"][0](spark, sf_dir).collect():
+        got.setdefault(r.query_id, []).append(r.cosine)
+    assert set(got) == {int(i) for i in ids if i % 50 == 0}
+    for q, found in got.items():
+        every = x @ x[np.flatnonzero(ids == q)[0]]
+        best = np.sort(every[ids != q])[::-1][: len(found)]
+        assert len(found) == 5 and np.allclose(np.sort(found)[::-1], best, atol=1e-5)
+
+
+def test_stream_index_lookup(spark, sf_dir):
+    """Every arriving document finds itself and those that share nine signatures."""
+    sigs = {r.doc_id: r.sigs for r in workloads.doc_signatures(spark, sf_dir).collect() if r.sigs}
+    expect = {i: sum(sum(a == b for a, b in zip(s, t)) >= 9 for t in sigs.values()) for i, s in sigs.items()}
+    assert {r.seed_id: r.n for r in streaming.ENTRIES["stream_index_lookup"][0](spark, sf_dir).collect()} == expect
+
+
+def test_rabin_groups_are_the_plain_procedure(spark, sf_dir):
+    sigs = {r.doc_id: r.sigs for r in workloads.doc_signatures(spark, sf_dir, family="rabin64", j=32).collect()}
+    leaders, want = [], set()
+    for i in sorted(sigs):
+        if not any(sigs[i] and sigs[k] and sum(a == b for a, b in zip(sigs[i], sigs[k])) >= 5 for k in leaders):
+            leaders.append(i)
+    for k in leaders:
+        want |= {(k, i) for i in sigs if i == k or sigs[i] and sigs[k] and sum(a == b for a, b in zip(sigs[i], sigs[k])) >= 5}
+    assert {(r.leader_id, r.doc_id) for r in workloads.ENTRIES["near_duplicate_rabin64_50"][0](spark, sf_dir).collect()} == want
+
+
 def test_measures_by_hand(spark):
     groups = spark.createDataFrame([(1, 1), (1, 2), (1, 3), (4, 4)], "leader_id long, msg_id long")
     ref = spark.createDataFrame([(1, "a"), (2, "a"), (3, "b"), (4, "b")], "msg_id long, ref_id string")
