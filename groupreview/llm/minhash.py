@@ -40,6 +40,8 @@ REGISTERS, MANTISSA, BAND = 128, 9, 4
 SHINGLE, PERCENT, SIGMAS = 5, 75, 5.0
 #: Ids up to which a list of them is broadcast (8 bytes each).
 BROADCAST_IDS = 1_000_000
+#: Digests with their components that are broadcast (some 100 bytes each); more are joined.
+BROADCAST_ROOTS = 200_000
 CLASSES = 256
 _BUCKET_BITS = 7
 _REST = 64 - _BUCKET_BITS
@@ -274,7 +276,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     # only copies and linked classes have something to tell their documents
     roots = classes.join(labels.withColumnRenamed("node", "cid"), "cid", "left").filter("many > 1 OR label IS NOT NULL")
     roots = materialize(roots.select(*digest, F.coalesce("label", "cid").alias("root")), "roots")
-    if roots.count() <= BROADCAST_IDS:
+    if roots.count() <= BROADCAST_ROOTS:
         roots = F.broadcast(roots)
     has = sketched.select("doc_id", *digest).filter("n_shingles > 0 AND doc_id IS NOT NULL").join(roots, digest, "left")
     has = has.select("doc_id", "n_shingles", F.coalesce("root", "doc_id").alias("component_id"))
