@@ -1,7 +1,8 @@
 """Families of one-to-one 64-bit functions over character sequences.
 
-``xor60`` and ``native64`` are column expressions; ``xor_windows`` (equal to ``xor60``),
-``rabin_windows`` and ``affine_windows`` are numpy functions over windows of UTF-8 bytes.
+``xor60`` and ``native64`` are column expressions; ``xor_windows`` and ``native_windows``
+give the same values, and ``rabin_windows`` and ``affine_windows`` those of two more
+families, as numpy functions over windows of UTF-8 bytes.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from groupreview.functions.windows import md5_top60, rows_of
+from groupreview.functions.xxh64 import then_number, window_hashes
 
 FAMILIES = ("xor60", "native64", "rabin64", "affine64")
 
@@ -141,3 +143,9 @@ def affine64(windows: list[bytes], n: int, seed: int = 1) -> np.ndarray:
 def xor_windows(data: np.ndarray, start: np.ndarray, size: np.ndarray, n: int) -> np.ndarray:
     """(n, windows): the same values as ``xor60``."""
     return np.array(xor_constants(n), np.uint64)[:, None] ^ md5_top60(data, start, size)[None, :]
+
+
+def native_windows(data: np.ndarray, start: np.ndarray, size: np.ndarray, n: int) -> np.ndarray:
+    """(n, windows): the same values as ``native64``, unsigned."""
+    base = window_hashes(data, start, size)
+    return np.array([then_number(base, i) for i in range(n)])

@@ -11,17 +11,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from groupreview.functions import fingerprint
-from groupreview.functions.shingles import char_sequences
 from groupreview.functions.windows import least_values
 
 SIGNATURES, SEQUENCE, BITS = 10, 20, 16
 #: Texts in Python's memory at a time.
 ROWS = 500
-_SIGN = -(1 << 63)
-
-
-def low_bits(value: Column, j: int) -> Column:
-    return value if j >= 64 else value.bitwiseAND(F.lit((1 << j) - 1))
 
 
 def compute_signatures(df: DataFrame, text: str = "text", n: int = SIGNATURES, seq_len: int = SEQUENCE, j: int = BITS, family: str = "xor60", id_col: str = "doc_id", short: str = "whole") -> DataFrame:
@@ -32,16 +26,10 @@ def compute_signatures(df: DataFrame, text: str = "text", n: int = SIGNATURES, s
         raise ValueError(f"unknown family {family!r}; one of {fingerprint.FAMILIES}")
     if not (n > 0 and 1 <= j <= 64 and seq_len > 0):
         raise ValueError("n and seq_len must be positive and j between 1 and 64")
-    if family != "native64":
-        return _numpy_signatures(df, text, n, seq_len, j, family, id_col, short)
-    seqs = char_sequences(df, text, seq_len, id_col, distinct=False, short=short)
-    flip = F.lit(_SIGN)
-    least = seqs.groupBy(id_col).agg(*(F.min(v.bitwiseXOR(flip)).alias(f"m{i}") for i, v in enumerate(fingerprint.native64(F.col("seq"), n))))
-    found = least.select(id_col, F.array(*(low_bits(F.col(f"m{i}").bitwiseXOR(flip), j) for i in range(n))).alias("sigs"))
-    return df.select(id_col).distinct().join(found, id_col, "left")
+    return _numpy_signatures(df, text, n, seq_len, j, family, id_col, short)
 
 
-_KERNELS = {"xor60": fingerprint.xor_windows, "rabin64": fingerprint.rabin_windows, "affine64": fingerprint.affine_windows}
+_KERNELS = {"xor60": fingerprint.xor_windows, "native64": fingerprint.native_windows, "rabin64": fingerprint.rabin_windows, "affine64": fingerprint.affine_windows}
 
 
 def _numpy_signatures(df: DataFrame, text: str, n: int, seq_len: int, j: int, family: str, id_col: str, short: str) -> DataFrame:
