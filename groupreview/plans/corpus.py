@@ -75,13 +75,13 @@ piece AS (
   WHERE NOT (p.conv_id % 11 = 3 AND p.turn >= 4 AND p.depth > 1)
 ), bodies AS (SELECT conv_id, turn, {d.join_rows('piece', 'depth')} AS body FROM piece GROUP BY conv_id, turn),
 first AS (SELECT conv_id, lower(regexp_extract(text, '^[A-Za-z]{{1,3}}', 0)) AS word FROM conv WHERE turn = 0)
-SELECT m.conv_id * 100 + m.turn AS msg_id, m.conv_id * 100 + {_parent('m.turn')} AS parent_id, m.conv_id AS thread_key, m.turn AS turn,
+SELECT m.conv_id * 100000 + m.turn AS msg_id, m.conv_id * 100000 + {_parent('m.turn')} AS parent_id, m.conv_id AS thread_key, m.turn AS turn,
        CASE WHEN m.role = 'assistant' THEN 'desk' ELSE 'user' || cast(m.conv_id AS varchar(19)) END AS sender,
        CASE WHEN m.conv_id % 7 = 0 AND m.turn >= 2 THEN 'changed ' || cast(m.conv_id AS varchar(19))
             ELSE CASE WHEN m.turn = 0 THEN '' WHEN m.turn % 3 = 1 THEN 'Re: ' WHEN m.turn % 3 = 2 THEN 'FW: Re: ' ELSE 'AW: re[2]: ' END
                  || CASE WHEN coalesce(first.word, '') = '' THEN 'hello' ELSE first.word END END AS subject,
        bodies.body AS body,
-       CASE WHEN (m.conv_id * 100 + m.turn) % 4 = 0 THEN md5(cast((m.conv_id * 100 + m.turn) % 17 AS varchar(9))) END AS attachment_hash
+       CASE WHEN (m.conv_id * 100000 + m.turn) % 4 = 0 THEN md5(cast((m.conv_id * 100000 + m.turn) % 17 AS varchar(9))) END AS attachment_hash
 FROM conv m JOIN bodies ON bodies.conv_id = m.conv_id AND bodies.turn = m.turn
 LEFT JOIN first ON first.conv_id = m.conv_id
 """
@@ -92,7 +92,7 @@ def gold_segment_sql() -> str:
     white space folded. Starts from the conversations, not from bodies."""
     fold = "trim(regexp_replace(CASE WHEN p.depth > 0 AND p.conv_id % 5 = 1 THEN '[noted] ' ELSE '' END || p.text, '[ \\t\\n\\r]+', ' ', 'g'))"
     return f"""
-SELECT p.conv_id * 100 + p.turn AS msg_id, p.depth AS idx, {fold} AS segment
+SELECT p.conv_id * 100000 + p.turn AS msg_id, p.depth AS idx, {fold} AS segment
 FROM ({_ancestors()}) p
 WHERE NOT (p.conv_id % 11 = 3 AND p.turn >= 4 AND p.depth > 1)
 """
@@ -143,7 +143,7 @@ WITH t AS ({template_sql(d)})
 SELECT msg_id, body, 1 AS n_segments, 'automated' AS kind FROM t
 UNION ALL
 SELECT -1000 - msg_id AS msg_id, (SELECT text FROM conversations WHERE conv_id = 20 AND turn = 0) AS body, 1 AS n_segments, 'bulk' AS kind FROM conversations c JOIN (SELECT 1 AS one) x ON true
-  JOIN (SELECT conv_id * 100 + turn AS msg_id, conv_id AS ci, turn AS ti FROM conversations) y ON y.ci = c.conv_id AND y.ti = c.turn WHERE c.conv_id < 5 AND c.turn = 0
+  JOIN (SELECT conv_id * 100000 + turn AS msg_id, conv_id AS ci, turn AS ti FROM conversations) y ON y.ci = c.conv_id AND y.ti = c.turn WHERE c.conv_id < 5 AND c.turn = 0
 UNION ALL
 SELECT -2000 - conv_id AS msg_id, (SELECT text FROM conversations WHERE conv_id = 21 AND turn = 1) || CASE WHEN conv_id = 30 THEN '' ELSE {d.newline} || '----- Original Message -----' || {d.newline} || 'see above' END AS body,
        CASE WHEN conv_id = 30 THEN 1 ELSE 2 END AS n_segments, 'forwarded' AS kind FROM conversations WHERE conv_id BETWEEN 30 AND 33 AND turn = 0
@@ -181,7 +181,7 @@ def concept_sql(d: Dialect) -> str:
     final = case([("c % 10 = 0", q("privileged")), ("c % 20 = 11", q("financial,legal")), ("c % 10 = 1", q("legal")), ("c % 10 = 2", q("financial")), ("c % 10 = 3", q("intellectual_property")), ("c % 10 = 4", q("confidential")),
                   ("c % 10 = 5", q("audit")), ("c % 10 = 6", q("private")), ("c % 20 = 7", q("confidential")), ("c % 10 = 7", q("bulk"))], q(""))
     return f"""
-WITH m AS (SELECT conv_id * 100 + turn AS msg_id, conv_id * 8 + turn AS c, coalesce(text, '') AS text FROM conversations)
+WITH m AS (SELECT conv_id * 100000 + turn AS msg_id, conv_id * 8 + turn AS c, coalesce(text, '') AS text FROM conversations)
 SELECT msg_id, {body} AS body, {raw} AS gold_raw, {final} AS gold_final,
        CASE WHEN substr(md5(cast(msg_id AS varchar(19))), 1, 1) <= 'b' THEN 'train' ELSE 'test' END AS split
 FROM m
@@ -217,7 +217,7 @@ def unseen_concept_sql(d: Dialect) -> str:
     gold = ["'" + g + "'" for g, _ in UNSEEN]
     return f"""
 SELECT msg_id, {case(bodies, base)} AS body, {case(gold, "''")} AS gold_raw, 'test' AS split
-FROM (SELECT conv_id * 100 + turn AS msg_id, conv_id * 8 + turn AS c, coalesce(text, '') AS text FROM conversations)
+FROM (SELECT conv_id * 100000 + turn AS msg_id, conv_id * 8 + turn AS c, coalesce(text, '') AS text FROM conversations)
 WHERE substr(md5(cast(msg_id AS varchar(19))), 1, 1) > 'b'
 """
 

@@ -350,7 +350,7 @@ def mail_segment_counts(spark, d):
     return corpus.mail(spark, d).select("msg_id", segmenting.n_segments_of("body").alias("n_segments"))
 
 
-@entry("quoted_headers", "SELECT m.conv_id * 100 + m.turn AS msg_id, 'list@example.com' AS sent_to, 'thread' AS subject FROM conversations m WHERE m.conv_id % 3 = 2 AND m.turn > 0")
+@entry("quoted_headers", "SELECT m.conv_id * 100000 + m.turn AS msg_id, 'list@example.com' AS sent_to, 'thread' AS subject FROM conversations m WHERE m.conv_id % 3 = 2 AND m.turn > 0")
 def quoted_headers_query(spark, d):
     blocks = segmenting.mail_segments(corpus.mail(spark, d)).filter("idx = 1 AND contains(header, 'From: ')")
     h = blocks.select("msg_id", segmenting.quoted_headers(F.col("header")).alias("h"))
@@ -417,14 +417,14 @@ def _thread_query(match: str) -> Query:
     return f
 
 
-_SEEDS = "seeds AS (SELECT conv_id * 100 + turn AS query_id FROM conversations ORDER BY md5((conv_id * 100 + turn)::VARCHAR), 1 LIMIT {k})"
+_SEEDS = "seeds AS (SELECT conv_id * 100000 + turn AS query_id FROM conversations ORDER BY md5((conv_id * 100000 + turn)::VARCHAR), 1 LIMIT {k})"
 ENTRIES["thread_of_root"] = (_thread_query("root"), f"WITH {_KEYS}, {_SEEDS.format(k=50)} SELECT query_id, b.msg_id FROM seeds JOIN root a ON a.msg_id = query_id JOIN root b ON b.seg_key = a.seg_key")
 ENTRIES["thread_of_any"] = (_thread_query("any"), f"WITH {_KEYS}, {_SEEDS.format(k=50)} SELECT DISTINCT query_id, b.msg_id FROM seeds JOIN root a ON a.msg_id = query_id JOIN seg b ON b.seg_key = a.seg_key")
 
 _PAIRS = """sets AS (SELECT DISTINCT msg_id, seg_key FROM seg), sz AS (SELECT msg_id, count(*) AS n FROM sets GROUP BY 1),
 pairs AS (SELECT t.thread_id, x.msg_id AS big, y.msg_id AS small, a.n AS big_n, b.n AS small_n FROM sets x JOIN sets y ON y.seg_key = x.seg_key AND x.msg_id <> y.msg_id JOIN th t ON t.msg_id = x.msg_id JOIN th u ON u.msg_id = y.msg_id AND u.thread_id = t.thread_id
   JOIN sz a ON a.msg_id = x.msg_id JOIN sz b ON b.msg_id = y.msg_id GROUP BY ALL HAVING count(*) = b.n)"""
-_TREE = """up AS (SELECT big AS msg_id, arg_max(small, small_n * 1000000000 - small) AS contained FROM pairs WHERE small_n < big_n GROUP BY 1),
+_TREE = """up AS (SELECT big AS msg_id, arg_max(small, small_n * 1000000000000000 - small) AS contained FROM pairs WHERE small_n < big_n GROUP BY 1),
 same AS (SELECT big AS msg_id, min(small) AS duplicate_of FROM pairs WHERE small_n = big_n AND small < big GROUP BY 1), rt AS (SELECT thread_id, min(msg_id) AS root_id FROM th JOIN sz USING (msg_id) WHERE n = 1 GROUP BY 1),
 tree AS (SELECT th.thread_id, th.msg_id, coalesce(duplicate_of, contained, CASE WHEN th.msg_id <> root_id THEN root_id END) AS parent_id, n AS n_segments, duplicate_of,
   coalesce(duplicate_of, contained, CASE WHEN th.msg_id <> root_id THEN root_id END) IS NULL AND root_id IS NULL AS is_virtual_root FROM th JOIN sz USING (msg_id) LEFT JOIN up USING (msg_id) LEFT JOIN same USING (msg_id) LEFT JOIN rt ON rt.thread_id = th.thread_id)"""
@@ -472,7 +472,7 @@ def containment_near_query(spark, d):
     return threads.containment_pairs(index, threads.all_threads(index))
 
 
-@entry("thread_profile", f"""WITH {_KEYS}, who AS (SELECT conv_id * 100 + turn AS msg_id, CASE WHEN coalesce(role, '') = 'assistant' THEN 'desk' ELSE 'user' || conv_id::VARCHAR END AS sender FROM conversations WHERE turn >= 0)
+@entry("thread_profile", f"""WITH {_KEYS}, who AS (SELECT conv_id * 100000 + turn AS msg_id, CASE WHEN coalesce(role, '') = 'assistant' THEN 'desk' ELSE 'user' || conv_id::VARCHAR END AS sender FROM conversations WHERE turn >= 0)
 SELECT thread_id, count(*) AS thread_size, count(DISTINCT sender) AS participants, max(msg_id) - min(msg_id) AS span_minutes FROM th JOIN who USING (msg_id) GROUP BY 1""")
 def thread_profile_query(spark, d):
     """Mails are sent a minute apart in the order of their ids."""
@@ -485,7 +485,7 @@ def thread_profile_query(spark, d):
 _FOREST = """sets AS (SELECT DISTINCT msg_id, seg_key FROM seg), sz AS (SELECT msg_id, count(*) AS n FROM sets GROUP BY 1),
 pairs AS (SELECT x.msg_id AS big, y.msg_id AS small, a.n AS big_n, b.n AS small_n FROM sets x JOIN sets y ON y.seg_key = x.seg_key AND x.msg_id <> y.msg_id
   JOIN sz a ON a.msg_id = x.msg_id JOIN sz b ON b.msg_id = y.msg_id GROUP BY ALL HAVING count(*) = b.n),
-up AS (SELECT big AS msg_id, arg_max(small, small_n * 1000000000 - small) AS contained FROM pairs WHERE small_n < big_n GROUP BY 1),
+up AS (SELECT big AS msg_id, arg_max(small, small_n * 1000000000000000 - small) AS contained FROM pairs WHERE small_n < big_n GROUP BY 1),
 same AS (SELECT big AS msg_id, min(small) AS duplicate_of FROM pairs WHERE small_n = big_n AND small < big GROUP BY 1),
 node AS (SELECT msg_id, coalesce(duplicate_of, contained) AS parent_id FROM sz LEFT JOIN up USING (msg_id) LEFT JOIN same USING (msg_id)),
 top AS (SELECT msg_id, msg_id AS leader_id FROM node WHERE parent_id IS NULL UNION ALL SELECT n.msg_id, top.leader_id FROM top JOIN node n ON n.parent_id = top.msg_id) SELECT * FROM top"""
@@ -517,7 +517,7 @@ def subject_threads_query(spark, d):
 
 def _prf_sql(threads_cte: str, name: str, k: int) -> str:
     return f"""WITH RECURSIVE {threads_cte}, {_SEEDS.format(k=k)}, ans AS (SELECT query_id, t.msg_id FROM seeds JOIN {name} q ON q.msg_id = query_id JOIN {name} t ON t.thread_id = q.thread_id),
-gold2 AS (SELECT query_id, conv_id * 100 + turn AS msg_id FROM seeds JOIN conversations ON conv_id = query_id // 100),
+gold2 AS (SELECT query_id, conv_id * 100000 + turn AS msg_id FROM seeds JOIN conversations ON conv_id = query_id // 100000),
 per AS (SELECT query_id, count(*) FILTER (a.msg_id IS NOT NULL AND g.msg_id IS NOT NULL) AS c, count(a.msg_id) AS n, count(g.msg_id) AS d FROM ans a FULL JOIN gold2 g USING (query_id, msg_id) GROUP BY 1),
 s AS (SELECT avg(c / n) AS p, avg(c / d) AS r, avg(2 * c / (n + d)) AS f FROM per) SELECT round(p, 6) AS precision, round(r, 6) AS recall, round(2 * p * r / (p + r), 6) AS f1, round(f, 6) AS mean_f1 FROM s"""
 
@@ -556,7 +556,7 @@ def _scores_sql(k: int) -> str:
     answer = lambda method, cte: f"SELECT '{method}' AS method, query_id, t.msg_id FROM seeds JOIN {cte} q ON q.msg_id = query_id JOIN {cte} t ON t.thread_id = q.thread_id"
     exact = "SELECT min(msg_id) OVER (PARTITION BY k) AS thread_id, msg_id FROM (SELECT msg_id, arg_max(segment, idx) AS k FROM gold WHERE segment <> '' GROUP BY 1)"
     return f"""WITH RECURSIVE {_NEAR}, {_SUBJECT}, eth AS ({exact}), {_SEEDS.format(k=k)}, ans AS ({answer('near', 'th')} UNION {answer('exact', 'eth')} UNION {answer('subject', 'sth')}),
-known AS (SELECT query_id, conv_id * 100 + turn AS msg_id FROM seeds JOIN conversations ON conv_id = query_id // 100),
+known AS (SELECT query_id, conv_id * 100000 + turn AS msg_id FROM seeds JOIN conversations ON conv_id = query_id // 100000),
 pooled AS (SELECT DISTINCT query_id, msg_id FROM ans JOIN known USING (query_id, msg_id) WHERE method <> 'exact'),
 truth AS (SELECT 'known' AS truth, * FROM known UNION ALL SELECT 'pooled' AS truth, * FROM pooled), method AS (SELECT DISTINCT method FROM ans),
 wanted AS (SELECT method, truth, query_id, msg_id FROM truth, method), given AS (SELECT method, truth, query_id, msg_id FROM ans, (SELECT DISTINCT truth FROM truth)),
@@ -576,7 +576,7 @@ for _k in (50, 100):
 
 
 @entry("pooled_truth", f"""WITH {_KEYS}, {_SUBJECT}, {_SEEDS.format(k=50)}, ans AS (SELECT query_id, t.msg_id FROM seeds JOIN th q ON q.msg_id = query_id JOIN th t ON t.thread_id = q.thread_id
-  UNION SELECT query_id, t.msg_id FROM seeds JOIN sth q ON q.msg_id = query_id JOIN sth t ON t.thread_id = q.thread_id) SELECT query_id, msg_id FROM ans WHERE msg_id // 100 = query_id // 100""")
+  UNION SELECT query_id, t.msg_id FROM seeds JOIN sth q ON q.msg_id = query_id JOIN sth t ON t.thread_id = q.thread_id) SELECT query_id, msg_id FROM ans WHERE msg_id // 100000 = query_id // 100000""")
 def pooled_truth_query(spark, d):
     mail = materialize(corpus.mail(spark, d), "mail")
     seeds = materialize(threads.hash_ranked_seeds(mail, 50), "seeds")
@@ -601,7 +601,7 @@ FIGURE_MAILS = {1: "ABC", 2: "ABCD", 3: "ADE", 4: "A", 5: "AB", 6: "XY", 7: "XA"
 # ---- concepts ----------------------------------------------------------------------
 
 _CONCEPT = corpus.concept_sql(DUCK)
-_HIT = f"SELECT msg_id, CASE WHEN msg_id // 100 * 8 + msg_id % 100 IS NOT NULL AND (msg_id // 100 * 8 + msg_id % 100) % 50 = 21 AND (msg_id // 100 * 8 + msg_id % 100) % 20 <> 11 THEN '' ELSE {{gold}} END AS concepts FROM ({_CONCEPT})"
+_HIT = f"SELECT msg_id, CASE WHEN msg_id // 100000 * 8 + msg_id % 100000 IS NOT NULL AND (msg_id // 100000 * 8 + msg_id % 100000) % 50 = 21 AND (msg_id // 100000 * 8 + msg_id % 100000) % 20 <> 11 THEN '' ELSE {{gold}} END AS concepts FROM ({_CONCEPT})"
 
 
 def annotated(spark, d):

@@ -112,13 +112,13 @@ def test_mail_of_long_conversations(spark, tmp_path):
     assert mail.keys() == paths.keys()
     for (c, t), r in mail.items():
         texts = paths[c, t][:2] if c == 14 and t >= 4 else paths[c, t]
-        assert r.parent_id == (None if t == 0 else c * 100 + paths[c, t][1])
+        assert r.parent_id == (None if t == 0 else c * 100000 + paths[c, t][1])
         assert [int(x) for x in re.findall(rf"text {c} (\d+)\.", r.body)] == texts
     assert {(r.conv_id, r.turn): r.depth for r in relational.ENTRIES["op_cte_recursive"][0](spark, str(tmp_path)).collect()} == {k: len(p) for k, p in paths.items()}
 
 
 def test_concept_mail_keeps_whole_turns(spark, sf_dir):
-    whole = {r.conv_id * 100 + r.turn: r.text.replace("-", " ") for r in read_table(spark, sf_dir, "conversations").filter("(conv_id * 8 + turn) % 10 <> 7").collect()}
+    whole = {r.conv_id * 100000 + r.turn: r.text.replace("-", " ") for r in read_table(spark, sf_dir, "conversations").filter("(conv_id * 8 + turn) % 10 <> 7").collect()}
     bodies = {r.msg_id: r.body for r in corpus.concept_mail(spark, sf_dir).collect()}
     assert max(map(len, whole.values())) > 400 and all(t in bodies[i] for i, t in whole.items())
 
