@@ -13,16 +13,17 @@ __all__ = ["BLANKS", "bound_batches", "drop_folder", "input_bytes", "materialize
 BLANKS = r"\x20\x09-\x0D"
 
 
-#: Rows of a batch between Spark and Python; an executor holds a batch of each running
-#: task twice outside its heap. Bytes are bounded by Spark itself (maxBytesPerBatch, 64 MB).
-BATCH_ROWS = 500
+#: Rows and bytes of a batch between Spark and Python; an executor holds a batch of each
+#: running task twice outside its heap.
+BATCH_ROWS, BATCH_BYTES = 500, "16m"
 
 
 def bound_batches(spark: SparkSession) -> None:
-    """Lower the rows of a batch where the session still has the default."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if spark.conf.get(key) == "10000":
-        spark.conf.set(key, str(BATCH_ROWS))
+    """Lower the rows and bytes of a batch where the session still has the defaults."""
+    for key, usual, least in (("maxRecordsPerBatch", "10000", str(BATCH_ROWS)), ("maxBytesPerBatch", "64m", BATCH_BYTES)):
+        key = f"spark.sql.execution.arrow.{key}"
+        if spark.conf.get(key, usual) == usual:
+            spark.conf.set(key, least)
 
 
 def words(text: Column | str, lower: bool = False) -> Column:
