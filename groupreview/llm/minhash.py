@@ -8,15 +8,18 @@ every register of two texts agrees with the probability of their resemblance,
 however short they are. Four registers are 64 bits, one band.
 
 Texts with equal sets are one class. Classes that share a band are candidates:
-every member of a bucket with the bucket's first and last member; then, in buckets where
-components still meet, with the most central member of each other component, and at
-last all pairs across such components. A bucket inside one component costs a row per
-member. Before that, members leave that cannot have a further link: the shingles that
-occur in another component bound what they can share; and pairs leave whose digests by
-hash class differ in more classes than a linked pair has shingles of its own. Candidates whose collision-corrected estimate
-is within five deviations of the threshold are verified on full shingle sets; the
-estimate only drops pairs. A pair at the threshold misses all 32 bands with
-probability 5e-6.
+every member of a bucket with the bucket's first and last member. A bucket inside one
+component costs a row per member. In buckets where components still meet, members leave
+that cannot have a further link: the shingles that occur in another component bound what
+they can share. The members left are candidates where they share one of their rarest
+shingles (prefix filtering: the order by frequency and the place of the shingle bound what
+can follow): first with the most central member of each component, then with any member of
+another one. No bucket is expanded into its pairs. Candidates leave whose digests by hash
+class differ in more classes than a linked pair has shingles of its own; those whose
+collision-corrected estimate is within five deviations of the threshold are verified on
+full shingle sets; the estimate only drops pairs. A pair at the threshold misses all 32
+bands with probability 5e-6. Hot buckets, hubs and shingles are dealt over salted copies of
+the row that they meet.
 
 Defined cases: null, empty and blank texts have no shingles and are linked with
 nothing; a null doc_id is linked with nothing, has a null component and is kept; rows
@@ -42,6 +45,9 @@ SHINGLE, PERCENT, SIGMAS = 5, 75, 5.0
 BROADCAST_IDS = 1_000_000
 #: Digests with their components that are broadcast (some 100 bytes each); more are joined.
 BROADCAST_ROOTS = 200_000
+#: A key of more than one row in HOT_SHARE (so never more than HOT_SHARE keys), and of more than
+#: LEAST_HOT rows, is dealt over several tasks.
+HOT_SHARE, LEAST_HOT = 1000, 64
 CLASSES = 256
 _BUCKET_BITS = 7
 _REST = 64 - _BUCKET_BITS
@@ -165,6 +171,25 @@ def components(edges: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("node"), F.col("v").alias("label"))
 
 
+def _hot_keys(counts: DataFrame, total: int | None = None) -> list[tuple[int, int]]:
+    """Keys of more than one row in HOT_SHARE, by counts (key, c), with the parts they are dealt
+    over: one for each such share. There are at most HOT_SHARE keys and twice as many parts."""
+    total = counts.agg(F.sum("c")).first()[0] or 0 if total is None else total
+    rows = counts.filter((F.col("c") * HOT_SHARE > total) & (F.col("c") > LEAST_HOT)).collect()
+    return [(key, min(-(-c * HOT_SHARE // total), -(-c // LEAST_HOT))) for key, c in rows]
+
+
+def _dealt_join(rows: DataFrame, table: DataFrame, key: str, by: str, hot: list[tuple[int, int]], how: str = "inner") -> DataFrame:
+    """rows.join(table, key, how) for a table with a row per key: the rows of hot keys are dealt
+    over copies of the key's row by another column."""
+    if not hot:
+        return rows.join(table, key, how)
+    parts = F.broadcast(rows.sparkSession.createDataFrame(hot, f"{key} long, copies long"))
+    salted = rows.join(parts, key, "left").withColumn("salt", F.coalesce(F.pmod(F.xxhash64(by), "copies"), F.lit(0))).drop("copies")
+    copied = table.join(parts, key, "left").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("copies", F.lit(1)) - 1))).drop("copies")
+    return salted.join(copied, [key, "salt"], how).drop("salt")
+
+
 def _shingle_sets(docs: DataFrame, ids: DataFrame, most: int) -> DataFrame:
     """id, s: the shingle sets of the documents named in ids (at most ``most`` of them)."""
     ids = F.broadcast(ids.distinct()) if most <= BROADCAST_IDS else ids.distinct()
@@ -172,17 +197,24 @@ def _shingle_sets(docs: DataFrame, ids: DataFrame, most: int) -> DataFrame:
     return materialize(texts.mapInArrow(_set_batches, "id long, s array<long>"), "sets")
 
 
+def _beside(pairs: DataFrame, table: DataFrame, **columns: str) -> DataFrame:
+    """Stored pairs (x, y) with columns of table (id, ...) for either side, named <name>x and <name>y."""
+    total, joined = pairs.count(), pairs
+    for side, other in (("x", "y"), ("y", "x")):
+        hot = _hot_keys(pairs.groupBy(side).agg(F.count("*").alias("c")), total)
+        named = table.select(F.col("id").alias(side), *(F.col(c).alias(name + side) for name, c in columns.items()))
+        joined = _dealt_join(joined, named, side, other, hot)
+    return joined
+
+
 def _verified(pairs: DataFrame, reps: DataFrame, docs: DataFrame, sets: DataFrame | None = None) -> DataFrame:
     """Of candidate pairs (x, y), those linked by their full shingle sets, as (u, v)."""
-    sides = reps.select("cid", "sketch")
-    near = pairs.join(sides.select(F.col("cid").alias("x"), F.col("sketch").alias("sx")), "x").join(
-        sides.select(F.col("cid").alias("y"), F.col("sketch").alias("sy")), "y")
-    near = materialize(near.filter(estimate("sx", "sy") >= LEAST_ESTIMATE).select("x", "y"), "near")
+    near = _beside(materialize(pairs, "pairs"), reps.withColumnRenamed("cid", "id"), a="sketch", f="classes", n="n")
+    apart = f"{100 + PERCENT} * {_unequal('fx', 'fy')} <= {100 - PERCENT} * (nx + ny)"
+    near = materialize(near.filter(apart).filter(estimate("ax", "ay") >= LEAST_ESTIMATE).select("x", "y"), "near")
     if sets is None:
         sets = _shingle_sets(docs, near.select(F.col("x").alias("id")).unionAll(near.select("y")), 2 * near.count())
-    joined = near.join(sets.select(F.col("id").alias("x"), F.col("s").alias("sx")), "x").join(
-        sets.select(F.col("id").alias("y"), F.col("s").alias("sy")), "y")
-    joined = joined.withColumn("both", F.size(F.array_intersect("sx", "sy")))
+    joined = _beside(near, sets, s="s").withColumn("both", F.size(F.array_intersect("sx", "sy")))
     linked = joined.filter(100 * F.col("both") >= PERCENT * (F.size("sx") + F.size("sy") - F.col("both")))
     return materialize(linked.select(F.col("x").alias("u"), F.col("y").alias("v")).distinct(), "links")
 
@@ -196,30 +228,44 @@ def _parts(members: DataFrame, edges: DataFrame) -> DataFrame:
     in which components still meet."""
     labels = components(edges).select(F.col("node").alias("cid"), "label")
     named = members.drop("part").join(labels, "cid", "left").withColumn("part", F.coalesce("label", "cid")).drop("label")
-    mixed = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key")
-    return materialize(named.join(mixed, "key", "left_semi"), "parts")
+    stats = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q"), F.count("*").alias("c"))
+    mixed = materialize(stats.filter("p < q").select("key", "c"), "mixed")
+    return materialize(_dealt_join(named, mixed.select("key"), "key", "cid", _hot_keys(mixed), "left_semi"), "parts")
 
 
 #: |x & y| >= PERCENT / (100 + PERCENT) * (|x| + |y|) says the same as the resemblance.
 _CAN_LINK = f"{100 + PERCENT} * {{common}} >= {PERCENT} * ({{a}} + {{b}})"
 
 
-def _crossing(members: DataFrame, sets: DataFrame) -> DataFrame:
-    """Adds n, the size of the member's set, and c, how many of its shingles occur in
-    another component of members: no more can be shared with a document there."""
+def _profiles(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """id, n (size of the set), c (how many of its shingles occur in another component of
+    members: no more can be shared with a document there), prefix: the rarest of those, as
+    many as can hold the first shingle in common with a linked document.
+
+    Shingles are ordered by their frequency and hash, those of one component before all
+    others. A linked document shares at least PERCENT of the larger set, so the first
+    shingle in common has that many from itself on.
+    """
     parts = members.select(F.col("cid").alias("id"), "part").distinct()
-    each = sets.join(parts, "id").select("id", "part", F.size("s").alias("n"), F.explode("s").alias("h"))
-    meet = each.groupBy("h").agg(F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("h")
-    counts = each.join(meet, "h").groupBy("id").agg(F.first("n").alias("n"), F.count("*").alias("c"))
-    return materialize(members.join(counts.withColumnRenamed("id", "cid"), "cid"), "crossing")
+    each = sets.join(parts, "id").select("id", "part", F.size("s").cast("long").alias("n"), F.explode("s").alias("h"))
+    stats = each.groupBy("h").agg(F.min("part").alias("p"), F.max("part").alias("q"), F.count("*").alias("c"))
+    meet = materialize(stats.filter("p < q").select("h", "c"), "meet")
+    met = _dealt_join(each.drop("part"), meet.withColumnRenamed("c", "f"), "h", "id", _hot_keys(meet))
+    found = met.groupBy("id").agg(F.first("n").alias("n"), F.sort_array(F.collect_list(F.struct("f", "h"))).alias("order"))
+    found = found.withColumn("c", F.size("order").cast("long")).filter(f"100 * c >= {PERCENT} * n")
+    prefix = f"transform(slice(order, 1, cast(c - ceil({PERCENT} * n / 100) + 1 AS int)), o -> o.h)"
+    return materialize(found.select("id", "n", "c", F.expr(prefix).alias("prefix")), "profiles")
 
 
-def _possible(members: DataFrame) -> DataFrame:
+def _possible(members: DataFrame, profiles: DataFrame) -> DataFrame:
     """Members whose shared shingles suffice for a link with the smallest of their bucket,
     in buckets where components still meet. A partner has at least PERCENT of their size."""
-    members = members.filter(f"100 * c >= {PERCENT} * n")
-    stats = members.groupBy("key").agg(F.min("n").alias("least"), F.min("part").alias("p"), F.max("part").alias("q")).filter("p < q").select("key", "least")
-    members = members.join(stats, "key").filter(_CAN_LINK.format(common="c", a="n", b=f"greatest(least, cast(ceil({PERCENT} * n / 100) AS bigint))")).drop("least")
+    members = members.join(profiles.select(F.col("id").alias("cid"), "n", "c"), "cid")
+    stats = members.groupBy("key").agg(F.min("n").alias("least"), F.min("part").alias("p"), F.max("part").alias("q"), F.count("*").alias("many"))
+    stats = materialize(stats.filter("p < q").select("key", "least", "many"), "mixed")
+    hot = _hot_keys(stats.select("key", F.col("many").alias("c")))
+    members = _dealt_join(members, stats.select("key", "least"), "key", "cid", hot)
+    members = members.filter(_CAN_LINK.format(common="c", a="n", b=f"greatest(least, cast(ceil({PERCENT} * n / 100) AS bigint))")).drop("least")
     return materialize(members, "possible")
 
 
@@ -229,36 +275,46 @@ def _unequal(a: str, b: str) -> str:
     return f"aggregate(zip_with({a}, {b}, (p, q) -> {lanes}), 0, (x, y) -> x + y)"
 
 
-def _cross(members: DataFrame, others: DataFrame, reps: DataFrame) -> DataFrame:
-    """Pairs of a member and one of others of the same key in another component, unless
-    their shared shingles or their digests rule a link out."""
-    digests = reps.select("cid", "classes")
-    members = members.join(digests, "cid")
-    others = others.join(digests, "cid").select("key", F.col("cid").alias("y"), F.col("part").alias("other"), F.col("n").alias("m"), F.col("c").alias("d"), F.col("classes").alias("f"))
-    apart = f"{100 + PERCENT} * {_unequal('classes', 'f')} <= {100 - PERCENT} * (n + m)"
-    near = members.join(others, "key").filter("part <> other AND cid <> y").filter(_CAN_LINK.format(common="least(c, d)", a="n", b="m")).filter(apart)
-    return _ordered(near.select(F.col("cid").alias("x"), "y"))
+def _meeting(profiles: DataFrame, members: DataFrame, centres: DataFrame | None) -> DataFrame:
+    """Pairs (x, y) of documents of different components that share a shingle of their
+    prefixes after which enough is left for a link; with centres (id), one of them is a centre.
+
+    ``rest`` counts the shingles from this one on. The smaller set of a linked pair shares
+    2 * PERCENT in 100 + PERCENT of itself, so its prefix is the shorter one: a shingle is in
+    it only if hardly any of the set is rarer.
+    """
+    parts = members.select(F.col("cid").alias("id"), "part").distinct()
+    rows = profiles.join(parts, "id").select("id", "part", "n", "c", F.posexplode("prefix").alias("at", "h")).withColumn("rest", F.expr("c - at")).drop("c", "at")
+
+    def pairs(longer: DataFrame, shorter: DataFrame) -> DataFrame:
+        shorter = shorter.filter(_CAN_LINK.format(common="rest", a="n", b="n"))
+        shorter = shorter.select("h", F.col("id").alias("y"), F.col("part").alias("other"), F.col("n").alias("m"), F.col("rest").alias("left"))
+        both = longer.join(shorter, "h").filter("part <> other AND n >= m").filter(_CAN_LINK.format(common="least(rest, left)", a="n", b="m"))
+        return both.select(F.col("id").alias("x"), "y")
+
+    if centres is None:
+        return _ordered(pairs(rows, rows))
+    chosen = rows.join(centres, "id", "left_semi")
+    return _ordered(pairs(rows, chosen).unionAll(pairs(chosen, rows)))
 
 
 def link_classes(docs: DataFrame, reps: DataFrame) -> DataFrame:
-    """node, label over the class representatives ``reps`` (cid, sketch, classes)."""
+    """node, label over the class representatives ``reps`` (cid, n, sketch, classes)."""
     bands = reps.select("cid", F.posexplode("sketch").alias("band", "value")).select("cid", F.xxhash64("band", "value").alias("key"))
-    shared = bands.groupBy("key").agg(F.min("cid").alias("a"), F.max("cid").alias("z")).filter("a < z")
-    members = materialize(bands.join(shared, "key"), "members")
+    shared = bands.groupBy("key").agg(F.min("cid").alias("a"), F.max("cid").alias("z"), F.count("*").alias("c"))
+    shared = materialize(shared.filter("a < z"), "shared")
+    members = materialize(_dealt_join(bands, shared.drop("c"), "key", "cid", _hot_keys(shared.select("key", "c"))), "members")
     edges = _verified(_ordered(members.select(F.col("cid").alias("x"), F.explode(F.array("a", "z")).alias("y"))), reps, docs)
     members = _parts(members.select("key", "cid"), edges)
     ids = materialize(members.select(F.col("cid").alias("id")).distinct(), "ids")
     sets = _shingle_sets(docs, ids, ids.count())
-    members = _possible(_crossing(members, sets))
-    for whole in (False, True):
-        others = members
-        if not whole:  # of components with several members the one that shares most
-            centre = members.groupBy("key", "part").agg(F.max_by("cid", F.col("c") / F.col("n")).alias("cid"), F.count("*").alias("many")).filter("many > 1")
-            others = members.join(centre.drop("many"), ["key", "part", "cid"], "left_semi")
-        edges = edges.unionAll(_verified(_cross(members, others, reps), reps, docs, sets))
-        if not whole:
-            members = _parts(members, edges)
-    return components(edges)
+    profiles = _profiles(members, sets)
+    members = _possible(members, profiles)
+    # of components with several members the one that shares most stands for all at first
+    centres = members.groupBy("key", "part").agg(F.max_by("cid", F.col("c") / F.col("n")).alias("id"), F.count("*").alias("many"))
+    edges = edges.unionAll(_verified(_meeting(profiles, members, centres.filter("many > 1").select("id").distinct()), reps, docs, sets))
+    members = _parts(members, edges)
+    return components(edges.unionAll(_verified(_meeting(profiles, members, None), reps, docs, sets)))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -271,7 +327,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     # by doc_id and digest, so that copies do not meet on one key
     named = classes.select(*digest, F.col("cid").alias("doc_id"))
     reps = full.join(named, ["doc_id", *digest], "left_semi").dropDuplicates(["doc_id", *digest])
-    reps = materialize(reps.select(F.col("doc_id").alias("cid"), "sketch", "classes"), "reps")
+    reps = materialize(reps.select(F.col("doc_id").alias("cid"), F.col("n_shingles").alias("n"), "sketch", "classes"), "reps")
     labels = link_classes(docs, reps)
     # only copies and linked classes have something to tell their documents
     roots = classes.join(labels.withColumnRenamed("node", "cid"), "cid", "left").filter("many > 1 OR label IS NOT NULL")

@@ -238,6 +238,36 @@ def test_near_duplicates_match_all_pairs(spark, empty, rows):
     assert minhash.near_duplicates(empty).count() == 0
 
 
+def family(n, shared, pool, seed=9):
+    """n texts of a common start of words and passages drawn from a pool: nearly, but seldom quite, linked."""
+    rng = random.Random(seed)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(5))
+    base = " ".join(word() for _ in range(shared))
+    passages = [" ".join(word() for _ in range(10)) for _ in range(pool)]
+    return [(10 + i, " ".join([base, *rng.sample(passages, 5)]), "en", "a") for i in range(n)]
+
+
+@pytest.mark.parametrize("shared", [90, 115, 140])
+def test_prefixes_find_the_links_of_a_family_of_texts(spark, monkeypatch, shared):
+    monkeypatch.setattr(minhash, "LEAST_HOT", 8)
+    rows, asked = family(400, shared, 40), []
+    meeting = minhash._meeting
+    monkeypatch.setattr(minhash, "_meeting", lambda *a: asked.append(meeting(*a)) or asked[-1])
+    got = minhash.near_duplicates(documents(spark, rows)).collect()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute_links(rows)
+    assert len(asked) == 2 and asked[1].count() < 400 * 40  # of 79,800 pairs
+
+
+def test_hot_keys_are_dealt_and_joined_whole(spark):
+    rows = spark.range(5000).select((F.col("id") % 3000 % 2000 % 1500 * (F.col("id") > 2500).cast("long")).alias("key"), F.col("id").alias("by"))
+    table = spark.range(1500).select(F.col("id").alias("key"), (F.col("id") * 7).alias("v"))
+    hot = minhash._hot_keys(rows.groupBy("key").agg(F.count("*").alias("c")))
+    assert 0 in dict(hot) and dict(hot)[0] > 30 and sum(parts for _, parts in hot) <= 2 * minhash.HOT_SHARE
+    plain = sorted(map(tuple, rows.join(table, "key").collect()))
+    assert sorted(map(tuple, minhash._dealt_join(rows, table, "key", "by", hot).select("key", "by", "v").collect())) == plain
+    assert minhash._dealt_join(rows, table.select("key"), "key", "by", hot, "left_semi").count() == len(plain)
+
+
 def test_registers_agree_as_often_as_resemblance_says():
     rng = np.random.default_rng(1)
     for size, shared in ((6, 4), (80, 60), (4000, 3000)):
