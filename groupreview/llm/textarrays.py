@@ -108,19 +108,31 @@ def shingle_set(words: np.ndarray, n: int = 5) -> np.ndarray:
 _trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
 
 
-def release() -> None:
+_kept: dict[str, dict] = {}
+
+
+def kept(owner: str | None) -> dict:
+    """What an operator keeps in a worker from one task to the next. What others kept goes:
+    workers live on through the stages of a pipeline."""
+    for other in [x for x in _kept if x != owner]:
+        del _kept[other]
+    return _kept.setdefault(owner, {}) if owner else {}
+
+
+def release(owner: str | None = None) -> None:
     """Give freed memory back: workers live on, and an executor counts all of them."""
+    kept(owner)
     pa.default_memory_pool().release_unused()
     if _trim:
         _trim(0)
 
 
-def slices(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 500, owner: str | None = None) -> Iterator[pa.RecordBatch]:
     """Batches of at most so many rows: what a task holds beside them stays small."""
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
-        release()
+        release(owner)
 
 
 def as_bytes(column: pa.Array) -> list[bytes]:
