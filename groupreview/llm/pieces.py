@@ -20,7 +20,6 @@ from __future__ import annotations
 import hashlib
 import math
 import re
-from array import array
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 
@@ -30,12 +29,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import bound_batches
-from .textarrays import list_column, slices
+from .textarrays import kept, list_column, slices
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
-#: Words whose ids a task keeps, and the longest of them.
-CACHE, CACHED_CHARS = 200_000, 48
+#: Words after which a worker forgets those not met since as many, the longest it keeps, and
+#: how many enter the lanes at once.
+CACHE, CACHED_CHARS, WIDTH = 60_000, 48, 1 << 12
+#: Characters of texts whose words are looked up together.
+GROUP = 1 << 18
 #: Characters of a text that enter the stream at a time.
 PART = 1 << 12
 
@@ -198,37 +200,131 @@ def encode_stream(vocab: Vocabulary, chunks: Iterable[str]) -> Iterator[list[int
         yield run
 
 
+class Lanes:
+    """The stream over many short words at once, a lane each: costs are pushed forward from
+    one boundary of all lanes to the next, by the same pieces and with the same ties. The
+    window is the word."""
+
+    def __init__(self, vocab: Vocabulary):
+        self.vocab = vocab
+        chars = sorted({c for t in vocab.costs for c in t})
+        self.chars = np.array([ord(c) for c in chars], np.uint32)
+        at = {c: k for k, c in enumerate(chars)}
+        nodes = {t: k for k, t in enumerate(sorted(vocab.costs), 1)}  # 0 is the root
+        self.first = np.zeros(len(chars) + 1, np.int64)  # the last one: a character of no piece
+        for c in nodes.keys() & at.keys():
+            self.first[at[c]] = nodes[c]
+        later = sorted((nodes[t[:-1]] * len(chars) + at[t[-1]], k) for t, k in nodes.items() if len(t) > 1)
+        keys, children = np.array([*later, (_FAR, 0)], np.int64).T
+        self.keys, self.children = keys.copy(), children.copy()
+        costs = [(_FAR, -1), *(vocab.costs[t] or (_FAR, -1) for t in nodes)]
+        self.costs, self.ids = (x.copy() for x in np.array(costs, np.int64).T)
+
+    def run(self, words: list[str]) -> list[bytes]:
+        """Ids of each word."""
+        sizes = np.array([len(w) for w in words])
+        starts = np.cumsum(sizes) - sizes
+        code = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
+        kind, none = np.searchsorted(self.chars, code), len(self.chars)
+        kind[self.chars[np.minimum(kind, none - 1)] != code] = none
+        longest = int(sizes.max())
+        row, lane = np.arange(len(code)) - np.repeat(starts, sizes), np.repeat(np.arange(len(words)), sizes)
+        text, codes = np.full((longest, len(words)), none, np.int64), np.zeros((longest, len(words)), np.int64)
+        text[row, lane], codes[row, lane] = kind, code
+        best = np.full((longest + 1, len(words)), _FAR, np.int64)
+        back, got = np.zeros(best.shape, np.int64), np.zeros(best.shape, np.int64)
+        best[0] = 0
+        every = np.arange(len(words))
+        for at in range(longest):
+            every = every[sizes[every] > at]
+            lanes, here = every, best[at, every]
+            node = self.first[text[at, lanes]]
+            for k in range(at + 1, longest + 1):
+                more = self.costs[node]
+                cost = here + np.where(more == _FAR, 0, more)
+                if k == at + 1:  # a character without a piece becomes byte pieces
+                    raw, char = more == _FAR, codes[at, lanes]
+                    cost += np.where(raw, self.vocab.byte_cost * (1 + (char > 0x7F) + (char > 0x7FF) + (char > 0xFFFF)), 0)
+                    found, less = np.where(raw, -1 - char, self.ids[node]), np.flatnonzero(cost < best[k, lanes])
+                else:
+                    found, less = self.ids[node], np.flatnonzero((more < _FAR) & (cost < best[k, lanes]))
+                to = lanes[less]
+                best[k, to], back[k, to], got[k, to] = cost[less], at, found[less]
+                if k == longest:
+                    break
+                c = text[k, lanes]
+                key = np.where((c < none) & (node > 0), node * none + c, -1)
+                place = np.searchsorted(self.keys, key)
+                go = np.flatnonzero(self.keys[place] == key)
+                if not len(go):
+                    break
+                lanes, here, node = lanes[go], here[go], self.children[place[go]]
+        path = np.zeros((len(words), longest), np.int32)
+        many, k, lanes = np.zeros(len(words), np.int64), sizes.copy(), np.flatnonzero(sizes)
+        while len(lanes):
+            many[lanes] += 1
+            path[lanes, longest - many[lanes]] = got[k[lanes], lanes]
+            k[lanes] = back[k[lanes], lanes]
+            lanes = lanes[k[lanes] > 0]
+        spelled = (path < 0).any(axis=1)
+        return [(self._bytes(p) if raw else p).tobytes() for p, raw in ((path[i, longest - m :], raw) for i, (m, raw) in enumerate(zip(many.tolist(), spelled.tolist())))]
+
+    def _bytes(self, path: np.ndarray) -> np.ndarray:
+        ids: list[int] = []
+        for x in path.tolist():
+            ids += [x] if x >= 0 else [self.vocab.byte_ids[b] for b in chr(-1 - x).encode("utf-8", "surrogatepass")]
+        return np.array(ids, np.int32)
+
+
 class Encoder:
     """Ids of whole texts as int32 arrays, by the stream. Where no piece goes on after a
-    word into a space, all paths meet before each space, so the stream commits there and
-    what it gave for a short word is kept and used again."""
+    word into a space, all paths meet before each space, so the stream commits there: short
+    words that are new run in lanes, and what they gave is kept and used again."""
 
     def __init__(self, vocab: Vocabulary):
-        self.vocab = vocab
+        self.vocab, self.lanes = vocab, Lanes(vocab)
         self.known: dict[str, bytes] = {}
-
-    def word(self, word: str) -> bytes:
-        """Ids from one committed boundary to the next."""
-        ids = self.known.get(word)
-        if ids is None:
-            if len(word) > CACHED_CHARS:
-                return np.array([i for run in encode_stream(self.vocab, [" ", word]) for i in run], np.int32).tobytes()
-            ids = array("i", Stream(self.vocab).feed(" " + word, True)).tobytes()
-            if len(self.known) >= CACHE:
-                self.known.clear()
-            self.known[word] = ids
-        return ids
+        self.older: dict[str, bytes] = {}
+
+    def _stream(self, text: str) -> bytes:
+        return np.array([i for run in encode_stream(self.vocab, [" ", text]) for i in run], np.int32).tobytes()
+
+    def _group(self, texts: list[str]) -> list[np.ndarray]:
+        split = []
+        for text in texts:
+            words = text.split(" ") if text else []
+            if "" in words:  # runs of spaces belong to the word behind them
+                words = [w[1:] for w in re.findall(" +[^ ]*", " " + text)]
+            split.append(words)
+        if len(self.known) > CACHE:
+            self.known, self.older = {}, self.known
+        known, older = self.known, self.older
+        new = set().union(*split).difference(known)
+        for word in new & older.keys():
+            known[word] = older[word]
+        new = sorted((w for w in new if w not in known and len(w) <= CACHED_CHARS), key=len)
+        for at in range(0, len(new), WIDTH):
+            some = new[at : at + WIDTH]
+            known.update(zip(some, self.lanes.run([" " + w for w in some])))
+        get, stream = known.get, self._stream
+        return [np.frombuffer(b"".join([get(w) or stream(w) for w in words]), np.int32) for words in split]
+
+    def encode_all(self, texts: list[str | None]) -> list[np.ndarray]:
+        if not self.vocab.splits_at_space:
+            return [np.frombuffer(self._stream(t) if t else b"", np.int32) for t in texts]
+        out: list[np.ndarray] = []
+        group: list[str] = []
+        size = 0
+        for text in texts:
+            if group and size + len(text or "") > GROUP:
+                out += self._group(group)
+                group, size = [], 0
+            group.append(text or "")
+            size += len(text or "")
+        return out + self._group(group) if group else out
 
     def encode(self, text: str | None) -> np.ndarray:
-        if not text:
-            return np.empty(0, np.int32)
-        if not self.vocab.splits_at_space:
-            return np.array([i for run in encode_stream(self.vocab, [" ", text]) for i in run], np.int32)
-        words = text.split(" ")
-        if "" in words:  # runs of spaces belong to the word behind them
-            words = [w[1:] for w in re.findall(" +[^ ]*", " " + text)]
-        get, make = self.known.get, self.word
-        return np.frombuffer(b"".join([get(w) or make(w) for w in words]), np.int32)
+        return self.encode_all([text])[0]
 
 
 class Decoder:
@@ -248,18 +344,17 @@ class Decoder:
         return self.bytes[at][1:].tobytes()
 
 
-#: Encoders by vocabulary, so that words known from one task serve the worker's next.
-_encoders: dict[str, Encoder] = {}
-
-
 def _encode_batches(vocab: Vocabulary):
     name = hashlib.sha256(repr(sorted(vocab.costs.items(), key=str)).encode()).hexdigest()
 
     def f(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, decoder = _encoders.setdefault(name, Encoder(vocab)), Decoder(vocab.spelled)
-        for batch in slices(batches):
+        encoders = kept("pieces")  # words known from one task serve the worker's next
+        if name not in encoders:
+            encoders[name] = Encoder(vocab)
+        encoder, decoder = encoders[name], Decoder(vocab.spelled)
+        for batch in slices(batches, owner="pieces"):
             texts = batch.column(1).to_pylist()
-            ids = [encoder.encode(t) for t in texts]
+            ids = encoder.encode_all(texts)
             same = [decoder.decode(i) == (t or "").encode() for i, t in zip(ids, texts)]
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array([len(i) for i in ids], pa.int64()), list_column(ids, pa.int32()), pa.array(same)], ["doc_id", "n_ids", "ids", "round_trip"])

@@ -7,10 +7,11 @@ import zlib
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from groupreview.llm import chat, decontamination, langid, minhash, pieces, quality_rules, registry, sharding, suffixes, toxicity, warc
+from groupreview.llm import chat, decontamination, langid, minhash, pieces, quality_rules, registry, sharding, suffixes, textarrays, toxicity, warc
 from groupreview.llm.common import read_table
 from groupreview.llm.textarrays import shingle_set, text_words
 from tests.compare import duck_rows, spark_rows
@@ -420,6 +421,32 @@ def test_stream_window_is_bounded(vocab):
     assert ids[:200] == cheapest(vocab, text[:2000])[:200]
 
 
+def test_lanes_are_the_stream(vocab):
+    rng = random.Random(6)
+    words = [" ", " a", " " + "b" * 48, " é😀\n\t日本"] + ["".join([" ", *(rng.choice("theofandßé.,\n😀x") for _ in range(rng.randint(1, 40)))]) for _ in range(3000)]
+    stream = [np.array([i for run in pieces.encode_stream(vocab, [w]) for i in run], np.int32).tobytes() for w in words]
+    assert pieces.Lanes(vocab).run(words) == stream
+
+
+def test_known_words_are_bounded(vocab, monkeypatch):
+    monkeypatch.setattr(pieces, "CACHE", 50)
+    monkeypatch.setattr(pieces, "GROUP", 100)
+    encoder, rng = pieces.Encoder(vocab), random.Random(8)
+    texts = [" ".join("".join(rng.choice("theofan") for _ in range(rng.randint(1, 6))) for _ in range(20)) for _ in range(300)]
+    for text, ids in zip(texts, encoder.encode_all(texts)):
+        assert ids.tolist() == [i for run in pieces.encode_stream(vocab, [" ", text]) for i in run]
+    assert len(encoder.known) + len(encoder.older) < 2 * (50 + 100)
+
+
+def test_a_worker_forgets_what_other_operators_kept():
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2])], ["x"])
+    textarrays.kept("pieces")["words"] = 1
+    list(textarrays.slices(iter([batch]), owner="pieces"))
+    assert textarrays.kept("pieces") == {"words": 1}
+    list(textarrays.slices(iter([batch])))
+    assert textarrays.kept("pieces") == {}
+
+
 def test_pieces_round_trip(spark, odd, empty):
     rows = pieces.encode_documents(odd)
     assert not rows.filter("not round_trip").count() and rows.count() == len(odd_rows())
