@@ -35,9 +35,9 @@ MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SPACE = "▁"
 #: Words after which a worker forgets those not met since as many, the longest it keeps, and
 #: how many enter the lanes at once.
-CACHE, CACHED_CHARS, WIDTH = 60_000, 48, 1 << 12
+CACHE, CACHED_CHARS, WIDTH = 30_000, 48, 1 << 11
 #: Characters of texts whose words are looked up together.
-GROUP = 1 << 18
+GROUP = 1 << 17
 #: Characters of a text that enter the stream at a time.
 PART = 1 << 12
 
