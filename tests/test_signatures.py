@@ -10,7 +10,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from groupreview.functions import fingerprint
-from groupreview.functions.shingles import BLOCK, char_sequences
+from groupreview.functions.shingles import BLOCK, char_sequences, count_sequences
 from groupreview.operators import grouping, sigindex, signatures
 
 EDGE = {1: "", 2: None, 3: "a", 4: "x" * 19, 5: "y" * 20, 6: "abcdefghijklmnopqrstu", 7: "é😀ü" * 12, 8: "z" * 100, 9: "".join(chr(97 + i % 26) for i in range(3 * BLOCK + 7))}
@@ -161,3 +161,19 @@ def test_bucketed_index(spark, random_sigs, tmp_path):
     table = sigindex.build_signature_index(df, table="signature_index_test", path=str(tmp_path / "index"))
     assert {tuple(r) for r in table.collect()} == {tuple(r) for r in sigindex.build_signature_index(df).select(*table.columns).collect()}
     spark.sql("DROP TABLE signature_index_test")
+
+
+def test_sequences_are_counted_without_a_row_each(spark):
+    rows = [(1, "ab" * 300), (2, None), (3, ""), (4, "short"), (5, "é😀" + "x" * 60), (6, "a" * 30), (6, "a" * 40 + "b"), (None, "c" * 25), (None, "c" * 30), (7, "long one " * 40), (8, "y" * 20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = {}
+    for i, t in rows:
+        if t:
+            want.setdefault(i, []).extend(t[k : k + 20] for k in range(max(len(t) - 19, 1)))
+    for whole in (1 << 20, 300):
+        got = count_sequences(df, "text", whole=whole)
+        assert {r.doc_id: (r.n_sequences, r.n_distinct) for r in got.collect()} == {i: (len(s), len(set(s))) for i, s in want.items()}
+        assert got.count() == len(want)
+    few = count_sequences(df.filter("doc_id = 1"), "text")
+    few.collect()
+    assert "MapInArrow" in few._jdf.queryExecution().executedPlan().toString()
