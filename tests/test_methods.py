@@ -1,5 +1,6 @@
 """Segments, concepts, threads, baselines, review, sources and streams."""
 
+import random
 import re
 
 import numpy as np
@@ -8,7 +9,7 @@ from pyspark.sql import functions as F
 
 from groupreview.functions import segmenting
 from groupreview.functions.subject import normalise_subject
-from groupreview.operators import baselines, concepts, grouping, measures, review, search, threads
+from groupreview.operators import baselines, concepts, grouping, measures, review, search, sigindex, threads
 from groupreview.operators.joins import range_join
 from groupreview.plans import corpus, relational, workloads
 from groupreview.session import read_table
@@ -318,3 +319,14 @@ def test_plans(spark, sf_dir):
     allowed = {"op_join_theta", "op_join_cross", "op_subquery_scalar"}
     for name in ("op_join_range", "op_join_interval", "op_join_asof", "op_join_skew", "op_join_self_posting"):
         assert name in allowed or "NestedLoop" not in explain(relational.ENTRIES[name][0](spark, sf_dir)) and "Cartesian" not in explain(relational.ENTRIES[name][0](spark, sf_dir))
+
+
+def test_all_but_one_counts_need_no_pairs(spark):
+    rng = random.Random(3)
+    rows = [(i, None if i % 11 == 0 else [rng.randint(0, 2) for _ in range(5)]) for i in range(300)] + [(i, [7] * 5) for i in range(300, 900)]
+    sigs = spark.createDataFrame(rows, "doc_id long, sigs array<long>")
+    known = [s for _, s in rows if s]
+    want = {i: sum(sum(a == b for a, b in zip(s, t)) >= 4 for t in known) for i, s in rows if s}
+    index = sigindex.build_count_index(sigs)
+    assert {r.seed_id: r.n for r in sigindex.count_all_but_one(index, sigs.withColumnRenamed("doc_id", "seed_id")).collect()} == want
+    assert index.filter("pos = -1").count() == len({tuple(s) for s in known})
