@@ -1,8 +1,10 @@
 """Registered queries against their SQL twins at the smallest size."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from groupreview import catalog
+from groupreview.operators import concepts
 from groupreview.plans import relational, studies, workloads
 from groupreview.streaming import queries as streaming
 from tests.compare import duck_rows, spark_rows
@@ -49,3 +51,19 @@ def test_a_wrong_answer_fails(spark, sf_dir, duck):
     right = query(spark, sf_dir)
     assert spark_rows(right) == duck_rows(duck, sql)
     assert spark_rows(right.withColumn("leader_id", right.leader_id + 1)) != duck_rows(duck, sql)
+
+
+@pytest.mark.parametrize("name", ["chance_agreement", "chance_any_positions", "consolidation_reduce", "consolidation_expand", "consolidation_none", "thread_figure"])
+def test_reads_a_given_table(spark, sf_dir, duck, name):
+    query, sql = catalog.ENTRIES[name]
+    rows = spark_rows(query(spark, sf_dir))
+    assert rows == duck_rows(duck, sql) and rows[1]
+    assert any(f"{t}" in sql for t in ("documents", "conversations"))
+
+
+@pytest.mark.parametrize("mode", ["reduce", "expand", "none"])
+def test_every_set_of_concepts(spark, duck, mode):
+    bit = {c: f"(s >> {k}) & 1 = 1" for k, c in enumerate(concepts.CONCEPTS)}
+    held = F.array_compact(F.array(*(F.when(F.expr(f"(shiftright(id, {k}) & 1) = 1"), F.lit(c)) for k, c in enumerate(concepts.CONCEPTS))))
+    got = spark.range(256).select(F.col("id").alias("s"), F.array_join(concepts.consolidate(held, mode), ",").alias("concepts"))
+    assert spark_rows(got) == duck_rows(duck, f"SELECT s::BIGINT AS s, {workloads._consolidated_sql(mode, bit)} AS concepts FROM range(0, 256) t(s)")
